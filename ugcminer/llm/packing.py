@@ -25,10 +25,9 @@ from ugcminer.plans.runtime import ship
 SEQUENCE = 2048
 GROUP_DOCS = 2048
 END_ID = 1
-CACHE_ENTRIES = 800_000
+CACHE_ENTRIES = 1_000_000
 LONGEST_CACHED = 40
 _SEPARATORS = re.compile("[\x1c-\x1f]")
-_SIMPLE = re.compile(r"([a-zA-ZÀ-ÖØ-öø-ÿ]+)([.,]?)")
 _worker: dict[str, "IdEncoder"] = {}
 
 
@@ -43,33 +42,59 @@ class IdEncoder:
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
         self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
+        size = self.tokenizer.get_vocab_size()
+        self.two_bytes = [np.array([i], self.dtype).tobytes() for i in range(size)]
+        self.folds = self._ids(["QÉ"]) == self._ids(["qé"])
         self.entries, self.cache = entries, {}
         self.tail = {p: self._ids([p])[0] for p in ".,"} | {"": b""}
 
     def _ids(self, chunks: list[str]) -> list[bytes]:
-        return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast(chunks, add_special_tokens=False)]
+        parts = self.two_bytes
+        return [b"".join([parts[i] for i in e.ids]) for e in self.tokenizer.encode_batch_fast(chunks, add_special_tokens=False)]
+
+    def _word_ids(self, words: list[str]) -> list[bytes]:
+        """Ids of words that are one pre-token each: encoded many at a time, cut where the word number changes."""
+        out = []
+        for k in range(0, len(words), 512):
+            some = words[k : k + 512]
+            e = self.tokenizer.encode(" ".join(some), add_special_tokens=False)
+            ids = np.array(e.ids, self.dtype).tobytes()
+            ends = np.cumsum(np.bincount(np.array(e.word_ids), minlength=len(some))) * self.dtype.itemsize
+            cut = [0, *ends.tolist()]
+            if len(cut) != len(some) + 1:
+                return out + self._ids(words[k:])
+            out += [ids[i:j] for i, j in zip(cut, cut[1:], strict=False)]
+        return out
 
     def _learn(self, chunks: set[str]) -> dict[str, bytes]:
         """Fill the cache; what is too long to keep is returned. A Latin word and its stop are encoded apart."""
         cache, simple, words, other = self.cache, [], {}, []
         for c in chunks:
-            if m := _SIMPLE.fullmatch(c):
-                word = m[1].lower()
-                simple.append((c, word, m[2]))
+            stop = c[-1] if c[-1] in ".," else ""
+            word = c[:-1] if stop else c
+            if word.isalpha() and _latin(word):
+                word = word.lower()
+                if stop or word is not c:
+                    simple.append((c, word, stop))
                 if word not in cache:
                     words[word] = None
             else:
                 other.append(c)
-        fresh = [*words, *other]
         long = {}
-        for c, ids in zip(fresh, self._ids(fresh), strict=True):
-            (cache if len(c) <= LONGEST_CACHED else long)[c] = ids
+        for fresh, ids in ((words := list(words), self._word_ids(words)), (other, self._ids(other))):
+            for c, x in zip(fresh, ids, strict=True):
+                (cache if len(c) <= LONGEST_CACHED else long)[c] = x
         for c, word, stop in simple:
             (cache if len(c) <= LONGEST_CACHED else long)[c] = (cache[word] if word in cache else long[word]) + self.tail[stop]
         return long
 
     def encode(self, texts: list[str | None]) -> list[bytes]:
-        parts: list[list[str] | bytes] = [b"" if not t else self._ids([t])[0] if _SEPARATORS.search(t) else t.split() for t in texts]
+        parts: list[list[str] | bytes] = []
+        for t in texts:
+            if not t or _SEPARATORS.search(t):
+                parts.append(self._ids([t])[0] if t else b"")
+            else:
+                parts.append((t.lower() if self.folds and _latin(t) else t).split())
         if len(self.cache) > self.entries:
             self.cache = {}
         cache, missing = self.cache, set()
@@ -83,6 +108,15 @@ class IdEncoder:
         return [p if isinstance(p, bytes) else b"".join(map(cache.__getitem__, p)) for p in parts]
 
 
+def _latin(text: str) -> bool:
+    """Only characters below U+0100: lower case and normal form are then the same for every library."""
+    try:
+        text.encode("latin-1")
+    except UnicodeEncodeError:
+        return False
+    return True
+
+
 class Tournament:
     """Free capacities of bins; each inner node holds the larger of its two children."""
 
