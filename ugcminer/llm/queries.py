@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ugcminer.llm import quality_rules
+from ugcminer.llm import quality_rules, simhash, source_mixing
 from ugcminer.llm.packing import pack
 from ugcminer.llm.token_counts import count_tokens
 from ugcminer.plans.runtime import load
@@ -18,6 +18,14 @@ def tokenizer_file(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return simhash.simhash_report(load(spark, sf_dir, "documents"))
+
+
+def op4_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return source_mixing.mix_report(load(spark, sf_dir, "documents"))
+
+
 def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return count_tokens(load(spark, sf_dir, "documents"), tokenizer_file("byte_bpe_50k.json"))
 
@@ -31,8 +39,8 @@ def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op5_token_counts, op7_packing, op9_quality_rules)}
+    return {f.__name__: f for f in (op3_simhash, op4_source_mixing, op5_token_counts, op7_packing, op9_quality_rules)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op9_quality_rules": quality_rules.ORACLE}
+    return {"op4_source_mixing": source_mixing.ORACLE, "op9_quality_rules": quality_rules.ORACLE}
