@@ -9,12 +9,12 @@ others, so a group wastes less than one sequence.
 from __future__ import annotations
 
 import os
-import re
 import zlib
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -25,14 +25,17 @@ from ugcminer.plans.runtime import ship
 SEQUENCE = 2048
 GROUP_DOCS = 2048
 END_ID = 1
-CACHE_ENTRIES = 1_000_000
+CACHE_ENTRIES = 600_000
 LONGEST_CACHED = 40
-_SEPARATORS = re.compile("[\x1c-\x1f]")
 _worker: dict[str, "IdEncoder"] = {}
 
 
 class IdEncoder:
-    """Ids of whole texts, for tokenizers that never join what white space separates; chunks are cached as id bytes."""
+    """Ids of whole texts, for tokenizers that never join what white space separates.
+
+    A batch is split and its chunks are numbered by Arrow; only distinct chunks are looked up, in two generations of a
+    bounded cache, or encoded. What has other white space inside a chunk is encoded as it is.
+    """
 
     def __init__(self, tokenizer_path: str, entries: int = CACHE_ENTRIES):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -41,11 +44,11 @@ class IdEncoder:
         self.tokenizer = Tokenizer.from_file(tokenizer_path)
         self.tokenizer.no_truncation()
         self.tokenizer.no_padding()
-        self.dtype = np.dtype("<u2" if self.tokenizer.get_vocab_size() <= 1 << 16 else "<u4")
         size = self.tokenizer.get_vocab_size()
+        self.dtype = np.dtype("<u2" if size <= 1 << 16 else "<u4")
         self.two_bytes = [np.array([i], self.dtype).tobytes() for i in range(size)]
         self.folds = self._ids(["QÉ"]) == self._ids(["qé"])
-        self.entries, self.cache = entries, {}
+        self.entries, self.cache, self.older = entries, {"": b""}, {}
         self.tail = {p: self._ids([p])[0] for p in ".,"} | {"": b""}
 
     def _ids(self, chunks: list[str]) -> list[bytes]:
@@ -66,46 +69,62 @@ class IdEncoder:
             out += [ids[i:j] for i, j in zip(cut, cut[1:], strict=False)]
         return out
 
-    def _learn(self, chunks: set[str]) -> dict[str, bytes]:
-        """Fill the cache; what is too long to keep is returned. A Latin word and its stop are encoded apart."""
-        cache, simple, words, other = self.cache, [], {}, []
-        for c in chunks:
-            stop = c[-1] if c[-1] in ".," else ""
-            word = c[:-1] if stop else c
-            if word.isalpha() and _latin(word):
-                word = word.lower()
-                if stop or word is not c:
-                    simple.append((c, word, stop))
-                if word not in cache:
-                    words[word] = None
-            else:
-                other.append(c)
-        long = {}
-        for fresh, ids in ((words := list(words), self._word_ids(words)), (other, self._ids(other))):
-            for c, x in zip(fresh, ids, strict=True):
-                (cache if len(c) <= LONGEST_CACHED else long)[c] = x
-        for c, word, stop in simple:
-            (cache if len(c) <= LONGEST_CACHED else long)[c] = (cache[word] if word in cache else long[word]) + self.tail[stop]
-        return long
-
-    def encode(self, texts: list[str | None]) -> list[bytes]:
-        parts: list[list[str] | bytes] = []
-        for t in texts:
-            if not t or _SEPARATORS.search(t):
-                parts.append(self._ids([t])[0] if t else b"")
-            else:
-                parts.append((t.lower() if self.folds and _latin(t) else t).split())
+    def _known(self, chunk: str) -> bytes | None:
+        ids = self.cache.get(chunk)
+        if ids is None and (ids := self.older.get(chunk)) is not None:
+            self.cache[chunk] = ids
+        return ids
+
+    def lookup(self, chunks: list[str]) -> list[bytes]:
+        """Ids of distinct chunks. A Latin word and its stop are encoded apart, so fewer words are new."""
         if len(self.cache) > self.entries:
-            self.cache = {}
-        cache, missing = self.cache, set()
-        for p in parts:
-            if isinstance(p, list):
-                missing.update(p)
-        missing -= cache.keys()
-        long = self._learn(missing)
-        if long:
-            return [p if isinstance(p, bytes) else b"".join([cache[c] if c in cache else long[c] for c in p]) for p in parts]
-        return [p if isinstance(p, bytes) else b"".join(map(cache.__getitem__, p)) for p in parts]
+            self.cache, self.older = {"": b""}, self.cache
+        known = self._known if self.older else self.cache.get
+        found = [*map(known, chunks)]
+        words, other, open_ = {}, [], []
+        for k, ids in enumerate(found):
+            if ids is None:
+                c = chunks[k]
+                stop = c[-1] if c[-1] in ".," else ""
+                word = c[:-1] if stop else c
+                if self.folds and word.isalpha() and _latin(word):
+                    word = word.lower()
+                    ids = known(word)
+                    if ids is None:
+                        words[word] = None
+                    open_.append((k, word, stop, ids))
+                else:
+                    other.append(k)
+        fresh = list(words)
+        words = dict(zip(fresh, self._word_ids(fresh), strict=True))
+        for k, ids in zip(other, self._ids([chunks[k] for k in other]), strict=True):
+            found[k] = ids
+            if len(chunks[k]) <= LONGEST_CACHED:
+                self.cache[chunks[k]] = ids
+        for k, word, stop, ids in open_:
+            found[k] = (words[word] if ids is None else ids) + self.tail[stop]
+            if len(word) < LONGEST_CACHED:
+                self.cache[chunks[k]] = found[k]
+        for word, ids in words.items():
+            if len(word) < LONGEST_CACHED:
+                self.cache[word] = ids
+        return found
+
+    def encode(self, texts: pa.Array, end_id: int | None = None) -> list[bytes]:
+        parts = pc.ascii_split_whitespace(texts)
+        coded = parts.flatten().dictionary_encode()
+        ids = self.lookup(coded.dictionary.to_pylist())
+        size = self.dtype.itemsize
+        n = np.fromiter(map(len, ids), np.int64, len(ids)) // size
+        pool, first = np.frombuffer(b"".join(ids), self.dtype), np.cumsum(n) - n
+        code = coded.indices.to_numpy(zero_copy_only=False)
+        each = n[code]
+        until = np.cumsum(each)
+        flat = pool[np.repeat(first[code] - until + each, each) + np.arange(until[-1] if len(until) else 0)].tobytes()
+        ends = np.r_[0, until][np.cumsum(np.r_[0, pc.fill_null(pc.list_value_length(parts), 0).to_numpy(zero_copy_only=False)])] * size
+        end = b"" if end_id is None else np.array([end_id], self.dtype).tobytes()
+        cut = ends.tolist()
+        return [flat[i:j] + end for i, j in zip(cut, cut[1:], strict=False)]
 
 
 def _latin(text: str) -> bool:
@@ -117,6 +136,13 @@ def _latin(text: str) -> bool:
     return True
 
 
+def worker_encoder(tokenizer_path: str) -> IdEncoder:
+    """This worker's encoder; reached by name, so that it outlives a task."""
+    if tokenizer_path not in _worker:
+        _worker[tokenizer_path] = IdEncoder(tokenizer_path)
+    return _worker[tokenizer_path]
+
+
 class Tournament:
     """Free capacities of bins; each inner node holds the larger of its two children."""
 
@@ -173,13 +199,10 @@ def tokenised(docs: DataFrame, tokenizer_path: str, keep: tuple[str, ...], text:
     out = T.StructType([f for f in src.schema if f.name != "__text"]).add("__ids", T.BinaryType())
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        enc = _worker.get(tokenizer_path)
-        if enc is None:
-            enc = _worker[tokenizer_path] = IdEncoder(tokenizer_path)
-        end = np.array([end_id], enc.dtype).tobytes()
+        enc = worker_encoder(tokenizer_path)
         for whole in batches:
-            for b in slices(whole, "__text", 4 << 20):
-                ids = [x + end for x in enc.encode(b.column("__text").to_pylist())]
+            for b in slices(whole, "__text", 8 << 20):
+                ids = enc.encode(b.column("__text"), end_id)
                 cols = {n: b.column(n) for n in b.schema.names if n != "__text"}
                 yield pa.RecordBatch.from_pydict(cols | {"__ids": pa.array(ids, pa.binary())})
 
