@@ -17,6 +17,7 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 import pyarrow.compute as pc
+from pyspark import Broadcast
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -93,6 +94,13 @@ class PieceCounter:
         return [x if isinstance(x, int) else sum(map(cache.__getitem__, x)) for x in parts]
 
 
+def worker_counter(tokenizer_path: str, table: Broadcast) -> PieceCounter:
+    """This worker's counter; reached by name, so that it outlives a task."""
+    if tokenizer_path not in _worker:
+        _worker[tokenizer_path] = PieceCounter(tokenizer_path, table.value)
+    return _worker[tokenizer_path]
+
+
 def slices(batch: pa.RecordBatch, column: str, limit: int) -> Iterator[pa.RecordBatch]:
     """Parts of a batch whose ``column`` holds about ``limit`` bytes each, so one worker's memory stays bounded."""
     sizes = pc.fill_null(pc.binary_length(batch.column(column)), 0).to_pylist()
@@ -119,9 +127,7 @@ def count_tokens(docs: DataFrame, tokenizer_path: str, text: str = "text", limit
     out = src.drop("__text").withColumns({"n_tokens": F.lit(0).cast("long"), "over_limit": F.lit(False)}).schema
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        counter = _worker.get(tokenizer_path)
-        if counter is None:
-            counter = _worker[tokenizer_path] = PieceCounter(tokenizer_path, table.value)
+        counter = worker_counter(tokenizer_path, table)
         for whole in batches:
             for b in slices(whole, "__text", 4 << 20):
                 n = pa.array(counter.counts(b.column("__text").to_pylist()), pa.int64())
