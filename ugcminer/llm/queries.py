@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ugcminer.llm import quality_rules, simhash, source_mixing
+from ugcminer.llm import language_id, quality_model, quality_rules, simhash, source_mixing
 from ugcminer.llm.packing import pack
 from ugcminer.llm.token_counts import count_tokens
 from ugcminer.plans.runtime import load
@@ -18,6 +18,15 @@ def tokenizer_file(name: str) -> str:
     return _tokenizer_assets.path(name)
 
 
+def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language_id.language_report(load(spark, sf_dir, "documents"))
+
+
+def pages_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    model = language_id.train_language_model(load(spark, sf_dir, "documents"))
+    return language_id.page_languages(load(spark, sf_dir, "pages"), model)
+
+
 def op3_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.simhash_report(load(spark, sf_dir, "documents"))
 
@@ -30,6 +39,10 @@ def op5_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return count_tokens(load(spark, sf_dir, "documents"), tokenizer_file("byte_bpe_50k.json"))
 
 
+def op6_quality_model(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return quality_model.quality_scores(load(spark, sf_dir, "documents"), load(spark, sf_dir, "labels"))
+
+
 def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(load(spark, sf_dir, "documents"), tokenizer_file("word_bpe_49k.json"))
 
@@ -39,7 +52,7 @@ def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op3_simhash, op4_source_mixing, op5_token_counts, op7_packing, op9_quality_rules)}
+    return {f.__name__: f for f in (op2_language_id, op3_simhash, op4_source_mixing, op5_token_counts, op6_quality_model, op7_packing, op9_quality_rules, pages_language_id)}
 
 
 def oracle_sql() -> dict[str, str]:
