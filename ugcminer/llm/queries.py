@@ -7,6 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from ugcminer.llm import language_id, quality_model, quality_rules, simhash, source_mixing
+from ugcminer.llm.main_text import main_text
 from ugcminer.llm.nearest import embedding_neighbours
 from ugcminer.llm.packing import pack
 from ugcminer.llm.token_counts import count_tokens
@@ -27,6 +28,10 @@ def op2_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return language_id.language_report(load(spark, sf_dir, "documents"))
 
 
+def op10_main_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return main_text(load(spark, sf_dir, "pages"))
+
+
 def pages_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     model = language_id.train_language_model(load(spark, sf_dir, "documents"))
     return language_id.page_languages(load(spark, sf_dir, "pages"), model)
@@ -57,7 +62,7 @@ def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_nearest, op2_language_id, op3_simhash, op4_source_mixing, op5_token_counts, op6_quality_model, op7_packing, op9_quality_rules, pages_language_id)}
+    return {f.__name__: f for f in (op1_nearest, op2_language_id, op3_simhash, op4_source_mixing, op5_token_counts, op6_quality_model, op7_packing, op9_quality_rules, op10_main_text, pages_language_id)}
 
 
 def oracle_sql() -> dict[str, str]:
