@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ugcminer.llm import language_id, quality_model, quality_rules, simhash, source_mixing
+from ugcminer.llm import language_id, quality_model, quality_rules, revisits, simhash, source_mixing
 from ugcminer.llm.main_text import main_text
 from ugcminer.llm.nearest import embedding_neighbours
 from ugcminer.llm.packing import pack
@@ -57,13 +57,17 @@ def op7_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(load(spark, sf_dir, "documents"), tokenizer_file("word_bpe_49k.json"))
 
 
+def op8_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return revisits.revisit_report(load(spark, sf_dir, "pages"))
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.quality_report(load(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_nearest, op2_language_id, op3_simhash, op4_source_mixing, op5_token_counts, op6_quality_model, op7_packing, op9_quality_rules, op10_main_text, pages_language_id)}
+    return {f.__name__: f for f in (op1_nearest, op2_language_id, op3_simhash, op4_source_mixing, op5_token_counts, op6_quality_model, op7_packing, op8_revisits, op9_quality_rules, op10_main_text, pages_language_id)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_source_mixing": source_mixing.ORACLE, "op9_quality_rules": quality_rules.ORACLE}
+    return {"op4_source_mixing": source_mixing.ORACLE, "op8_revisits": revisits.ORACLE, "op9_quality_rules": quality_rules.ORACLE}
