@@ -36,8 +36,11 @@ def char_ngrams(col: Column, n: int = 3, apart: str | None = None) -> Column:
     """All character n-grams in order, repeats included; texts shorter than ``n`` give none."""
 
     def of(s: Column) -> Column:
-        last = F.length(s) - (n - 1)
-        return F.when(last > 0, F.transform(F.sequence(F.lit(1), last), lambda i: F.substring(s, i, n))).otherwise(F.array().cast("array<string>"))
+        # The characters are bound once, as a lambda's variable: picking them by position from the text would be quadratic.
+        none = F.array().cast("array<string>")
+        grams = lambda c: F.transform(F.sequence(F.lit(0), F.size(c) - n), lambda i: F.concat(*(F.get(c, i + k) for k in range(n))))
+        chars = F.regexp_extract_all(s, F.lit("(?s)."), F.lit(0))
+        return F.get(F.transform(F.array(chars), lambda c: F.when(F.size(c) >= n, grams(c)).otherwise(none)), F.lit(0))
 
     if apart is not None:
         return F.flatten(F.transform(F.split(F.coalesce(col, F.lit("")), apart), of))

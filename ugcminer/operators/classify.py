@@ -36,7 +36,7 @@ class NgramLinear:
     vector is the product of an embedding table and a two-row output layer), so it is fitted directly.
     """
 
-    def __init__(self, text: Column, n: int = 3, buckets: int = BUCKETS, reg: float = 1e-5, epochs: int = 40, boundary: str = "none", label: str = "label"):
+    def __init__(self, text: Column, n: int = 3, buckets: int = BUCKETS, reg: float = 1e-5, epochs: int = 20, boundary: str = "none", label: str = "label"):
         self.text, self.n, self.buckets, self.reg, self.epochs, self.boundary, self.label, self.model = text, n, buckets, reg, epochs, boundary, label, None
 
     def vectors(self, df: DataFrame) -> DataFrame:
@@ -136,7 +136,7 @@ class TfidfSvm:
         self.counter = CountVectorizerModel.from_vocabulary(self.words or ["\u0000"], inputCol="__t", outputCol="__c")
         counted = self.counter.transform(rows)
         self.idf = IDF(inputCol="__c", outputCol="__x").fit(counted)
-        self.svm = LinearSVC(featuresCol="__x", labelCol=self.label, maxIter=30, regParam=1e-3, rawPredictionCol="__r", predictionCol="__p").fit(self.idf.transform(counted))
+        self.svm = LinearSVC(featuresCol="__x", labelCol=self.label, maxIter=15, regParam=1e-3, rawPredictionCol="__r", predictionCol="__p").fit(self.idf.transform(counted))
         return self
 
     def score(self, df: DataFrame) -> DataFrame:
@@ -158,7 +158,7 @@ class BlockSvm:
     def fit(self, df: DataFrame) -> "BlockSvm":
         rows = df.withColumn("__b", array_to_vector("block"))
         self.scaler = StandardScaler(inputCol="__b", outputCol="__x", withMean=True).fit(rows)
-        self.svm = LinearSVC(featuresCol="__x", labelCol=self.label, maxIter=30, regParam=1e-3, rawPredictionCol="__r", predictionCol="__p").fit(self.scaler.transform(rows))
+        self.svm = LinearSVC(featuresCol="__x", labelCol=self.label, maxIter=15, regParam=1e-3, rawPredictionCol="__r", predictionCol="__p").fit(self.scaler.transform(rows))
         return self
 
     def score(self, df: DataFrame) -> DataFrame:

@@ -54,7 +54,7 @@ def tag_histogram(pages: DataFrame, html: str = "html") -> DataFrame:
     """Start tags of all pages, counted by tag without Python."""
     stripped = F.regexp_replace(F.coalesce(html, F.lit("")), "(?s)<script.*?</script>|<style.*?</style>|<!--.*?-->", "")
     tags = F.explode(F.regexp_extract_all(stripped, F.lit("<([a-zA-Z][a-zA-Z0-9]*)"), F.lit(1)))
-    return pages.select(F.lower(tags).alias("tag")).groupBy("tag").agg(F.count(F.lit(1)).alias("n"))
+    return pages.select(tags.alias("t")).select(F.lower("t").alias("tag")).groupBy("tag").agg(F.count(F.lit(1)).alias("n"))
 
 
 CLICKABLE = f"node int, tag string, attrs {ATTRS}, text string"

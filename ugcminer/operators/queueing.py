@@ -114,18 +114,18 @@ def fixed_delay(feed: DataFrame, hours: float, arrival: str = "arrival_s") -> Da
     return feed.withColumns({"attempt": F.lit(1), "enqueue_s": F.col(arrival), "visit_s": F.col(arrival) + hours * 3600})
 
 
-def comments_at_visit(visits: DataFrame, arrivals: DataFrame, visit: str = "visit_s", article: str = "article_id", comment: str = "comment_s") -> DataFrame:
-    """``visits`` with ``available``: comments of the article from its arrival up to the visit. As-of by union and running count.
+def comments_at_visit(visits: DataFrame, arrivals: DataFrame, visit: str = "visit_s", article: str = "article_id", comment: str = "comment_s", start: str = "arrival_s") -> DataFrame:
+    """``visits`` with ``available``: comments of the article from ``start`` up to the visit. As-of by union and running count.
 
-    ``visits`` needs article, arrival_s and the visit time. Repeated visit rows each get their count.
+    ``visits`` needs article, ``start`` and the visit time. Repeated visit rows each get their count.
     """
     w = Window.partitionBy("__a").orderBy("__t", "__kind").rowsBetween(Window.unboundedPreceding, 0)
     key = visits.withColumn("__id", F.monotonically_increasing_id())
     key = materialise(key)
     point = lambda t, k: key.select(F.col(article).alias("__a"), F.col(t).alias("__t"), F.lit(k).alias("__kind"), "__id")
     c = arrivals.select(F.col(article).alias("__a"), F.col(comment).alias("__t"), F.lit(1).alias("__kind"), F.lit(None).cast("long").alias("__id"))
-    # Comments at the moment of arrival count as later, those at the moment of the visit as seen.
-    marks = point("arrival_s", 0).union(c).union(point(visit, 2))
+    # Comments at the very start count, as do those at the moment of the visit.
+    marks = point(start, 0).union(c).union(point(visit, 2))
     n = marks.withColumn("__n", F.count_if(F.col("__kind") == 1).over(w)).filter("__id IS NOT NULL")
     seen = n.groupBy("__id").agg((F.max(F.when(F.col("__kind") == 2, F.col("__n"))) - F.max(F.when(F.col("__kind") == 0, F.col("__n")))).alias("available"))
     return key.join(seen, "__id").drop("__id")
@@ -152,7 +152,7 @@ def visit_outcome(visits: DataFrame, page: str = "page_id", needed: int = COMMEN
     return v.withColumn("outcome", outcome).withColumn("detected", F.when(F.col("outcome") == "found", F.col("available")).otherwise(F.lit(0)))
 
 
-def revisit_rounds(feed: DataFrame, arrivals: DataFrame, service_s: float, max_visits: int = MAX_VISITS, needed: int = COMMENTS, slots: int | None = None, failures: dict[str, float] = FAILURES) -> DataFrame:
+def revisit_rounds(feed: DataFrame, arrivals: DataFrame, service_s: float, max_visits: int = MAX_VISITS, needed: int = COMMENTS, slots: int | None = None, failures: dict[str, float] = FAILURES, start: str = "arrival_s") -> DataFrame:
     """All visits of the queue with re-visits, one row for each (page, attempt).
 
     A page is put back if no comments were detected but a loader was found, at most until its ``max_visits``-th visit.
@@ -163,7 +163,7 @@ def revisit_rounds(feed: DataFrame, arrivals: DataFrame, service_s: float, max_v
     out = None
     for attempt in range(1, max_visits + 1):
         s = fifo_schedule(todo, "enqueue_s", "service_s", ("enqueue_s", "page_id"), slots=slots).withColumn("visit_s", F.col("start_s")).withColumn("attempt", F.lit(attempt))
-        v = materialise(visit_outcome(comments_at_visit(s, arrivals), needed=needed, failures=failures))
+        v = materialise(visit_outcome(comments_at_visit(s, arrivals, start=start), needed=needed, failures=failures))
         out = v if out is None else out.unionByName(v)
         back = v.filter((F.col("detected") == 0) & F.col("loader_found"))
         todo = back.select(*feed.columns, F.col("depart_s").alias("enqueue_s"), "service_s")

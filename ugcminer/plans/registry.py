@@ -6,14 +6,16 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from ugcminer.plans import q_crawl, q_events, q_general, q_pages
+from ugcminer.plans.q_crawl import flagship
 
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+__all__ = ["flagship", "oracle_sql", "queries"]
+_MODULES = (q_pages, q_crawl, q_events, q_general)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return {f.__name__: f for m in _MODULES for f, _ in m.QUERIES.values()}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {name: sql for m in _MODULES for name, (_, sql) in m.QUERIES.items() if sql}

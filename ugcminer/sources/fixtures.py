@@ -124,36 +124,45 @@ def thread_truth(spark: SparkSession, sf_dir: str) -> DataFrame:
     return t.select("page_id", F.concat(F.lit("c"), F.col("ord").cast("string")).alias("key"), "ord", F.when(F.col("parent_ord") >= 0, F.concat(F.lit("c"), F.col("parent_ord").cast("string"))).alias("parent_key"), "conv_id", "turn", "depth", "own_text", "shape", "host")
 
 
-#: Elements that load comments, and elements that do something else: (text, attribute names and values).
-LOADERS = {
-    "en": (("Show 12 comments", {"class": "show-comments btn"}), ("", {"class": "icon comments-toggle", "aria-label": "comments"}), ("", {"id": "cmt-count", "class": "ico"}), ("Join in", {"data-action": "open-comment-drawer"}), ("Coments", {"class": "comment-lnk"})),
-    "de": (("12 Kommentare", {"class": "kommentar-link"}), ("", {"class": "icon comment-bubble"}), ("", {"id": "kommentare-auf", "class": "ico"}), ("Mitreden", {"data-action": "kommentar-oeffnen"}), ("Komentare", {"class": "comments"})),
-    "es": (("12 comentarios", {"class": "ver-comentarios"}), ("", {"class": "icon comment-bubble"}), ("", {"id": "cmt-abrir", "class": "ico"}), ("Participa", {"data-action": "abrir-comentarios"}), ("Comentaros", {"class": "comment-lnk"})),
-    "fr": (("12 commentaires", {"class": "lire-commentaires"}), ("", {"class": "icon comment-bubble"}), ("", {"id": "cmt-ouvrir", "class": "ico"}), ("Réagir", {"data-action": "ouvrir-commentaires"}), ("Comentaires", {"class": "comment-lnk"})),
-}
-OTHERS = (("Log in", {"data-testid": "login-button"}), ("", {"aria-label": "Share on network", "class": "share icon"}), ("Next page", {"class": "pager next", "rel": "next"}), ("Comment policy", {"class": "policy footer-link"}), ("Subscribe", {"class": "newsletter btn"}))
+#: Stems and labels of elements that load comments, by language, and of elements that do something else.
+LOADER_STEMS = {"en": ("comment", "cmt", "discuss", "comments", "reply"), "de": ("kommentar", "kommentare", "comment", "diskussion", "cmt"), "es": ("comentario", "comentarios", "comment", "cmt", "opinion"), "fr": ("commentaire", "commentaires", "comment", "cmt", "reaction")}
+LOADER_LABELS = {"en": ("Show 12 comments", "", "Join in", "Coments", ""), "de": ("12 Kommentare", "", "Mitreden", "Komentare", ""), "es": ("12 comentarios", "", "Participa", "Comentaros", ""), "fr": ("12 commentaires", "", "Réagir", "Comentaires", "")}
+OTHER_STEMS = ("login", "share", "next", "subscribe", "menu", "follow", "print", "search", "policy")
+OTHER_LABELS = ("Log in", "", "Next page", "Subscribe", "", "Follow", "Print", "", "Comment policy")
+ENDINGS = ("Link", "Toggle", "Box", "Count", "Btn", "Open", "Area", "Bubble", "Top", "Drawer", "Ico", "Action", "")
+PLACES = ("class", "id", "data-action", "name", "aria-controls")
+
+
+def _one_of(options: tuple[str, ...], k: Column) -> Column:
+    return F.element_at(F.array(*map(F.lit, options)), k + 1)
 
 
 def clickable_elements(spark: SparkSession, sf_dir: str) -> DataFrame:
     """One comment-loading and one other element for each page: element_id, page_id, host, lang, tag, text, attrs, source, label.
 
-    Half of the others are the page's own first menu link.
+    Words and attribute names are a host's own: a stem of its language with an ending, in an attribute of its choice;
+    some loaders show no text, and some other elements a keyword. Half of the others are the page's first menu link.
     """
     p = load(spark, sf_dir, "pages").select("page_id", url_host(F.col("url")).alias("host"), F.regexp_extract("html", "<html lang=\"([a-z]+)\"", 1).alias("lang"), F.regexp_extract("html", '<a href="([^"]*)">', 1).alias("href"), F.regexp_extract("html", '<a href="[^"]*">([^<]*)</a>', 1).alias("link"))
-
-    def element(text: str, attrs: dict[str, str]) -> Column:
-        return F.struct(F.lit(text).alias("text"), F.array(*(F.struct(F.lit(k).alias("k"), F.lit(v).alias("v")) for k, v in attrs.items())).alias("attrs"))
-
-    variant = pick("loader", F.col("host"), 5)
-    yes = None
-    for lang, options in LOADERS.items():
-        e = F.element_at(F.array(*(F.to_json(element(*o)) for o in options)), variant + 1)
-        yes = e if yes is None else F.when(F.col("lang") == lang, e).otherwise(yes)
-    kind = "struct<text:string,attrs:array<struct<k:string,v:string>>>"
-    no = F.element_at(F.array(*(F.to_json(element(*o)) for o in OTHERS)), pick("other", F.col("page_id"), 5) + 1)
+    host, page = F.col("host"), F.col("page_id")
+
+    def by_lang(table: dict[str, tuple[str, ...]], k: Column) -> Column:
+        out = _one_of(table["en"], k)
+        for lang in ("de", "es", "fr"):
+            out = F.when(F.col("lang") == lang, _one_of(table[lang], k)).otherwise(out)
+        return out
+
+    def element(text: Column, stem: Column, salt: str, key: Column) -> Column:
+        word = F.concat(stem, _one_of(ENDINGS, pick(f"{salt}-ending", key, len(ENDINGS))))
+        attr = F.struct(_one_of(PLACES, pick(f"{salt}-place", key, len(PLACES))).alias("k"), word.alias("v"))
+        role = F.struct(F.lit("data-t").alias("k"), F.substring(F.md5(F.concat(F.lit(salt), key.cast("string"))), 1, 6).alias("v"))
+        return F.struct(text.alias("text"), F.array(attr, role).alias("attrs"))
+
+    yes = element(by_lang(LOADER_LABELS, pick("label", host, 5)), by_lang(LOADER_STEMS, pick("stem", host, 5)), "loader", host)
+    no = element(_one_of(OTHER_LABELS, pick("other", page, 9)), _one_of(OTHER_STEMS, pick("other", page, 9)), "other", F.concat_ws(":", host, page % 3))
     own = F.struct(F.col("link").alias("text"), F.array(F.struct(F.lit("href").alias("k"), F.col("href").alias("v"))).alias("attrs"))
-    other = F.when(pick("half", F.col("page_id"), 2) == 0, own).otherwise(F.from_json(no, kind))
-    both = F.explode(F.array(F.struct(F.lit(1).alias("label"), F.when(pick("tag", F.col("host"), 2) == 0, "button").otherwise("a").alias("tag"), F.from_json(yes, kind).alias("e")), F.struct(F.lit(0).alias("label"), F.lit("a").alias("tag"), other.alias("e"))))
+    other = F.when(pick("half", page, 2) == 0, own).otherwise(no)
+    both = F.explode(F.array(F.struct(F.lit(1).alias("label"), F.when(pick("tag", host, 2) == 0, "button").otherwise("a").alias("tag"), yes.alias("e")), F.struct(F.lit(0).alias("label"), F.when(pick("tag2", page, 2) == 0, "button").otherwise("a").alias("tag"), other.alias("e"))))
     r = p.select("page_id", "host", "lang", both.alias("r"))
     attrs = F.col("r.e.attrs")
     source = F.concat(F.lit("<"), F.col("r.tag"), F.array_join(F.transform(attrs, lambda a: F.concat(F.lit(" "), a["k"], F.lit('="'), a["v"], F.lit('"'))), ""), F.lit(">"), F.col("r.e.text"), F.lit("</"), F.col("r.tag"), F.lit(">"))

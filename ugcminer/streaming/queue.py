@@ -79,13 +79,13 @@ def queue_visits(feed: DataFrame, service_s: float, shards: int = 1, late: str =
     return keyed.transformWithStateInPandas(QueueProcessor(service_s, max_visits), VISIT, "Append", "EventTime")
 
 
-def queue_visits_batch(feed: DataFrame, service_s: float, shards: int = 1, max_visits: int = MAX_VISITS) -> DataFrame:
-    """The same visits of a stored feed. A shard is one server and is served in one task; more servers, more shards."""
+def queue_visits_batch(feed: DataFrame, service_s: float, shards: int = 1, max_visits: int = MAX_VISITS, backlog_s: float = 0.0) -> DataFrame:
+    """The same visits of a stored feed; ``backlog_s`` of work lies before the first arrival. A shard is one server and is served in one task; more servers, more shards."""
     f = feed.select(F.pmod(F.xxhash64("page_id"), F.lit(shards)).cast("int").alias("shard"), "enqueue_s", "page_id", "ready_s", "loader")
 
     def kernel(key: tuple, df: pd.DataFrame) -> pd.DataFrame:
         rows = [(float(r.enqueue_s), int(r.page_id), 1, None if pd.isna(r.ready_s) else float(r.ready_s), bool(r.loader)) for r in df.itertuples()]
-        visits, _, _ = serve(rows, 0.0, float("inf"), service_s, max_visits)
+        visits, _, _ = serve(rows, min(rows)[0] + backlog_s, float("inf"), service_s, max_visits)
         return pd.DataFrame([(int(key[0]), *v) for v in visits], columns=["shard", "page_id", "attempt", "enqueue_s", "visit_s", "outcome"])
 
     return f.groupBy("shard").applyInPandas(kernel, VISIT)
