@@ -6,13 +6,13 @@ from collections.abc import Callable, Iterator, Sequence
 from typing import Protocol
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark.ml.classification import LinearSVC, LogisticRegression
 from pyspark.ml.feature import IDF, CountVectorizerModel, RegexTokenizer, StandardScaler
 from pyspark.ml.functions import array_to_vector, vector_to_array
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ugcminer.functions.text import keyword_match
 from ugcminer.operators.features import BUCKETS, ngram_bags, vectorise
@@ -40,15 +40,18 @@ class NgramLinear:
         self.text, self.n, self.buckets, self.reg, self.epochs, self.boundary, self.label, self.model = text, n, buckets, reg, epochs, boundary, label, None
 
     def vectors(self, df: DataFrame) -> DataFrame:
-        return vectorise(ngram_bags(df, self.text, self.n, self.boundary, "__grams"), "__grams", self.buckets, "__x").drop("__grams")
+        """Hashing learns nothing, so cross-validation makes the vectors once, before the folds."""
+        return df if "__x" in df.columns else vectorise(ngram_bags(df, self.text, self.n, self.boundary, "__grams"), "__grams", self.buckets, "__x").drop("__grams")
 
     def fit(self, df: DataFrame) -> "NgramLinear":
-        self.model = LogisticRegression(featuresCol="__x", labelCol=self.label, regParam=self.reg, maxIter=self.epochs, standardization=False, probabilityCol="__p", rawPredictionCol="__r", predictionCol="__c").fit(self.vectors(df))
+        self.model = LogisticRegression(featuresCol="__x", labelCol=self.label, regParam=self.reg, maxIter=self.epochs, probabilityCol="__p", rawPredictionCol="__r", predictionCol="__c").fit(self.vectors(df))
         return self
 
     def score(self, df: DataFrame) -> DataFrame:
         return self.model.transform(self.vectors(df)).withColumn("probability", vector_to_array("__p")[1]).drop("__x", "__p", "__r", "__c")
 
+    prepare = vectors
+
 
 class FactorisedNgram:
     """The rank-constrained form: mean of ``dim``-dimensional n-gram embeddings, then softmax over the classes.
@@ -92,16 +95,21 @@ class FactorisedNgram:
         ship(df.sparkSession)
         table = df.sparkSession.sparkContext.broadcast(self.a @ self.v)
 
-        @F.pandas_udf("array<double>")
-        def logits(col: pd.Series) -> pd.Series:
-            zero = np.zeros(table.value.shape[1])
-            return pd.Series([(table.value[np.asarray(i, int)].mean(axis=0) if len(i) else zero).tolist() for i in col])
+        src = self.slots(df)
+        classes = self.classes
+        two = len(classes) == 2
+        fields = [f for f in src.schema if f.name not in ("__i", "predicted", "probability")]
+        out = T.StructType([*fields, T.StructField("predicted", T.StringType())] + [T.StructField("probability", T.DoubleType())] * two)
+
+        def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            w = table.value
+            for b in batches:
+                z = np.array([w[np.array(i, int)].mean(axis=0) if i else np.zeros(w.shape[1]) for i in b.column("__i").to_pylist()]).reshape(b.num_rows, -1)
+                e = np.exp(z - z.max(axis=1, keepdims=True)) if b.num_rows else z
+                cols = [b.column(f.name) for f in fields] + [pa.array([classes[k] for k in z.argmax(axis=1)] if b.num_rows else [], pa.string())]
+                yield pa.RecordBatch.from_arrays(cols + [pa.array(e[:, -1] / e.sum(axis=1), pa.float64())] * two, out.names)
 
-        best = F.array_max(F.transform("__z", lambda s, i: F.struct(s.alias("s"), (-i).alias("i"))))
-        out = self.slots(df).withColumn("__z", logits("__i")).withColumn("predicted", F.get(F.array(*map(F.lit, self.classes)), -best["i"]))
-        if len(self.classes) == 2:
-            out = out.withColumn("probability", 1 / (1 + F.exp(F.col("__z")[0] - F.col("__z")[1])))
-        return out.drop("__i", "__z")
+        return src.mapInArrow(kernel, out)
 
 
 def _gradients(batches: Iterator[pa.RecordBatch], a: np.ndarray, v: np.ndarray) -> Iterator[pa.RecordBatch]:
@@ -128,7 +136,9 @@ class TfidfSvm:
         self.source, self.top, self.label = source, top, label
 
     def terms(self, df: DataFrame) -> DataFrame:
-        return RegexTokenizer(inputCol="__s", outputCol="__t", pattern="\\p{L}+", gaps=False).transform(df.withColumn("__s", F.coalesce(self.source, F.lit(""))))
+        return df if "__t" in df.columns else RegexTokenizer(inputCol="__s", outputCol="__t", pattern="\\p{L}+", gaps=False).transform(df.withColumn("__s", F.coalesce(self.source, F.lit(""))))
+
+    prepare = terms
 
     def fit(self, df: DataFrame) -> "TfidfSvm":
         rows = self.terms(df)
@@ -206,9 +216,12 @@ def balanced_folds(df: DataFrame, host: str = "host", folds: int = FOLDS) -> Dat
     return df.groupBy(host).agg(F.count(F.lit(1)).alias("n")).withColumn("fold", F.when(turn < folds, turn).otherwise(2 * folds - 1 - turn).cast("int")).select(host, "fold", "n")
 
 
-def cross_validate(df: DataFrame, make: Callable[[], ElementClassifier], folds: int = FOLDS, host: str = "host", threshold: float = 0.5, tag: str | None = None) -> DataFrame:
-    """Held-out scores of all rows: each fold is scored by a model fitted on the other folds' hosts. ``df`` is cached."""
-    rows = df.withColumn("fold", fold_of(F.col(host), folds)).cache()
+def cross_validate(df: DataFrame, make: Callable[[], ElementClassifier], folds: int = FOLDS, host: str = "host", threshold: float = 0.5) -> DataFrame:
+    """Held-out scores of all rows: each fold is scored by a model fitted on the other folds' hosts. ``df`` is cached.
+
+    A classifier's ``prepare``, which must learn nothing, runs once on all rows.
+    """
+    rows = getattr(make(), "prepare", lambda x: x)(df.withColumn("fold", fold_of(F.col(host), folds))).cache()
     used = [r["fold"] for r in rows.select("fold").distinct().orderBy("fold").collect()]
     out = None
     for k in used:
