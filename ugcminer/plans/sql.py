@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.functions import udtf
@@ -15,8 +16,6 @@ from ugcminer.plans.runtime import ship
 def register(spark: SparkSession) -> None:
     """Register parse_dom, structure_of, page_records, html_tokens, and the pure SQL alpha_text, char_ngrams, url_host."""
     ship(spark)
-    import pandas as pd
-
     @F.pandas_udf(f"array<{dom.NODE}>")
     def parse_dom(col: pd.Series) -> pd.Series:
         return col.map(lambda h: dom._nodes(h, dom.MAX_NODES))
