@@ -85,6 +85,8 @@ def features(text: bytes) -> np.ndarray:
         for n in range(1, 4):
             found.append(_slot(run, 6 + n))
             run = run[:-1] * np.uint32(1021) + shape[n:] if len(run) > 1 else run[:0]
+    if not found:
+        return np.zeros(0, np.uint32)
     slot = np.concatenate(found)
     here = np.arange(len(slot), dtype=np.int32)
     _last[slot] = here
@@ -209,7 +211,8 @@ def train(docs: DataFrame, labels: DataFrame, key: str = "doc_id", label: str =
             y += b.column("__y").to_pylist()
         yield pa.RecordBatch.from_pydict({"model": pa.array([QualityModel.fit(texts, np.array(y)).dumps()], pa.binary())})
 
-    return rows.mapInArrow(kernel, "model binary").first()["model"]
+    model = rows.mapInArrow(kernel, "model binary").first()
+    return model["model"] if model else QualityModel.fit([], np.zeros(0)).dumps()
 
 
 def score_documents(docs: DataFrame, model: bytes, key: str = "doc_id", text: str = "text", threshold: float = THRESHOLD) -> DataFrame:
