@@ -141,7 +141,8 @@ def test_flagship(spark, sf):
 
 
 def test_streaming_queue_equals_batch(spark, tmp_path):
-    rows = [(float(i), i, float(i) + 30 * (i % 5) if i % 4 else None, i % 9 != 0) for i in range(60)]
+    t0 = 10_000.0  # later than the watermark at the start
+    rows = [(t0 + i, i, t0 + i + 30 * (i % 5) if i % 4 else None, i % 9 != 0) for i in range(60)]
     df = spark.createDataFrame(rows, "enqueue_s double, page_id bigint, ready_s double, loader boolean").withColumn("arrival_s", F.col("enqueue_s"))
     late = [(1e7, -1, None, False)]  # moves the watermark past all others
     more = spark.createDataFrame(late, "enqueue_s double, page_id bigint, ready_s double, loader boolean").withColumn("arrival_s", F.col("enqueue_s"))

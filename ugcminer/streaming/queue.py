@@ -55,7 +55,7 @@ class QueueProcessor(StatefulProcessor):
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
         held = [tuple(x) for x in self.waiting.get()] if self.waiting.exists() else []
         free = self.free.get()[0] if self.free.exists() else 0.0
-        visits, left, free = serve(held, free, expiredTimerInfo.getExpiryTimeInMs() / 1000, self.service_s, self.max_visits)
+        visits, left, free = serve(held, free, timerValues.getCurrentWatermarkInMs() / 1000, self.service_s, self.max_visits)
         self.free.update((free,))
         if left:
             self.waiting.put(left)
