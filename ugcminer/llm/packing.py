@@ -9,6 +9,7 @@ others, so a group wastes less than one sequence.
 from __future__ import annotations
 
 import os
+import re
 import zlib
 from collections.abc import Iterator
 
@@ -25,16 +26,19 @@ from ugcminer.plans.runtime import ship
 SEQUENCE = 2048
 GROUP_DOCS = 2048
 END_ID = 1
-CACHE_ENTRIES = 600_000
+CACHE_ENTRIES = 1_000_000
 LONGEST_CACHED = 40
+STOPS = (".", ",")
+#: Words of Latin letters below U+0100: every library gives them the same lower case and normal form.
+_PLAIN = "^[a-zA-ZÀ-ÖØ-öø-ÿ]+[.,]?$"
+_WORD = re.compile("[a-zß-öø-ÿ]+")
 _worker: dict[str, "IdEncoder"] = {}
 
 
 class IdEncoder:
     """Ids of whole texts, for tokenizers that never join what white space separates.
 
-    A batch is split and its chunks are numbered by Arrow; only distinct chunks are looked up, in two generations of a
-    bounded cache, or encoded. What has other white space inside a chunk is encoded as it is.
+    A batch is split and its chunks are numbered by Arrow; only distinct ones are looked up in a bounded cache, or encoded. What has other white space inside a chunk is encoded as it is.
     """
 
     def __init__(self, tokenizer_path: str, entries: int = CACHE_ENTRIES):
@@ -48,8 +52,8 @@ class IdEncoder:
         self.dtype = np.dtype("<u2" if size <= 1 << 16 else "<u4")
         self.two_bytes = [np.array([i], self.dtype).tobytes() for i in range(size)]
         self.folds = self._ids(["QÉ"]) == self._ids(["qé"])
-        self.entries, self.cache, self.older = entries, {"": b""}, {}
-        self.tail = {p: self._ids([p])[0] for p in ".,"} | {"": b""}
+        self.entries, self.cache = entries, {"": b""}
+        self.tails = [np.frombuffer(x, self.dtype) for x in (b"", *self._ids(list(STOPS)))]
 
     def _ids(self, chunks: list[str]) -> list[bytes]:
         parts = self.two_bytes
@@ -69,71 +73,68 @@ class IdEncoder:
             out += [ids[i:j] for i, j in zip(cut, cut[1:], strict=False)]
         return out
 
-    def _known(self, chunk: str) -> bytes | None:
-        ids = self.cache.get(chunk)
-        if ids is None and (ids := self.older.get(chunk)) is not None:
-            self.cache[chunk] = ids
-        return ids
-
     def lookup(self, chunks: list[str]) -> list[bytes]:
-        """Ids of distinct chunks. A Latin word and its stop are encoded apart, so fewer words are new."""
+        """Ids of distinct chunks, from the cache or the library."""
         if len(self.cache) > self.entries:
-            self.cache, self.older = {"": b""}, self.cache
-        known = self._known if self.older else self.cache.get
-        found = [*map(known, chunks)]
-        words, other, open_ = {}, [], []
-        for k, ids in enumerate(found):
-            if ids is None:
-                c = chunks[k]
-                stop = c[-1] if c[-1] in ".," else ""
-                word = c[:-1] if stop else c
-                if self.folds and word.isalpha() and _latin(word):
-                    word = word.lower()
-                    ids = known(word)
-                    if ids is None:
-                        words[word] = None
-                    open_.append((k, word, stop, ids))
-                else:
-                    other.append(k)
-        fresh = list(words)
-        words = dict(zip(fresh, self._word_ids(fresh), strict=True))
-        for k, ids in zip(other, self._ids([chunks[k] for k in other]), strict=True):
-            found[k] = ids
-            if len(chunks[k]) <= LONGEST_CACHED:
-                self.cache[chunks[k]] = ids
-        for k, word, stop, ids in open_:
-            found[k] = (words[word] if ids is None else ids) + self.tail[stop]
-            if len(word) < LONGEST_CACHED:
-                self.cache[chunks[k]] = found[k]
-        for word, ids in words.items():
-            if len(word) < LONGEST_CACHED:
-                self.cache[word] = ids
+            self.cache = {"": b""}
+        cache = self.cache
+        found = [*map(cache.get, chunks)]
+        new = [k for k, ids in enumerate(found) if ids is None]
+        words = [k for k in new if self.folds and _WORD.fullmatch(chunks[k])]
+        other = sorted(set(new).difference(words))
+        for some, ids in ((words, self._word_ids([chunks[k] for k in words])), (other, self._ids([chunks[k] for k in other]))):
+            for k, x in zip(some, ids, strict=True):
+                found[k] = x
+                if len(chunks[k]) <= LONGEST_CACHED:
+                    cache[chunks[k]] = x
         return found
 
     def encode(self, texts: pa.Array, end_id: int | None = None) -> list[bytes]:
+        """Latin words are looked up in lower case and without the stop behind them, whose id is put back."""
         parts = pc.ascii_split_whitespace(texts)
         coded = parts.flatten().dictionary_encode()
-        ids = self.lookup(coded.dictionary.to_pylist())
-        size = self.dtype.itemsize
-        n = np.fromiter(map(len, ids), np.int64, len(ids)) // size
+        chunks = coded.dictionary
+        stop = np.zeros(len(chunks), np.int64)
+        if self.folds:
+            plain = pc.match_substring_regex(chunks, _PLAIN)
+            for k, mark in enumerate(STOPS):
+                stop[pc.and_(plain, pc.ends_with(chunks, mark)).to_numpy(zero_copy_only=False)] = k + 1
+            chunks = pc.if_else(plain, pc.utf8_lower(pc.utf8_rtrim(chunks, "".join(STOPS))), chunks)
+        core = chunks.dictionary_encode()
+        ids = self.lookup(core.dictionary.to_pylist())
+        which = core.indices.to_numpy(zero_copy_only=False)
+        n = _lengths(ids, self.dtype)
         pool, first = np.frombuffer(b"".join(ids), self.dtype), np.cumsum(n) - n
+        flat, size, start = _gathered(pool, first[which], n[which], self.tails, stop)
         code = coded.indices.to_numpy(zero_copy_only=False)
-        each = n[code]
+        each = size[code]
         until = np.cumsum(each)
-        flat = pool[np.repeat(first[code] - until + each, each) + np.arange(until[-1] if len(until) else 0)].tobytes()
-        ends = np.r_[0, until][np.cumsum(np.r_[0, pc.fill_null(pc.list_value_length(parts), 0).to_numpy(zero_copy_only=False)])] * size
+        flat = flat[np.repeat(start[code] - until + each, each) + np.arange(until[-1] if len(until) else 0)].tobytes()
+        ends = np.r_[0, until][np.cumsum(np.r_[0, pc.fill_null(pc.list_value_length(parts), 0).to_numpy(zero_copy_only=False)])] * self.dtype.itemsize
         end = b"" if end_id is None else np.array([end_id], self.dtype).tobytes()
         cut = ends.tolist()
         return [flat[i:j] + end for i, j in zip(cut, cut[1:], strict=False)]
 
 
-def _latin(text: str) -> bool:
-    """Only characters below U+0100: lower case and normal form are then the same for every library."""
-    try:
-        text.encode("latin-1")
-    except UnicodeEncodeError:
-        return False
-    return True
+def _lengths(ids: list[bytes], dtype: np.dtype) -> np.ndarray:
+    return np.fromiter(map(len, ids), np.int64, len(ids)) // dtype.itemsize
+
+
+def _gathered(pool: np.ndarray, first: np.ndarray, n: np.ndarray, tails: list[np.ndarray], stop: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(ids, length, start) of entries that are each a run of ``pool`` and the tail of their stop."""
+    extra = np.array([len(t) for t in tails])[stop]
+    size = n + extra
+    until = np.cumsum(size)
+    start = until - size
+    out = np.empty(until[-1] if len(until) else 0, pool.dtype)
+    run = np.cumsum(n)
+    step = np.arange(run[-1] if len(run) else 0)
+    out[np.repeat(start - run + n, n) + step] = pool[np.repeat(first - run + n, n) + step]
+    for k, tail in enumerate(tails):
+        at = start[stop == k] + n[stop == k]
+        for j, x in enumerate(tail):
+            out[at + j] = x
+    return out, size, start
 
 
 def worker_encoder(tokenizer_path: str) -> IdEncoder:
