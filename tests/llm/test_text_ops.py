@@ -8,7 +8,7 @@ from hypothesis import given, settings
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
-from tests_llm_reference import WORDS, bit_print, group_roots
+from tests_llm_reference import WORDS, bit_print, group_roots, shingles
 from ugcminer.llm import language_id, packing, quality_model, quality_rules, simhash, source_mixing, token_counts
 from ugcminer.llm.queries import tokenizer_file
 
@@ -146,8 +146,58 @@ def test_simhash_against_brute_force(spark, odd):
     for r, f, k in zip(rows, prints, roots, strict=True):
         assert got[r[0]].fingerprint == f"{f:016x}" and got[r[0]].component_id == least[k]
     assert simhash.simhash_report(odd).count() == len(ODD) and simhash.simhash_report(odd.limit(0)).count() == 0
-    kept = simhash.simhash_dedup(spark.createDataFrame(rows, DOCS).withColumn("root", F.lit(1)))
-    assert sorted(r.doc_id for r in kept.collect()) == sorted(set(least.values())) and kept.columns[-1] == "root"
+
+
+def test_dedup_against_brute_force(spark, odd):
+    rng = np.random.default_rng(9)
+    vocab = [f"w{i}" for i in range(400)]
+    base = [" ".join(rng.choice(vocab, n)) for n in (12, 40, 80, 150, 300, 300, 20, 60)]
+    rows = list(enumerate(base))
+    for k, t in enumerate(base):
+        for edits in (0, 1, 2, 40):
+            w = t.split()
+            for at in rng.choice(len(w), min(edits, len(w)), replace=False):
+                w[at] = "changed"
+            rows.append((len(rows), " ".join(w)))
+    rows += [(len(rows), None), (len(rows) + 1, ""), (len(rows) + 2, "few words")]
+    docs = spark.createDataFrame([(i, t, "en", "s", 0) for i, t in rows], DOCS).withColumn("root", F.lit(1))
+    sets = [shingles(t) for _, t in rows]
+    score = lambda i, j: len(sets[i] & sets[j]) / len(sets[i] | sets[j])
+    sure, maybe = list(range(len(rows))), list(range(len(rows)))
+
+    def find(up, i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for i in range(len(rows)):
+        for j in range(i):
+            for up, least in ((sure, 0.9), (maybe, 0.7)):
+                if score(i, j) >= least:
+                    a, b = find(up, i), find(up, j)
+                    up[max(a, b)] = min(a, b)
+    kept = simhash.simhash_dedup(docs)
+    ids = {r.doc_id for r in kept.collect()}
+    assert kept.columns[-1] == "root"
+    for i in range(len(rows)):  # what is surely a copy is gone, what is surely none stays
+        if find(sure, i) != i:
+            assert i not in ids
+        if find(maybe, i) == i:
+            assert i in ids
+    assert simhash.simhash_dedup(odd).count() == 4 and simhash.simhash_dedup(odd.limit(0)).count() == 0
+
+
+def test_minima_estimate_similarity():
+    rng = np.random.default_rng(1)
+    words = [f"w{i}" for i in rng.integers(0, 10_000, 3000)]
+    for edits in (5, 30, 60, 120):
+        other = list(words)
+        for at in rng.choice(len(words), edits, replace=False):
+            other[at] = "x"
+        a, b = " ".join(words), " ".join(other)
+        (_, s, _), (_, t, _) = simhash.profile(a.encode()), simhash.profile(b.encode())
+        real = len(shingles(a) & shingles(b)) / len(shingles(a) | shingles(b))
+        assert abs(np.mean(np.frombuffer(s, np.uint8) == np.frombuffer(t, np.uint8)) - real) < 0.15
 
 
 @settings(max_examples=30, deadline=None)

@@ -133,7 +133,7 @@ def test_sql_twins(spark, name):
 
 def test_pipeline_stages_against_brute_force(spark):
     import corpus_pipeline as p
-    from tests_llm_reference import bit_print, group_roots
+    from tests_llm_reference import shingles
 
     sf = "/root/testdata/sf0.001"
     docs = spark.read.parquet(f"{sf}/documents.parquet")
@@ -148,8 +148,14 @@ def test_pipeline_stages_against_brute_force(spark):
     assert lang.columns == cols and len(rows) >= 0.98 * len(kept)
     near = p.near_duplicates(spark, spark.createDataFrame(rows, docs.schema), sf).collect()
     rows.sort(key=lambda r: r.doc_id)
-    roots = group_roots([bit_print(r.text) for r in rows])
-    assert sorted(r.doc_id for r in near) == sorted({rows[k].doc_id for k in roots})
+    sets = [shingles(r.text) for r in rows]
+    stays = {r.doc_id for r in near}
+    for i, r in enumerate(rows):
+        most = max((len(sets[i] & sets[j]) / len(sets[i] | sets[j]) for j in range(len(rows)) if j != i), default=0)
+        if most < 0.7:
+            assert r.doc_id in stays
+        if any(sets[i] == sets[j] for j in range(i)):
+            assert r.doc_id not in stays
     stored = spark.createDataFrame(near, docs.schema)
     mix = p.source_mixture(spark, stored, sf)
     words = sum(len((r.text or "").split()) for r in near)

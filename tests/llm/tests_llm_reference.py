@@ -30,3 +30,8 @@ def group_roots(prints: list[int], radius: int = 3) -> list[int]:
                 a, b = find(i), find(j)
                 up[max(a, b)] = min(a, b)
     return [find(i) for i in range(len(prints))]
+
+
+def shingles(text: str | None, n: int = 5) -> set[str]:
+    w = WORDS.findall(re.sub("[A-Z]", lambda m: m[0].lower(), text or ""))
+    return {" ".join(w[i : i + n]) for i in range(len(w) - n + 1)} or {" ".join(w)}

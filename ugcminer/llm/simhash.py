@@ -10,11 +10,16 @@ large group of near copies) is dealt into shards, and each pair of shards is sea
 returns a spanning star of each group it finds: at most a link for each fingerprint, which loses no connection.
 The trees go to where their fingerprints are instead of being broadcast, as all trees together grow with the data.
 
+The deduplicating stage asks for near copies in the sense of shingle sets, which three bits are too strict for. There,
+fingerprints are routed by bands of minima of the shingle set, the BK-trees search a wider radius, and the minima of what
+they find decide.
+
 Groups: alternating large-star and small-star rounds over the links, each round written to the shared folder.
 """
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator
 from itertools import combinations, repeat
 
@@ -29,6 +34,11 @@ from ugcminer.plans.runtime import materialise, ship
 
 SHINGLE, SEED, RADIUS = 3, 42, 3
 SHARD = 4096
+WIDE_SHINGLE, SIMILARITY = 5, 0.8
+#: SimHash bits that texts of similarity 0.8 may differ in: 10 are expected, with a deviation of 3.
+WIDE_RADIUS = 20
+MINIMA, BANDS = 128, 8
+_FACTORS = (np.random.default_rng(11).integers(1, 1 << 32, MINIMA, dtype=np.uint64) | np.uint64(1)).astype(np.uint32)
 FRONTIER = 2_000_000
 _LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 
@@ -136,18 +146,23 @@ def masks(fingerprints_: int, radius: int = RADIUS) -> list[int]:
     return [sum(c) for c in combinations(bits, blocks - radius)]
 
 
+def _dealt(routed: DataFrame, shard: int, columns: list[str]) -> DataFrame:
+    """``columns`` of routed rows by ``__shard``, in order. A route with over ``shard`` rows becomes all pairs of its parts."""
+    large = routed.groupBy("__route").agg(F.count(F.lit(1)).alias("__n")).filter(F.col("__n") > shard)
+    parts = F.ceil(F.col("__n") * 2 / F.lit(shard)).cast("int")
+    own = F.pmod(F.xxhash64(columns[0]), parts).cast("int")
+    pairs = F.when(F.col("__n").isNull(), F.array(F.lit(0).cast("long"))).otherwise(F.transform(F.sequence(F.lit(0), parts - 1), lambda o: (F.least(own, o) * F.lit(1 << 31) + F.greatest(own, o)).cast("long")))
+    dealt = routed.join(large, "__route", "left").select(*columns, "__route", F.explode(pairs).alias("__pair"))
+    return dealt.select(F.xxhash64("__route", "__pair").alias("__shard"), *columns).repartition("__shard").sortWithinPartitions("__shard", columns[0])
+
+
 def near_links(distinct: DataFrame, radius: int = RADIUS, shard: int = SHARD, count: int | None = None) -> DataFrame:
     """Links a > b between fingerprints (column ``__fp``, distinct) that connect all that are within ``radius`` bits."""
     n = distinct.count() if count is None else count
     keys = [m - (1 << 64) if m >> 63 else m for m in masks(n, radius)]
     route = F.explode(F.array(*(F.xxhash64(F.lit(k), F.col("__fp").bitwiseAND(F.lit(m))) for k, m in enumerate(keys))))
     routed = distinct.select("__fp", route.alias("__route"))
-    large = routed.groupBy("__route").agg(F.count(F.lit(1)).alias("__n")).filter(F.col("__n") > shard)
-    parts = F.ceil(F.col("__n") * 2 / F.lit(shard)).cast("int")
-    own = F.pmod(F.xxhash64("__fp"), parts).cast("int")
-    pairs = F.when(F.col("__n").isNull(), F.array(F.lit(0).cast("long"))).otherwise(F.transform(F.sequence(F.lit(0), parts - 1), lambda o: (F.least(own, o) * F.lit(1 << 31) + F.greatest(own, o)).cast("long")))
-    dealt = routed.join(large, "__route", "left").select("__fp", "__route", F.explode(pairs).alias("__pair")).select("__fp", F.xxhash64("__route", "__pair").alias("__shard"))
-    ordered = dealt.repartition("__shard").sortWithinPartitions("__shard", "__fp")
+    ordered = _dealt(routed, shard, ["__fp"])
 
     def found(shards: np.ndarray, fp: np.ndarray) -> pa.RecordBatch:
         fp = fp.view(np.uint64)
@@ -167,7 +182,7 @@ def near_links(distinct: DataFrame, radius: int = RADIUS, shard: int = SHARD, co
         if len(held_s):
             yield found(held_s, held_f)
 
-    return ordered.select("__shard", "__fp").mapInArrow(kernel, "a long, b long").distinct()
+    return ordered.mapInArrow(kernel, "a long, b long").distinct()
 
 
 def stars(links: DataFrame, tag: str = "query") -> DataFrame:
@@ -206,9 +221,95 @@ def simhash_report(docs: DataFrame, tag: str = "query") -> DataFrame:
     return prints.join(g, "__fp").select("doc_id", F.lower(F.lpad(F.hex("__fp"), 16, "0")).alias("fingerprint"), F.col("__best").alias("component_id"))
 
 
-def simhash_dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", radius: int = RADIUS, tag: str = "query") -> DataFrame:
-    """The columns of ``docs``, with one row of each group: that with the smallest key (null keys last)."""
-    prints = materialise(fingerprints(docs.withColumn("__row", F.monotonically_increasing_id()), text), tag)
-    g = grouped(prints, F.struct(F.col(key).isNull().alias("n"), F.col(key).alias("k"), F.col("__row").alias("r")), radius, tag)
-    keep = g.select(F.col("__best")["r"].alias("__row")).distinct()
+def profile(text: bytes, shingle: int = WIDE_SHINGLE) -> tuple[int, bytes, list[int]]:
+    """SimHash over ``shingle`` words, 128 bytes of minima of the shingle set, and band keys of the first 16 minima."""
+    import xxhash
+
+    words = text.translate(_LOWER).split()
+    parts = list(map(b" ".join, zip(*(words[i:] for i in range(shingle)), strict=False))) or [b" ".join(words)]
+    h = np.fromiter(map(xxhash.xxh64_intdigest, parts, repeat(SEED)), np.uint64, len(parts))
+    ones, least = np.zeros(64, np.int64), np.full(MINIMA, 0xFFFFFFFF, np.uint32)
+    low = (h ^ h >> np.uint64(32)).astype(np.uint32)
+    for k in range(0, len(h), 512):
+        ones += np.unpackbits(h[k : k + 512].astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(axis=0, dtype=np.int64)
+        x = low[k : k + 512, None] * _FACTORS
+        x ^= x >> np.uint32(15)
+        x *= np.uint32(0x2C1B3C6D)
+        np.minimum(least, x.min(axis=0), out=least)
+    keys = least[: 2 * BANDS].astype(np.uint64)
+    keys = (keys[::2] << np.uint64(32) | keys[1::2]).view(np.int64).tolist()
+    fp = int(np.packbits(2 * ones > len(h), bitorder="little").view("<i8")[0]) if words else 0
+    return fp, (least >> np.uint32(8)).astype(np.uint8).tobytes(), keys
+
+
+def profiles(docs: DataFrame, text: str = "text", shingle: int = WIDE_SHINGLE) -> DataFrame:
+    """``docs`` with ``__fp``, ``__sig`` and ``__keys``; null texts count as empty."""
+    ship(docs.sparkSession)
+    src = docs.withColumn("__t", F.coalesce(F.col(text), F.lit("")).cast("binary"))
+    out = T.StructType([f for f in src.schema if f.name != "__t"]).add("__fp", T.LongType()).add("__sig", T.BinaryType()).add("__keys", T.ArrayType(T.LongType()))
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for b in slices(whole, "__t", 8 << 20):
+                fp, sig, keys = zip(*(profile(x, shingle) for x in b.column("__t").to_pylist()), strict=True)
+                names = [n for n in b.schema.names if n != "__t"]
+                more = [pa.array(fp, pa.int64()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays([*(b.column(n) for n in names), *more], [*names, "__fp", "__sig", "__keys"])
+
+    return src.mapInArrow(kernel, out)
+
+
+def similar_links(nodes: DataFrame, similarity: float = SIMILARITY, radius: int = WIDE_RADIUS, shard: int = SHARD) -> DataFrame:
+    """Links a > b between nodes (__node, __fp, __sig, __keys) that connect all that are found similar.
+
+    Nodes that share a band key meet in a shard. Its BK-tree finds those within ``radius`` bits; a pair is linked if the
+    share of equal minima, corrected for chance, is at least ``similarity``.
+    """
+    keys = nodes.select("__node", "__fp", "__sig", F.posexplode("__keys").alias("__band", "__key"))
+    routed = keys.select("__node", "__fp", "__sig", F.xxhash64("__band", "__key").alias("__route"))
+    ordered = _dealt(routed, shard, ["__node", "__fp", "__sig"])
+    least = math.ceil(MINIMA * (similarity * 255 / 256 + 1 / 256) - 1e-9)
+
+    def found(shards: np.ndarray, node: np.ndarray, fp: np.ndarray, sig: np.ndarray) -> pa.RecordBatch:
+        def same() -> Iterator[tuple[np.ndarray, np.ndarray]]:
+            for q, at in Forest(shards, fp.view(np.uint64)).links(radius):
+                for k in range(0, len(q), 1 << 17):
+                    i, j = q[k : k + (1 << 17)], at[k : k + (1 << 17)]
+                    near = (sig[i] == sig[j]).sum(axis=1) >= least
+                    yield i[near], j[near]
+
+        up = spanning(len(fp), same())
+        at = np.flatnonzero(up != np.arange(len(fp)))
+        a, b = node[at], node[up[at]]
+        return pa.RecordBatch.from_pydict({"a": np.maximum(a, b), "b": np.minimum(a, b)})
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held: list[np.ndarray] = []
+        for b in batches:
+            new = [b.column(n).to_numpy(zero_copy_only=False) for n in ("__shard", "__node", "__fp")]
+            new.append(np.frombuffer(b"".join(b.column("__sig").to_pylist()), np.uint8).reshape(-1, MINIMA))
+            held = [np.concatenate(x) for x in zip(held, new, strict=True)] if held else new
+            if len(held[0]) >= 100_000 and (cut := int(np.searchsorted(held[0], held[0][-1]))):
+                yield found(*(x[:cut] for x in held))
+                held = [x[cut:] for x in held]
+        if held and len(held[0]):
+            yield found(*held)
+
+    return ordered.mapInArrow(kernel, "a long, b long").distinct()
+
+
+def simhash_dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = SIMILARITY, tag: str = "query") -> DataFrame:
+    """The columns of ``docs``, with one row of each group of near copies: that with the smallest key (null keys last).
+
+    Near copies share at least ``similarity`` of their five-word shingles, by the estimate of 128 minima (standard error
+    0.035 at 0.8). Null and empty texts are copies of each other; shorter texts are one shingle; repeated rows are
+    copies; an empty table gives an empty result.
+    """
+    prints = materialise(profiles(docs.withColumn("__row", F.monotonically_increasing_id()), text), tag)
+    best = F.struct(F.col(key).isNull().alias("n"), F.col(key).alias("k"), F.col("__row").alias("r"))
+    folded = prints.groupBy("__fp", "__sig").agg(F.min(best).alias("__own"), F.min("__keys").alias("__keys")).withColumn("__node", F.xxhash64("__fp", "__sig"))
+    folded = materialise(folded, tag)
+    star = stars(similar_links(folded, similarity), tag)
+    root = folded.select("__node", "__own").join(star, folded["__node"] == star["node"], "left").select("__own", F.coalesce("root", "__node").alias("__root"))
+    keep = root.groupBy("__root").agg(F.min("__own").alias("__best")).select(F.col("__best")["r"].alias("__row"))
     return prints.join(keep, "__row", "left_semi").select(*docs.columns)
