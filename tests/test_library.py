@@ -214,6 +214,23 @@ def test_sql_names(spark, sf):
     assert spark.sql("SELECT url_host('https://u@A.com:80/x')").first()[0] == "a.com"
 
 
+def test_aggregate_and_profile(spark, sf):
+    from ugcminer.plans.profile import profile
+
+    register(spark)
+    df = spark.createDataFrame([("a", 1, 1), ("a", 0, 1), ("a", 1, 0), ("b", 0, 0)], "k string, label int, said int")
+    views(judged=df)
+    assert {r.k: r.f for r in spark.sql("SELECT k, f1_score(label, said) AS f FROM judged GROUP BY k").collect()} == {"a": 0.5, "b": 0.0}
+    p = profile(df.groupBy("k").count())
+    assert p["rows"] == 2 and p["exchanges"] == 1 and p["python"] == 0
+
+
+def test_interval_join(spark):
+    v = spark.createDataFrame([(1, 1, 100), (2, 1, 100)], "page_id int, attempt int, t int").withColumn("visit_ts", F.timestamp_seconds("t"))
+    o = spark.createDataFrame([(1, 1, 160, "found"), (2, 1, 99, "early"), (2, 1, 3800, "late")], "page_id int, attempt int, t int, outcome string").withColumn("outcome_ts", F.timestamp_seconds("t"))
+    assert [(r.page_id, r.outcome) for r in windows.visits_with_outcomes(v, o).collect()] == [(1, "found")]
+
+
 def test_result_does_not_depend_on_partitions(spark, sf):
     p = fx.thread_pages(spark, sf)
     a, b = (sorted(map(tuple, extract_records(p.repartition(n)).select("page_id", "section_id", "node").collect())) for n in (1, 5))

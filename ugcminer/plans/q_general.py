@@ -134,3 +134,66 @@ def arrival_gaps(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = load(spark, sf_dir, "events").select("user_id", "ts", "event_id")
     gap = F.round(seconds(F.col("ts")) - F.lag(seconds(F.col("ts"))).over(o), 3)
     return e.withColumn("gap", gap).groupBy("user_id").agg(F.max("gap").alias("longest"), F.round(F.avg("gap"), 3).alias("mean_gap"))
+
+
+@query("""SELECT event_id, rank() OVER w AS r, dense_rank() OVER w AS d, ntile(4) OVER o AS quarter, round(percent_rank() OVER w, 9) AS pr, round(cume_dist() OVER w, 9) AS cd,
+ nth_value(event_id, 3) OVER (PARTITION BY event_type ORDER BY value DESC, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS third FROM events
+ WINDOW w AS (PARTITION BY event_type ORDER BY round(value)), o AS (PARTITION BY event_type ORDER BY value, event_id)""")
+def window_ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = load(spark, sf_dir, "events").select("event_id", "event_type", "value")
+    by, order = Window.partitionBy("event_type").orderBy(F.round("value")), Window.partitionBy("event_type").orderBy("value", "event_id")
+    whole = Window.partitionBy("event_type").orderBy(F.desc("value"), "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return e.select("event_id", F.rank().over(by).alias("r"), F.dense_rank().over(by).alias("d"), F.ntile(4).over(order).alias("quarter"), F.round(F.percent_rank().over(by), 9).alias("pr"), F.round(F.cume_dist().over(by), 9).alias("cd"), F.nth_value("event_id", 3).over(whole).alias("third"))
+
+
+@query("SELECT event_type, round(avg(value), 6) AS mean, round(stddev(value), 6) AS sd, round(skewness(value), 4) AS skew, round(corr(value, hour(ts)), 6) AS with_hour FROM events GROUP BY 1")
+def value_moments(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = _events(spark, sf_dir)
+    n = F.count(F.lit(1))
+    sample = F.skewness("value") * F.sqrt(n * (n - 1.0)) / (n - 2)  # of the sample, as the SQL has it
+    return e.groupBy("event_type").agg(F.round(F.avg("value"), 6).alias("mean"), F.round(F.stddev("value"), 6).alias("sd"), F.round(sample, 4).alias("skew"), F.round(F.corr("value", F.hour("ts").cast("double")), 6).alias("with_hour"))
+
+
+@query("""SELECT 'both' AS kind, count(*) AS n FROM (SELECT user_id FROM events WHERE event_type = 'click' INTERSECT ALL SELECT user_id FROM events WHERE event_type = 'purchase')
+ UNION ALL SELECT 'left', count(*) FROM (SELECT user_id FROM events WHERE event_type = 'click' EXCEPT ALL SELECT user_id FROM events WHERE event_type = 'purchase')""")
+def multiset_ops(spark: SparkSession, sf_dir: str) -> DataFrame:
+    e = load(spark, sf_dir, "events")
+    a, b = (e.filter(F.col("event_type") == t).select("user_id") for t in ("click", "purchase"))
+    n = lambda df, kind: df.agg(F.lit(kind).alias("kind"), F.count(F.lit(1)).alias("n"))
+    return n(a.intersectAll(b), "both").unionByName(n(a.exceptAll(b), "left"))
+
+
+@query("SELECT event_type, measure, round(x, 6) AS x FROM (SELECT event_type, count(*)::DOUBLE AS n, avg(value) AS mean, max(value) AS most FROM events GROUP BY 1) UNPIVOT (x FOR measure IN (n, mean, most))")
+def unpivoted_metrics(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Metrics in long form, as result tables list them."""
+    m = load(spark, sf_dir, "events").groupBy("event_type").agg(F.count(F.lit(1)).cast("double").alias("n"), F.avg("value").alias("mean"), F.max("value").alias("most"))
+    return m.unpivot(["event_type"], ["n", "mean", "most"], "measure", "x").withColumn("x", F.round("x", 6))
+
+
+@query("SELECT page_id, count(*) AS links, count(DISTINCT h) AS targets FROM (SELECT page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS h FROM pages) GROUP BY 1")
+def lateral_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Link targets of each page by a lateral view."""
+    load(spark, sf_dir, "pages").createOrReplaceTempView("__lateral_pages")
+    return spark.sql("SELECT page_id, count(*) AS links, count(DISTINCT h) AS targets FROM __lateral_pages, LATERAL (SELECT explode(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS h) GROUP BY page_id")
+
+
+@query("SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 4 PRECEDING AND CURRENT ROW), 6) AS moving FROM events")
+def moving_average(spark: SparkSession, sf_dir: str) -> DataFrame:
+    frame = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(-4, 0)
+    return load(spark, sf_dir, "events").select("event_id", F.round(F.avg("value").over(frame), 6).alias("moving"))
+
+
+@query()
+def sketched_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Distinct links by a mergeable sketch per language, merged to one; quantiles of page length by sketch."""
+    p = load(spark, sf_dir, "pages").select(F.regexp_extract("html", "<html lang=\"([a-z]+)\"", 1).alias("lang"), F.length("html").alias("n"), F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("link"))
+    s = p.groupBy("lang").agg(F.hll_sketch_agg("link").alias("s"), F.approx_percentile("n", 0.5).alias("middle"))
+    return s.agg(F.hll_sketch_estimate(F.hll_union_agg("s")).alias("links"), F.max("middle").alias("largest_median"))
+
+
+@query("SELECT c.n AS keys, c.t AS rows, c.m AS largest FROM (SELECT count(*) AS n, sum(k)::BIGINT AS t, max(k) AS m FROM (SELECT lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)', 1)) AS h, count(*) AS k FROM pages GROUP BY 1)) c")
+def host_skew(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from ugcminer.functions.urls import host
+    from ugcminer.plans.profile import skew
+
+    return skew(load(spark, sf_dir, "pages").withColumn("host", host(F.col("url"))), "host").select("keys", "rows", "largest")

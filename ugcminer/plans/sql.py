@@ -14,7 +14,7 @@ from ugcminer.plans.runtime import ship
 
 
 def register(spark: SparkSession) -> None:
-    """Register parse_dom, structure_of, page_records, html_tokens, and the pure SQL alpha_text, char_ngrams, url_host."""
+    """Register parse_dom, structure_of, the aggregate f1_score, page_records, html_tokens, and the pure SQL alpha_text, char_ngrams, url_host."""
     ship(spark)
     @F.pandas_udf(f"array<{dom.NODE}>")
     def parse_dom(col: pd.Series) -> pd.Series:
@@ -40,6 +40,13 @@ def register(spark: SparkSession) -> None:
             for k, (kind, what, _) in enumerate(tokens(html or "")):
                 yield k, kind, what
 
+    @F.pandas_udf("double")
+    def f1_score(label: pd.Series, said: pd.Series) -> float:
+        tp = int(((label == 1) & (said == 1)).sum())
+        wrong = int((label != said).sum())
+        return 2 * tp / (2 * tp + wrong) if tp or wrong else 0.0
+
+    spark.udf.register("f1_score", f1_score)
     spark.udf.register("parse_dom", parse_dom)
     spark.udf.register("structure_of", structure_of)
     spark.udtf.register("page_records", PageRecords)
