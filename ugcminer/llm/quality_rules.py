@@ -20,7 +20,7 @@ WINDOW = 5
 MIN_GROUP = 200
 #: Rate -> (least distance of its fence from the quartile, whether low values are outliers too). Rates are integers:
 #: symbols and repeated words or lines in thousandths, mean word length in hundredths of a character.
-RATES = {"symbols": (100, False), "lines": (400, False), "repeats": (200, False), "length": (400, True)}
+RATES = {"symbols": (50, False), "lines": (400, False), "repeats": (200, False), "length": (400, True)}
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
@@ -163,7 +163,7 @@ q AS (SELECT level, lang, source, rate, any_value(docs) AS docs, min(b) FILTER (
 e AS (SELECT level, lang, source, rate, docs, CASE WHEN b1 < 32 THEN b1 ELSE (16 + b1 % 16) << (b1 // 16 - 1) END AS q1,
              CASE WHEN b3 < 32 THEN b3 ELSE ((16 + b3 % 16) << (b3 // 16 - 1)) + (1::BIGINT << (b3 // 16 - 1)) - 1 END AS q3 FROM q),
 f AS (SELECT level, lang, source, any_value(docs) AS docs,
-             max(q3 + greatest(3 * (q3 - q1), 100)) FILTER (WHERE rate = 'symbols') AS symbols_hi, max(q3 + greatest(3 * (q3 - q1), 400)) FILTER (WHERE rate = 'lines') AS lines_hi,
+             max(q3 + greatest(3 * (q3 - q1), 50)) FILTER (WHERE rate = 'symbols') AS symbols_hi, max(q3 + greatest(3 * (q3 - q1), 400)) FILTER (WHERE rate = 'lines') AS lines_hi,
              max(q3 + greatest(3 * (q3 - q1), 200)) FILTER (WHERE rate = 'repeats') AS repeats_hi, max(q3 + greatest(3 * (q3 - q1), 400)) FILTER (WHERE rate = 'length') AS length_hi,
              max(q1 - greatest(3 * (q3 - q1), 400)) FILTER (WHERE rate = 'length') AS length_lo FROM e GROUP BY 1, 2, 3),
 b AS (SELECT a.lang, a.source, CASE WHEN a.docs >= 200 THEN a WHEN l.docs >= 200 THEN l ELSE x END AS f
