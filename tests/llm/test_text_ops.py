@@ -77,7 +77,7 @@ def test_piece_counts_and_ids_equal_the_library(text):
     import pyarrow as pa
 
     a = token_counts.worker_counter(p := tokenizer_file("byte_bpe_50k.json"), type("B", (), {"value": {}})())
-    assert a.counts([text]) == [len(a.tokenizer.encode(text, add_special_tokens=False).ids)]
+    assert a.counts(pa.array([text, None, text + " b"])).tolist() == [len(a.tokenizer.encode(t, add_special_tokens=False).ids) for t in (text, "", text + " b")]
     e = packing.worker_encoder(tokenizer_file("word_bpe_49k.json"))
     assert np.frombuffer(e.encode(pa.array([text]))[0], e.dtype).tolist() == e.tokenizer.encode(text, add_special_tokens=False).ids
     assert Tokenizer and p

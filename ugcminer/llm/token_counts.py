@@ -15,6 +15,7 @@ import os
 import re
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 from pyspark import Broadcast
@@ -23,10 +24,9 @@ from pyspark.sql import functions as F
 
 from ugcminer.plans.runtime import ship
 
-CACHE_ENTRIES = 600_000
+CACHE_ENTRIES = 1_200_000
 LONGEST_CACHED = 48
 _BORDER = re.compile(r"(?= \S)")
-_ODD_SPACE = re.compile(r" (?=\s|$)")
 _worker: dict[str, "PieceCounter"] = {}
 
 
@@ -65,33 +65,64 @@ class PieceCounter:
         self.special = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
         self.table, self.entries = table, entries
         self.cache = dict(table)
+        self.stop = len(self.tokenizer.encode(".", add_special_tokens=False))
+        if self.stop != len(self.tokenizer.encode(",", add_special_tokens=False)):
+            raise ValueError("full stop and comma must have equally many tokens")
 
-    def pieces(self, text: str) -> list[str]:
-        if _ODD_SPACE.search(text):
-            return _BORDER.split(text)
-        head, *rest = text.split(" ")
-        return [head, *map(" ".__add__, rest)]
-
-    def counts(self, texts: list[str | None]) -> list[int]:
-        parts: list[list[str] | int] = []
-        for text in texts:
-            if not text:
-                parts.append(0)
-            elif any(s in text for s in self.special):  # a special string changes how the space beside it is cut
-                parts.append(len(self.tokenizer.encode(text, add_special_tokens=False)))
-            else:
-                parts.append(self.pieces(text))
+    def lengths(self, pieces: list[str]) -> np.ndarray:
+        """Tokens of distinct pieces, from the table, the cache or the library."""
         if len(self.cache) > self.entries:
             self.cache = dict(self.table)
         cache = self.cache
-        missing = list({p for x in parts if not isinstance(x, int) for p in x if p not in cache})
-        lengths = map(len, self.tokenizer.encode_batch_fast(missing, add_special_tokens=False))
-        long: dict[str, int] = {}
-        for piece, n in zip(missing, lengths, strict=True):
-            (cache if len(piece) <= LONGEST_CACHED else long)[piece] = n
-        if long:
-            return [x if isinstance(x, int) else sum(cache[p] if p in cache else long[p] for p in x) for x in parts]
-        return [x if isinstance(x, int) else sum(map(cache.__getitem__, x)) for x in parts]
+        found = [*map(cache.get, pieces)]
+        new = [k for k, n in enumerate(found) if n is None]
+        for k, n in zip(new, map(len, self.tokenizer.encode_batch_fast([pieces[k] for k in new], add_special_tokens=False)), strict=True):
+            found[k] = n
+            if len(pieces[k]) <= LONGEST_CACHED:
+                cache[pieces[k]] = n
+        return np.array(found, np.int64)
+
+    def _spaced(self, chunks: pa.Array) -> np.ndarray:
+        """Tokens of distinct chunks with the space before them; a stop behind letters is a piece of its own."""
+        stopped = pc.match_substring_regex(chunks, "^[a-zA-ZÀ-ÖØ-öø-ÿ]+[.,]$")
+        core = pc.if_else(stopped, pc.utf8_rtrim(chunks, ".,"), chunks).dictionary_encode()
+        n = self.lengths([" " + x for x in core.dictionary.to_pylist()])[core.indices.to_numpy(zero_copy_only=False)]
+        return n + self.stop * stopped.to_numpy(zero_copy_only=False)
+
+    def counts(self, texts: pa.Array) -> np.ndarray:
+        """Tokens of each text; nulls and empty texts have none.
+
+        Arrow cuts at spaces and numbers the parts, so only distinct ones are looked up. Texts with several spaces in a
+        row, or with white space of another kind behind one, are cut by a pattern; those with a special string, which
+        changes how the space beside it is cut, are encoded whole.
+        """
+        texts = pc.fill_null(texts, "")
+        out = np.zeros(len(texts), np.int64)
+        odd = pc.match_substring_regex(texts, " (?:[ \\t-\\r\\x1c-\\x1f\\x{85}\\x{a0}\\x{1680}\\x{2000}-\\x{200a}\\x{2028}\\x{2029}\\x{202f}\\x{205f}\\x{3000}]|$)").to_numpy(zero_copy_only=False)
+        special = np.zeros(len(texts), bool)
+        for mark in self.special:
+            special |= pc.match_substring(texts, mark).to_numpy(zero_copy_only=False)
+        for k in np.flatnonzero(special):
+            out[k] = len(self.tokenizer.encode(texts[k].as_py(), add_special_tokens=False))
+        for k in np.flatnonzero(odd & ~special):
+            pieces = [x for x in _BORDER.split(texts[k].as_py()) if x]
+            out[k] = self.lengths(pieces).sum() if pieces else 0
+        plain = np.flatnonzero(~odd & ~special)
+        parts = pc.split_pattern(texts.take(pa.array(plain)), " ")
+        offsets = parts.offsets.to_numpy(zero_copy_only=False)
+        if offsets[-1] > offsets[0]:
+            flat = parts.flatten()
+            first = offsets[:-1] - offsets[0]
+            rest = np.ones(len(flat), bool)
+            rest[first] = False
+            coded = flat.filter(pa.array(rest)).dictionary_encode()
+            n = np.zeros(len(flat), np.int64)
+            if len(coded):
+                n[rest] = self._spaced(coded.dictionary)[coded.indices.to_numpy(zero_copy_only=False)]
+            heads = flat.take(pa.array(first)).dictionary_encode()
+            n[first] = self.lengths(heads.dictionary.to_pylist())[heads.indices.to_numpy(zero_copy_only=False)]
+            out[plain] = np.add.reduceat(n, first)
+        return out
 
 
 def worker_counter(tokenizer_path: str, table: Broadcast) -> PieceCounter:
@@ -129,8 +160,8 @@ def count_tokens(docs: DataFrame, tokenizer_path: str, text: str = "text", limit
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counter = worker_counter(tokenizer_path, table)
         for whole in batches:
-            for b in slices(whole, "__text", 4 << 20):
-                n = pa.array(counter.counts(b.column("__text").to_pylist()), pa.int64())
+            for b in slices(whole, "__text", 8 << 20):
+                n = pa.array(counter.counts(b.column("__text")), pa.int64())
                 cols = {name: b.column(name) for name in b.schema.names if name != "__text"}
                 yield pa.RecordBatch.from_pydict(cols | {"n_tokens": n, "over_limit": pc.greater(n, limit)})
 
