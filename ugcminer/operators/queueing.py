@@ -114,19 +114,25 @@ def fixed_delay(feed: DataFrame, hours: float, arrival: str = "arrival_s") -> Da
     return feed.withColumns({"attempt": F.lit(1), "enqueue_s": F.col(arrival), "visit_s": F.col(arrival) + hours * 3600})
 
 
-def comments_at_visit(visits: DataFrame, arrivals: DataFrame, visit: str = "visit_s", article: str = "article_id", comment: str = "comment_s", start: str = "arrival_s") -> DataFrame:
-    """``visits`` with ``available``: comments of the article from ``start`` up to the visit. As-of by union and running count.
+def comments_at_visit(visits: DataFrame, arrivals: DataFrame, visit: str = "visit_s", article: str = "article_id", comment: str = "comment_s", start: str = "arrival_s", slot_s: float = 86_400.0) -> DataFrame:
+    """``visits`` with ``available``: comments of the article from ``start`` up to the visit. As-of by union
+    and running counts, inside time slots of an article and between them, so a much-commented article is many tasks.
 
     ``visits`` needs article, ``start`` and the visit time. Repeated visit rows each get their count.
     """
-    w = Window.partitionBy("__a").orderBy("__t", "__kind").rowsBetween(Window.unboundedPreceding, 0)
     key = visits.withColumn("__id", F.monotonically_increasing_id())
     key = materialise(key)
     point = lambda t, k: key.select(F.col(article).alias("__a"), F.col(t).alias("__t"), F.lit(k).alias("__kind"), "__id")
     c = arrivals.select(F.col(article).alias("__a"), F.col(comment).alias("__t"), F.lit(1).alias("__kind"), F.lit(None).cast("long").alias("__id"))
     # Comments at the very start count, as do those at the moment of the visit.
     marks = point(start, 0).union(c).union(point(visit, 2))
-    n = marks.withColumn("__n", F.count_if(F.col("__kind") == 1).over(w)).filter("__id IS NOT NULL")
+    marks = marks.withColumn("__slot", F.floor(F.col("__t") / slot_s))
+    inside = Window.partitionBy("__a", "__slot").orderBy("__t", "__kind").rowsBetween(Window.unboundedPreceding, 0)
+    is_comment = F.col("__kind") == 1
+    base = F.coalesce(F.sum("__c").over(Window.partitionBy("__a").orderBy("__slot").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    before = marks.groupBy("__a", "__slot").agg(F.count_if(is_comment).alias("__c")).select(F.col("__a").alias("__x"), F.col("__slot").alias("__k"), base.alias("__base"))
+    n = marks.withColumn("__in", F.count_if(is_comment).over(inside)).filter("__id IS NOT NULL")
+    n = n.join(before, F.col("__a").eqNullSafe(F.col("__x")) & (F.col("__slot") == F.col("__k"))).withColumn("__n", F.col("__base") + F.col("__in"))
     seen = n.groupBy("__id").agg((F.max(F.when(F.col("__kind") == 2, F.col("__n"))) - F.max(F.when(F.col("__kind") == 0, F.col("__n")))).alias("available"))
     return key.join(seen, "__id").drop("__id")
 
