@@ -93,6 +93,41 @@ def extract_sections(pages: DataFrame, cfg: Extraction = Extraction(), keep: Seq
     return src.mapInArrow(kernel, out)
 
 
+PATTERN = "rank int, freq int, size int, occurrences array<int>"
+
+
+def frequent_patterns(pages: DataFrame, kind: str = "subtrees", min_freq: int = 10, min_size: int = 10, keep: Sequence[str] = ("page_id",), html: str = "html", signal: str = "structure", overlap: str = "disjoint", longest: int = 3) -> DataFrame:
+    """Closed frequent patterns of each page, ranked: ``keep``, rank, freq, size, occurrences (first nodes).
+
+    ``subtrees``: complete subtrees by structure id; ``sequences``: runs of the ``structure`` or ``path`` signal by suffix
+    array, ``overlap`` being disjoint or raw; ``siblings``: runs of two to ``longest`` adjacent siblings. No exchange.
+    """
+    ship(pages.sparkSession)
+    src = pages.filter(F.col(html).isNotNull()).select(*keep, F.col(html).alias("__html"))
+    out = T.StructType([f for f in src.schema if f.name != "__html"] + [*T._parse_datatype_string(PATTERN)])
+
+    def mined(h: str) -> list[tree.Pattern]:
+        t = tree.parse(h)
+        ids = tree.structure_ids(t)
+        if kind == "sequences":
+            return tree.mine_sequences(tree.path_codes(t) if signal == "path" else ids, min_freq, min_size, overlap)
+        return tree.mine_sibling_runs(t, ids, longest, min_freq, min_size) if kind == "siblings" else tree.mine_subtrees(t, ids, min_freq, min_size)
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        kinds = [pa.int32(), pa.int32(), pa.int32(), pa.list_(pa.int32())]
+        for b in batches:
+            row, found = [], []
+            for k, h in enumerate(b.column("__html").to_pylist()):
+                for r, p in enumerate(mined(h)):
+                    row.append(k)
+                    found.append((r, p.freq, p.size, list(p.at)))
+            at = pa.array(row, pa.int64())
+            cols = [b.column(n).take(at) for n in b.schema.names if n != "__html"]
+            yield pa.RecordBatch.from_arrays(cols + [pa.array([f[j] for f in found], x) for j, x in enumerate(kinds)], out.names)
+
+    return src.mapInArrow(kernel, out)
+
+
 def records(sections: DataFrame, keep: Sequence[str] = ("page_id",)) -> DataFrame:
     """One row for each record: ``keep``, section_id, root_node, record, node, key, parent_record (-1 at the top), own_text."""
     return sections.select(*keep, "section_id", "root_node", F.inline("records"))

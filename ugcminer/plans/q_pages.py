@@ -9,7 +9,7 @@ from ugcminer.functions.text import alpha_text, char_ngrams, letters
 from ugcminer.functions.urls import canonical, host
 from ugcminer.operators import dom
 from ugcminer.operators.classify import fold_of, top_terms
-from ugcminer.operators.records import Extraction, extract_sections
+from ugcminer.operators.records import Extraction, extract_sections, frequent_patterns
 from ugcminer.plans.entry import registrar
 from ugcminer.sources.fixtures import worked_example
 from ugcminer.sources.tables import load
@@ -117,3 +117,23 @@ def ngram_counts_lang(spark: SparkSession, sf_dir: str) -> DataFrame:
 def fold_by_host(spark: SparkSession, sf_dir: str) -> DataFrame:
     h = load(spark, sf_dir, "pages").select(host(F.col("url")).alias("host"))
     return h.groupBy("host").agg(F.count(F.lit(1)).alias("pages")).select("host", fold_of(F.col("host")).alias("fold"), "pages")
+
+
+@query("SELECT page_id, len(regexp_extract_all(html, '<li>', 0))::INTEGER AS freq FROM pages WHERE len(regexp_extract_all(html, '<li>', 0)) >= 4")
+def menu_patterns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Most frequent pattern of two nodes on each page: the menu item and its link."""
+    p = frequent_patterns(load(spark, sf_dir, "pages"), min_freq=4, min_size=2)
+    return p.filter("size = 2").groupBy("page_id").agg(F.max("freq").alias("freq"))
+
+
+@query()
+def pattern_forms(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Patterns found by each miner on thread pages: pages with any, patterns, and the size of the largest."""
+    from ugcminer.sources.fixtures import thread_pages
+
+    pages = thread_pages(spark, sf_dir).cache()
+    out = None
+    for kind, signal in (("subtrees", "structure"), ("sequences", "structure"), ("sequences", "path"), ("siblings", "structure")):
+        f = frequent_patterns(pages, kind, signal=signal).agg(F.lit(kind).alias("kind"), F.lit(signal).alias("signal"), F.countDistinct("page_id").alias("pages"), F.count(F.lit(1)).alias("patterns"), F.max("size").alias("largest"))
+        out = f if out is None else out.unionByName(f)
+    return out
