@@ -6,11 +6,11 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ugcminer.plans import q_crawl, q_events, q_general, q_pages
+from ugcminer.plans import q_crawl, q_events, q_general, q_pages, q_streams
 from ugcminer.plans.q_crawl import flagship
 
 __all__ = ["flagship", "oracle_sql", "queries"]
-_MODULES = (q_pages, q_crawl, q_events, q_general)
+_MODULES = (q_pages, q_crawl, q_events, q_general, q_streams)
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
