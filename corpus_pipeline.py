@@ -6,8 +6,6 @@ one starts; scratch tables of earlier stages are deleted then.
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 
 from ugcminer.llm.language_id import language_filter
@@ -16,7 +14,7 @@ from ugcminer.llm.quality_rules import quality_filter
 from ugcminer.llm.queries import tokenizer_file
 from ugcminer.llm.simhash import simhash_dedup
 from ugcminer.llm.source_mixing import mix_documents
-from ugcminer.plans.runtime import load, release, scratch_root
+from ugcminer.plans.runtime import load, materialise, release
 
 SCRATCH = "pipeline"
 
@@ -60,10 +58,9 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the whole ``documents`` table."""
     docs = load(spark, sf_dir, "documents")
-    for k, (name, stage) in enumerate(STAGES):
+    for k, (_, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if k + 1 < len(STAGES):
-            path = f"{scratch_root(spark)}/pipeline-{uuid.uuid4().hex}-{name}"
-            docs.write.option("compression", "zstd").parquet(path)
-            docs = spark.read.parquet(path)
+            docs = materialise(docs, f"{SCRATCH} {k}")
+            release(spark, f"{SCRATCH} {k - 1}")
     return docs
