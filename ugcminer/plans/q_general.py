@@ -143,7 +143,7 @@ def window_ranks(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = load(spark, sf_dir, "events").select("event_id", "event_type", "value")
     by, order = Window.partitionBy("event_type").orderBy(F.round("value")), Window.partitionBy("event_type").orderBy("value", "event_id")
     whole = Window.partitionBy("event_type").orderBy(F.desc("value"), "event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
-    return e.select("event_id", F.rank().over(by).alias("r"), F.dense_rank().over(by).alias("d"), F.ntile(4).over(order).alias("quarter"), F.round(F.percent_rank().over(by), 9).alias("pr"), F.round(F.cume_dist().over(by), 9).alias("cd"), F.nth_value("event_id", 3).over(whole).alias("third"))
+    return e.select("event_id", F.rank().over(by).cast("long").alias("r"), F.dense_rank().over(by).cast("long").alias("d"), F.ntile(4).over(order).cast("long").alias("quarter"), F.round(F.percent_rank().over(by), 9).alias("pr"), F.round(F.cume_dist().over(by), 9).alias("cd"), F.nth_value("event_id", 3).over(whole).alias("third"))
 
 
 @query("SELECT event_type, round(avg(value), 6) AS mean, round(stddev(value), 6) AS sd, round(skewness(value), 4) AS skew, round(corr(value, hour(ts)), 6) AS with_hour FROM events GROUP BY 1")
