@@ -216,12 +216,14 @@ def balanced_folds(df: DataFrame, host: str = "host", folds: int = FOLDS) -> Dat
     return df.groupBy(host).agg(F.count(F.lit(1)).alias("n")).withColumn("fold", F.when(turn < folds, turn).otherwise(2 * folds - 1 - turn).cast("int")).select(host, "fold", "n")
 
 
-def cross_validate(df: DataFrame, make: Callable[[], ElementClassifier], folds: int = FOLDS, host: str = "host", threshold: float = 0.5) -> DataFrame:
+def cross_validate(df: DataFrame, make: Callable[[], ElementClassifier], folds: int = FOLDS, host: str = "host", threshold: float = 0.5, partitions: int | None = None) -> DataFrame:
     """Held-out scores of all rows: each fold is scored by a model fitted on the other folds' hosts. ``df`` is cached.
 
-    A classifier's ``prepare``, which must learn nothing, runs once on all rows.
+    A classifier's ``prepare``, which must learn nothing, runs once on all rows. A small set trains faster in a few
+    ``partitions``, as each iteration is a job over all of them.
     """
-    rows = getattr(make(), "prepare", lambda x: x)(df.withColumn("fold", fold_of(F.col(host), folds))).cache()
+    rows = getattr(make(), "prepare", lambda x: x)(df.withColumn("fold", fold_of(F.col(host), folds)))
+    rows = (rows.repartition(partitions) if partitions else rows).cache()
     used = [r["fold"] for r in rows.select("fold").distinct().orderBy("fold").collect()]
     out = None
     for k in used:
