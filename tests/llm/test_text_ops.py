@@ -187,6 +187,37 @@ def test_dedup_against_brute_force(spark, odd):
     assert simhash.simhash_dedup(odd).count() == 4 and simhash.simhash_dedup(odd.limit(0)).count() == 0
 
 
+def test_dedup_is_exact_near_the_threshold(spark):
+    rng = np.random.default_rng(5)
+    rows, gone = [], set()
+    for k in range(120):  # pairs without a third copy, of similarity 0.74 to 0.86
+        w = [f"w{x}" for x in rng.integers(0, 1 << 40, 104)]
+        other = w[: -8 - k % 9] + [f"v{x}" for x in rng.integers(0, 1 << 40, k % 9)]
+        rows += [(2 * k, " ".join(w)), (2 * k + 1, " ".join(other))]
+        a, b = (shingles(t) for _, t in rows[-2:])
+        if len(a & b) >= 0.8 * len(a | b):
+            gone.add(2 * k + 1)
+    docs = spark.createDataFrame([(i, t, "en", "s", 0) for i, t in rows], DOCS)
+    assert 20 < len(gone) < 100
+    assert {r.doc_id for r in simhash.simhash_dedup(docs).collect()} == {i for i, _ in rows} - gone
+
+
+def test_large_candidate_groups_are_dealt_out(spark):
+    rng = np.random.default_rng(6)
+    base = [f"w{i}" for i in range(60)]
+    texts_ = [" ".join(base[: rng.integers(20, 60)] + [f"v{k}"]) for k in range(60)]
+    sets = [simhash.shingle_set(t.encode()) for t in texts_]
+    members = spark.createDataFrame([(k, 1, bytearray(t.encode())) for k, t in enumerate(texts_)], "__node bigint, __root bigint, __t binary")
+    star = {r.node: r.root for r in simhash.stars(simhash.exact_links(members, shard=16)).collect()}
+    up = list(range(60))
+    for i in range(60):
+        for j in range(i):
+            n = len(set(sets[i].tolist()) & set(sets[j].tolist()))
+            if n >= 0.8 * (len(sets[i]) + len(sets[j]) - n):
+                up = [min(up[i], up[j]) if u in (up[i], up[j]) else u for u in up]
+    assert [star.get(k, k) for k in range(60)] == up == simhash.exact_pairs(sets).tolist()
+
+
 def test_minima_estimate_similarity():
     rng = np.random.default_rng(1)
     words = [f"w{i}" for i in rng.integers(0, 10_000, 3000)]

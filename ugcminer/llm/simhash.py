@@ -11,8 +11,9 @@ returns a spanning star of each group it finds: at most a link for each fingerpr
 The trees go to where their fingerprints are instead of being broadcast, as all trees together grow with the data.
 
 The deduplicating stage asks for near copies in the sense of shingle sets, which three bits are too strict for. There,
-fingerprints are routed by bands of minima of the shingle set, the BK-trees search a wider radius, and the minima of what
-they find decide.
+equal sets are folded into one, fingerprints are routed by bands of minima of the shingle set, the BK-trees search a wider
+radius, and the minima of what they find select candidates. The groups that candidates form are then read again, and the
+exact similarity of their shingle sets decides.
 
 Groups: alternating large-star and small-star rounds over the links, each round written to the shared folder.
 """
@@ -37,6 +38,10 @@ SHARD = 4096
 WIDE_SHINGLE, SIMILARITY = 5, 0.8
 #: SimHash bits that texts of similarity 0.8 may differ in: 10 are expected, with a deviation of 3.
 WIDE_RADIUS = 20
+#: Candidates need this similarity by their minima: more than five standard errors below 0.8.
+LOOSE = 0.6
+#: Texts of one group that are compared in one task; a larger group is dealt into all pairs of its parts.
+EXACT_SHARD = 1024
 MINIMA, BANDS = 128, 8
 _FACTORS = (np.random.default_rng(11).integers(1, 1 << 32, MINIMA, dtype=np.uint64) | np.uint64(1)).astype(np.uint32)
 FRONTIER = 2_000_000
@@ -221,13 +226,22 @@ def simhash_report(docs: DataFrame, tag: str = "query") -> DataFrame:
     return prints.join(g, "__fp").select("doc_id", F.lower(F.lpad(F.hex("__fp"), 16, "0")).alias("fingerprint"), F.col("__best").alias("component_id"))
 
 
-def profile(text: bytes, shingle: int = WIDE_SHINGLE) -> tuple[int, bytes, list[int]]:
-    """SimHash over ``shingle`` words, 128 bytes of minima of the shingle set, and band keys of the first 16 minima."""
+def shingle_set(text: bytes, shingle: int = WIDE_SHINGLE) -> np.ndarray:
+    """Sorted distinct 64-bit hashes of the word shingles; a text with fewer words is one shingle."""
     import xxhash
 
     words = text.translate(_LOWER).split()
-    parts = list(map(b" ".join, zip(*(words[i:] for i in range(shingle)), strict=False))) or [b" ".join(words)]
-    h = np.fromiter(map(xxhash.xxh64_intdigest, parts, repeat(SEED)), np.uint64, len(parts))
+    parts = set(map(b" ".join, zip(*(words[i:] for i in range(shingle)), strict=False))) or {b" ".join(words)}
+    return np.unique(np.fromiter(map(xxhash.xxh64_intdigest, parts, repeat(SEED)), np.uint64, len(parts)))
+
+
+def profile(text: bytes, shingle: int = WIDE_SHINGLE) -> tuple[int, bytes, list[int]]:
+    """SimHash of the shingle set, 128 bytes of its minima, and band keys of the first 16 minima."""
+    return sketch(shingle_set(text, shingle))
+
+
+def sketch(h: np.ndarray) -> tuple[int, bytes, list[int]]:
+    """:func:`profile` of a shingle set."""
     ones, least = np.zeros(64, np.int64), np.full(MINIMA, 0xFFFFFFFF, np.uint32)
     low = (h ^ h >> np.uint64(32)).astype(np.uint32)
     for k in range(0, len(h), 512):
@@ -238,28 +252,34 @@ def profile(text: bytes, shingle: int = WIDE_SHINGLE) -> tuple[int, bytes, list[
         np.minimum(least, x.min(axis=0), out=least)
     keys = least[: 2 * BANDS].astype(np.uint64)
     keys = (keys[::2] << np.uint64(32) | keys[1::2]).view(np.int64).tolist()
-    fp = int(np.packbits(2 * ones > len(h), bitorder="little").view("<i8")[0]) if words else 0
-    return fp, (least >> np.uint32(8)).astype(np.uint8).tobytes(), keys
+    return int(np.packbits(2 * ones > len(h), bitorder="little").view("<i8")[0]), (least >> np.uint32(8)).astype(np.uint8).tobytes(), keys
 
 
 def profiles(docs: DataFrame, text: str = "text", shingle: int = WIDE_SHINGLE) -> DataFrame:
-    """``docs`` with ``__fp``, ``__sig`` and ``__keys``; null texts count as empty."""
+    """``docs`` with ``__node`` (a hash of the shingle set), ``__fp``, ``__sig`` and ``__keys``; null texts count as empty."""
     ship(docs.sparkSession)
     src = docs.withColumn("__t", F.coalesce(F.col(text), F.lit("")).cast("binary"))
-    out = T.StructType([f for f in src.schema if f.name != "__t"]).add("__fp", T.LongType()).add("__sig", T.BinaryType()).add("__keys", T.ArrayType(T.LongType()))
+    out = T.StructType([f for f in src.schema if f.name != "__t"]).add("__node", T.LongType()).add("__fp", T.LongType()).add("__sig", T.BinaryType()).add("__keys", T.ArrayType(T.LongType()))
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
         for whole in batches:
             for b in slices(whole, "__t", 8 << 20):
-                fp, sig, keys = zip(*(profile(x, shingle) for x in b.column("__t").to_pylist()), strict=True)
+                node, found = [], []
+                for t in b.column("__t").to_pylist():
+                    h = shingle_set(t, shingle)
+                    node.append(int.from_bytes(xxhash.xxh64_digest(h.tobytes()), "big", signed=True))
+                    found.append(sketch(h))
+                fp, sig, keys = zip(*found, strict=True)
                 names = [n for n in b.schema.names if n != "__t"]
-                more = [pa.array(fp, pa.int64()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
-                yield pa.RecordBatch.from_arrays([*(b.column(n) for n in names), *more], [*names, "__fp", "__sig", "__keys"])
+                more = [pa.array(node, pa.int64()), pa.array(fp, pa.int64()), pa.array(sig, pa.binary()), pa.array(keys, pa.list_(pa.int64()))]
+                yield pa.RecordBatch.from_arrays([*(b.column(n) for n in names), *more], [*names, "__node", "__fp", "__sig", "__keys"])
 
     return src.mapInArrow(kernel, out)
 
 
-def similar_links(nodes: DataFrame, similarity: float = SIMILARITY, radius: int = WIDE_RADIUS, shard: int = SHARD) -> DataFrame:
+def similar_links(nodes: DataFrame, similarity: float = LOOSE, radius: int = WIDE_RADIUS, shard: int = SHARD) -> DataFrame:
     """Links a > b between nodes (__node, __fp, __sig, __keys) that connect all that are found similar.
 
     Nodes that share a band key meet in a shard. Its BK-tree finds those within ``radius`` bits; a pair is linked if the
@@ -298,18 +318,76 @@ def similar_links(nodes: DataFrame, similarity: float = SIMILARITY, radius: int
     return ordered.mapInArrow(kernel, "a long, b long").distinct()
 
 
+def exact_pairs(sets: list[np.ndarray], similarity: float = SIMILARITY) -> np.ndarray:
+    """The smallest index connected to each set, two sets being linked if their Jaccard similarity is at least ``similarity``.
+
+    Each set is compared with all later ones that it is not yet connected to and whose sizes allow the similarity.
+    """
+    n = np.array([len(x) for x in sets], np.int64)
+    flat, start = np.concatenate(sets) if len(sets) else np.zeros(0, np.uint64), np.r_[0, np.cumsum(n)]
+    up = np.arange(len(sets))
+    for i in range(len(sets) - 1):
+        j = np.arange(i + 1, len(sets))
+        j = j[(up[j] != up[i]) & (np.minimum(n[i], n[j]) >= similarity * np.maximum(n[i], n[j]) - 1e-9)]
+        # in parts, so that what is joined on the way need not be compared and memory stays small
+        for part in np.array_split(j, max(1, -(-int(n[j].sum()) // (1 << 20)))) if len(j) else ():
+            part = part[up[part] != up[i]]
+            if not len(part):
+                continue
+            at = np.repeat(start[part] - np.r_[0, np.cumsum(n[part])[:-1]], n[part]) + np.arange(n[part].sum())
+            other = flat[at]
+            k = np.minimum(np.searchsorted(sets[i], other), n[i] - 1)
+            both = np.add.reduceat((sets[i][k] == other).astype(np.int64), np.r_[0, np.cumsum(n[part])[:-1]])
+            near = part[both >= similarity * (n[i] + n[part] - both) - 1e-9]
+            for r in np.unique(up[near]).tolist():
+                if r != up[i]:
+                    lo, hi = sorted((r, int(up[i])))
+                    up[up == hi] = lo
+    return up
+
+
+def exact_links(members: DataFrame, similarity: float = SIMILARITY, shard: int = EXACT_SHARD, shingle: int = WIDE_SHINGLE) -> DataFrame:
+    """Links a > b between nodes (__node, __root, __t: a text as bytes) of one candidate group that connect all that are similar."""
+    ordered = _dealt(members.withColumn("__route", F.col("__root")), shard, ["__node", "__t"])
+
+    def found(node: list[int], sets: list[np.ndarray]) -> pa.RecordBatch:
+        up, ids = exact_pairs(sets, similarity), np.array(node, np.int64)
+        at = np.flatnonzero(up != np.arange(len(ids)))
+        a, b = ids[at], ids[up[at]]
+        return pa.RecordBatch.from_pydict({"a": np.maximum(a, b), "b": np.minimum(a, b)})
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        now, node, sets = None, [], []
+        for whole in batches:
+            for b in slices(whole, "__t", 8 << 20):
+                for s, k, t in zip(*(b.column(n).to_pylist() for n in ("__shard", "__node", "__t")), strict=True):
+                    if s != now and len(node) > 1:
+                        yield found(node, sets)
+                    if s != now:
+                        now, node, sets = s, [], []
+                    node.append(k)
+                    sets.append(shingle_set(t, shingle))
+        if len(node) > 1:
+            yield found(node, sets)
+
+    return ordered.mapInArrow(kernel, "a long, b long").distinct()
+
+
 def simhash_dedup(docs: DataFrame, key: str = "doc_id", text: str = "text", similarity: float = SIMILARITY, tag: str = "query") -> DataFrame:
     """The columns of ``docs``, with one row of each group of near copies: that with the smallest key (null keys last).
 
-    Near copies share at least ``similarity`` of their five-word shingles, by the estimate of 128 minima (standard error
-    0.035 at 0.8). Null and empty texts are copies of each other; shorter texts are one shingle; repeated rows are
-    copies; an empty table gives an empty result.
+    Near copies share at least ``similarity`` of their distinct five-word shingles: 128 minima select candidates at
+    ``LOOSE``, and the shingle sets decide. Null and empty texts are copies of each other; shorter texts are one shingle;
+    repeated rows are copies; an empty table gives an empty result.
     """
     prints = materialise(profiles(docs.withColumn("__row", F.monotonically_increasing_id()), text), tag)
     best = F.struct(F.col(key).isNull().alias("n"), F.col(key).alias("k"), F.col("__row").alias("r"))
-    folded = prints.groupBy("__fp", "__sig").agg(F.min(best).alias("__own"), F.min("__keys").alias("__keys")).withColumn("__node", F.xxhash64("__fp", "__sig"))
-    folded = materialise(folded, tag)
-    star = stars(similar_links(folded, similarity), tag)
+    folded = materialise(prints.groupBy("__node").agg(F.min(best).alias("__own"), F.min("__fp").alias("__fp"), F.min("__sig").alias("__sig"), F.min("__keys").alias("__keys")), tag)
+    loose = stars(similar_links(folded, similarity - (SIMILARITY - LOOSE)), tag)
+    group = loose.union(loose.select("root", "root").distinct()).toDF("__node", "__root")
+    member = folded.join(group, "__node").select("__node", "__root", F.col("__own")["r"].alias("__row"))
+    texts = prints.select("__row", F.coalesce(F.col(text), F.lit("")).cast("binary").alias("__t"))
+    star = stars(exact_links(member.join(texts, "__row").select("__node", "__root", "__t"), similarity), tag)
     root = folded.select("__node", "__own").join(star, folded["__node"] == star["node"], "left").select("__own", F.coalesce("root", "__node").alias("__root"))
     keep = root.groupBy("__root").agg(F.min("__own").alias("__best")).select(F.col("__best")["r"].alias("__row"))
     return prints.join(keep, "__row", "left_semi").select(*docs.columns)
