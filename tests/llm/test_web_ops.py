@@ -68,6 +68,21 @@ def test_main_text(spark):
     assert main_text.main_text(spark.createDataFrame([], "page_id bigint, url string, html string")).count() == 0
 
 
+def test_copies_and_shared_passages_keep_their_text(spark):
+    page = "<body><div>Site name</div><p>{}</p><div>All rights</div></body>".format
+    rows = [(1, "http://two/a", "alone"), (2, "http://two/b", "alone")]  # a host of two equal pages
+    rows += [(k, f"http://copies/x/{k}", page("article")) for k in range(10, 14)] + [(k, f"http://copies/x/{k}", page(f"text {k}")) for k in range(14, 17)]
+    rows += [(20 + k, "http://again/x/1", page(f"capture</p><p>{k}")) for k in range(3)] + [(30 + k, f"http://again/x/{k + 2}", page(f"other {k}")) for k in range(2)]
+    rows += [(40 + k, f"http://pass/x/{k}", page(f"own {k}</p><p>{'quoted' if k in (2, 3) else k}")) for k in range(6)]
+    rows += [(50, "http://dirs/a/1", page("one")), (51, "http://dirs/b/1", page("two")), (52, "http://dirs/c/1", page("three"))]  # cells of one page each
+    got = {r.page_id: r.text for r in main_text.main_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert got[1] == got[2] == "alone"
+    assert all(got[k] == "article" for k in range(10, 14)) and all(got[k] == f"text {k}" for k in range(14, 17))
+    assert all(got[20 + k] == f"capture\n\n{k}" for k in range(3)) and all(got[30 + k] == f"other {k}" for k in range(2))
+    assert all(got[40 + k] == f"own {k}\n\n{'quoted' if k in (2, 3) else k}" for k in range(6))
+    assert [got[k] for k in (50, 51, 52)] == ["one", "two", "three"]
+
+
 def test_revisits(spark):
     t0 = 1_700_000_000
     rows = [
