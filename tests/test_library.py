@@ -235,3 +235,24 @@ def test_result_does_not_depend_on_partitions(spark, sf):
     p = fx.thread_pages(spark, sf)
     a, b = (sorted(map(tuple, extract_records(p.repartition(n)).select("page_id", "section_id", "node").collect())) for n in (1, 5))
     assert a == b
+
+
+def test_very_long_pages_are_read_whole(spark):
+    from ugcminer.operators.dom import clickables, dom_nodes
+    from ugcminer.operators.records import Extraction, extract_sections
+
+    n = 500_000
+    thread = "".join(f"<li id=c{k}><b>x</b><i>y</i></li>" for k in range(5))
+    pages = spark.createDataFrame([(1, "<body>" + "<hr>" * n + "<a href=last>more</a></body>"), (2, "<hr>" * n + f"<ul>{thread}</ul>"), (3, "<a>1</a>")], "page_id int, html string").repartition(3)
+    assert sorted(map(tuple, clickables(pages).select("page_id", "node", "text").collect())) == [(1, n + 1, "more"), (3, 0, "1")]
+    cfg = Extraction(min_freq=5, min_size=3)
+    found = [s for s in extract_sections(pages.filter("page_id = 2"), cfg).collect() if s.n_records == 5]
+    assert found and [r.key for r in found[0].records] == [f"c{k}" for k in range(5)] and not found[0].truncated
+    assert {r.page_id: r["count"] for r in dom_nodes(pages).groupBy("page_id").count().collect()} == {1: n + 2, 2: n + 16, 3: 1}
+
+
+def test_many_clickables_are_handed_on_in_parts(spark):
+    from ugcminer.operators.dom import HELD, clickables
+
+    pages = spark.createDataFrame([(1, "<a>x</a>" * (2 * HELD)), (2, "<a>y</a>" * 3), (3, None)], "page_id int, html string").coalesce(1)
+    assert {r.page_id: (r["count"], r.t) for r in clickables(pages).groupBy("page_id").agg(F.count("*").alias("count"), F.min("text").alias("t")).collect()} == {1: (2 * HELD, "x"), 2: (3, "y")}

@@ -15,17 +15,17 @@ from ugcminer.plans.runtime import ship
 
 ATTRS = "array<struct<k:string,v:string>>"
 NODE = f"struct<node:int,parent:int,tag:string,attrs:{ATTRS},text:string,depth:int,size:int>"
-#: Most nodes that a page may have by default; a larger page is cut there and flagged.
-MAX_NODES = 500_000
+#: Rows that a kernel holds before it hands them on, so that a large page is not held together with others.
+HELD = 20_000
 
 
-def _nodes(html: str | None, max_nodes: int) -> list[dict]:
+def _nodes(html: str | None, max_nodes: int | None = None) -> list[dict]:
     t = parse(html, max_nodes)
     return [{"node": i, "parent": t.parent[i], "tag": t.tag[i], "attrs": [{"k": k, "v": v} for k, v in t.attrs[i]], "text": t.text[i], "depth": t.depth[i], "size": t.size[i]} for i in range(len(t))]
 
 
-def parse_dom(html: Column, max_nodes: int = MAX_NODES) -> Column:
-    """Array of nodes in preorder; null and empty pages give an empty array."""
+def parse_dom(html: Column, max_nodes: int | None = None) -> Column:
+    """Array of nodes in preorder, of the whole page unless ``max_nodes`` cuts it; null and empty pages give an empty array."""
 
     @F.pandas_udf(f"array<{NODE}>")
     def udf(col: pd.Series) -> pd.Series:
@@ -34,7 +34,7 @@ def parse_dom(html: Column, max_nodes: int = MAX_NODES) -> Column:
     return udf(html)
 
 
-def dom_nodes(pages: DataFrame, key: str = "page_id", html: str = "html", max_nodes: int = MAX_NODES) -> DataFrame:
+def dom_nodes(pages: DataFrame, key: str = "page_id", html: str = "html", max_nodes: int | None = None) -> DataFrame:
     """One row for each node. Meant for SQL users and small data; the extractors never shuffle nodes."""
     ship(pages.sparkSession)
     return pages.select(key, F.inline(parse_dom(F.col(html), max_nodes)))
@@ -60,7 +60,7 @@ def tag_histogram(pages: DataFrame, html: str = "html") -> DataFrame:
 CLICKABLE = f"node int, tag string, attrs {ATTRS}, text string"
 
 
-def clickables(pages: DataFrame, keep: Sequence[str] = ("page_id",), html: str = "html", tags: Sequence[str] = ("a", "button"), max_nodes: int = MAX_NODES) -> DataFrame:
+def clickables(pages: DataFrame, keep: Sequence[str] = ("page_id",), html: str = "html", tags: Sequence[str] = ("a", "button"), max_nodes: int | None = None) -> DataFrame:
     """Clickable elements of each page in order: ``keep``, node, tag, attrs, text (of the whole subtree). No shuffle."""
     ship(pages.sparkSession)
     wanted = frozenset(tags)
@@ -69,18 +69,24 @@ def clickables(pages: DataFrame, keep: Sequence[str] = ("page_id",), html: str =
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         kinds = [pa.int32(), pa.string(), pa.list_(pa.struct([("k", pa.string()), ("v", pa.string())])), pa.string()]
+
+        def batch(b: pa.RecordBatch, row: list[int], found: list[tuple]) -> pa.RecordBatch:
+            at = pa.array(row, pa.int64())
+            cols = [b.column(n).take(at) for n in b.schema.names if n != "__html"]
+            return pa.RecordBatch.from_arrays(cols + [pa.array([f[j] for f in found], kind) for j, kind in enumerate(kinds)], out.names)
+
         for b in batches:
             row, found = [], []
-            for k, h in enumerate(b.column("__html").to_pylist()):
-                t = parse(h, max_nodes)
+            for k in range(b.num_rows):
+                t = parse(b.column("__html")[k].as_py(), max_nodes)
                 for i in range(len(t)):
                     if t.tag[i] in wanted:
                         row.append(k)
                         found.append((i, t.tag[i], [{"k": a, "v": v} for a, v in t.attrs[i]], t.span_text(i)))
-            at = pa.array(row, pa.int64())
-            cols = [b.column(n).take(at) for n in b.schema.names if n != "__html"]
-            cols += [pa.array([f[j] for f in found], kind) for j, kind in enumerate(kinds)]
-            yield pa.RecordBatch.from_arrays(cols, out.names)
+                        if len(row) >= HELD:
+                            yield batch(b, row, found)
+                            row, found = [], []
+            yield batch(b, row, found)
 
     return src.mapInArrow(kernel, out)
 

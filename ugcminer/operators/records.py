@@ -11,6 +11,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ugcminer.functions import rivals, tree
+from ugcminer.operators.dom import HELD
 from ugcminer.plans.runtime import ship
 
 METHODS = ("invariants", "sequences", "path", "alignment", "signal", "program", "siblings")
@@ -20,7 +21,7 @@ SECTION = f"section_id int, root_node int, pattern_freq int, pattern_size int, n
 
 @dataclass(frozen=True)
 class Extraction:
-    """Parameters of record extraction; thresholds are inclusive."""
+    """Parameters of record extraction; thresholds are inclusive. Pages are read whole unless ``max_nodes`` cuts and flags them."""
 
     method: str = "invariants"
     min_freq: int = 10
@@ -30,7 +31,7 @@ class Extraction:
     attr_order: str = "source"
     key_attr: str = "id"
     split: bool = True
-    max_nodes: int = 500_000
+    max_nodes: int | None = None
 
 
 def page_sections(html: str | None, cfg: Extraction) -> tuple[tree.Tree, list[tree.Section]]:
@@ -77,18 +78,24 @@ def extract_sections(pages: DataFrame, cfg: Extraction = Extraction(), keep: Seq
             yield n, s.root, s.freq, s.size, len(recs), path, recs, tree.attribute_text(t, root), tree.source_terms(t, root), tree.block_features(t, root, s.records), t.truncated
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def batch(part: pa.RecordBatch, row: list[int], found: list[tuple]) -> pa.RecordBatch:
+            at = pa.array(row, pa.int64())
+            cols = [part.column(n).take(at) for n in part.schema.names if n != "__html"]
+            return pa.RecordBatch.from_arrays(cols + [pa.array([f[j] for f in found], kind) for j, kind in enumerate(kinds)], out.names)
+
         for b in batches:
             for start in range(0, b.num_rows, 256):
                 part = b.slice(start, 256)
-                row, found = [], []
-                for k, h in enumerate(part.column("__html").to_pylist()):
-                    new = list(rows_of(h))
-                    row += [k] * len(new)
-                    found += new
-                at = pa.array(row, pa.int64())
-                cols = [part.column(n).take(at) for n in part.schema.names if n != "__html"]
-                cols += [pa.array([f[j] for f in found], kind) for j, kind in enumerate(kinds)]
-                yield pa.RecordBatch.from_arrays(cols, out.names)
+                row, found, held = [], [], 0
+                for k in range(part.num_rows):
+                    for new in rows_of(part.column("__html")[k].as_py()):
+                        row.append(k)
+                        found.append(new)
+                        held += len(new[6])
+                        if held >= HELD:
+                            yield batch(part, row, found)
+                            row, found, held = [], [], 0
+                yield batch(part, row, found)
 
     return src.mapInArrow(kernel, out)
 

@@ -18,7 +18,7 @@ def register(spark: SparkSession) -> None:
     ship(spark)
     @F.pandas_udf(f"array<{dom.NODE}>")
     def parse_dom(col: pd.Series) -> pd.Series:
-        return col.map(lambda h: dom._nodes(h, dom.MAX_NODES))
+        return col.map(lambda h: dom._nodes(h))
 
     @F.pandas_udf("string")
     def structure_of(col: pd.Series) -> pd.Series:
