@@ -134,6 +134,19 @@ def test_visits_gain_and_shrink(spark):
     assert t["queue", 3] - t["queue", 2] < t["queue", 2] - t["queue", 1]
 
 
+def test_every_page_is_scored_against_one_audit(spark, sf):
+    from ugcminer.plans import q_events
+
+    feed = fx.simulated_feed(spark, sf).count()
+    rows = registry.queries()["visit_policies_table"](spark, sf).collect()
+    assert len(rows) == 5 and all(r.pages == feed for r in rows)  # three of the pages never gather ten comments
+    f = spark.createDataFrame([(1, 7, 0.0, 0.0), (2, 8, 0.0, 0.0)], "page_id bigint, article_id bigint, arrival_s double, published_s double")
+    comments = spark.createDataFrame([(7, float(t)) for t in range(1, 41)], "article_id bigint, comment_s double")
+    early, late = (spark.createDataFrame([(1, t, "found"), (2, t, "scarce")], "page_id bigint, visit_s double, outcome string") for t in (10.0, 20.0))
+    audited = q_events._audited(f, [early, late], comments, 0.0)
+    assert [sorted((r.page_id, r.recall) for r in q_events._scored(v, audited, comments).collect()) for v in (early, late)] == [[(1, 0.5), (2, 0.0)], [(1, 1.0), (2, 0.0)]]
+
+
 def test_flagship(spark, sf):
     df = registry.flagship(spark, sf)
     truth = fx.thread_truth(spark, sf).groupBy("page_id").count().filter("count >= 10").agg(F.sum("count")).first()[0]

@@ -135,24 +135,32 @@ def _queue(feed: DataFrame, target: float, service: float) -> DataFrame:
     return queue_visits_batch(f, service, backlog_s=target)
 
 
-def _scored(visits: DataFrame, feed: DataFrame, comments: DataFrame, target: float) -> DataFrame:
-    """Per-page scores of pages that gather enough comments in 2.5 times the target: what the last visit saw of what an audit sees soon after."""
-    v = visits.select("page_id", "visit_s", (F.col("outcome") == "found").alias("found")).join(feed.filter(F.col("ready_s") <= F.col("arrival_s") + 2.5 * target), "page_id")
-    seen = q.comments_at_visit(v, comments, start="published_s").withColumnRenamed("available", "seen").withColumn("visit_s", F.col("visit_s") + 0.1 * target)
-    a = q.comments_at_visit(seen, comments, start="published_s")
-    r = F.when(F.col("found"), F.col("seen") / F.greatest(F.lit(1), F.col("available"))).otherwise(F.lit(0.0))
+def _audited(feed: DataFrame, policies: list[DataFrame], comments: DataFrame, target: float) -> DataFrame:
+    """``feed`` with ``truth``: a page's comments at its audit, which is one time for all policies, soon after the last visit that any of them makes."""
+    last = reduce(DataFrame.unionByName, [v.select("page_id", "visit_s") for v in policies]).groupBy("page_id").agg((F.max("visit_s") + 0.1 * target).alias("audit_s"))
+    f = feed.join(last, "page_id", "left").withColumn("audit_s", F.coalesce("audit_s", F.col("arrival_s") + 0.1 * target))
+    return q.comments_at_visit(f, comments, visit="audit_s", start="published_s").withColumnRenamed("available", "truth")
+
+
+def _scored(visits: DataFrame, audited: DataFrame, comments: DataFrame) -> DataFrame:
+    """Scores of every page of the feed: what its last visit saw of what the audit sees; 0 where the visit found no comments."""
+    v = visits.select("page_id", F.col("visit_s"), (F.col("outcome") == "found").alias("found"))
+    v = audited.join(v, "page_id", "left").withColumns({"found": F.coalesce("found", F.lit(False)), "visit_s": F.coalesce("visit_s", "arrival_s")})
+    a = q.comments_at_visit(v, comments, start="published_s")
+    r = F.when(F.col("found"), F.col("available") / F.greatest(F.lit(1), F.col("truth"))).otherwise(F.lit(0.0))
     return a.select("page_id", r.alias("recall"), (2 * r / (1 + r)).alias("f1"))
 
 
 @query()
 def visit_policies_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """f1 and recall without a queue, with a fixed delay, and with the queue and one to three visits."""
+    """f1 and recall without a queue, with a fixed delay, and with the queue and one to three visits: means over all pages."""
     feed, comments, target, service = _setups(spark, sf_dir)
     outcome = F.when(~F.col("loader"), "no_loader").when(F.col("ready_s") <= F.col("visit_s"), "found").otherwise("scarce")
     rounds = materialise(_queue(feed, target, service))
     out = [("immediate", 1, q.immediate(feed).withColumn("outcome", outcome)), ("fixed_delay", 1, q.fixed_delay(feed, target / 3600).withColumn("outcome", outcome))]
     out += [("queue", k, q.last_visits(rounds, up_to=k)) for k in (1, 2, 3)]
-    return reduce(DataFrame.unionByName, [_scored(v, feed, comments, target).agg(F.lit(name).alias("setup"), F.lit(k).alias("visits"), F.avg("f1").alias("f1"), F.avg("recall").alias("recall"), F.count(F.lit(1)).alias("pages")) for name, k, v in out])
+    audited = materialise(_audited(feed, [v for _, _, v in out], comments, target))
+    return reduce(DataFrame.unionByName, [_scored(v, audited, comments).agg(F.lit(name).alias("setup"), F.lit(k).alias("visits"), F.avg("f1").alias("f1"), F.avg("recall").alias("recall"), F.count(F.lit(1)).alias("pages")) for name, k, v in out])
 
 
 @query()
