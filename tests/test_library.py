@@ -269,3 +269,23 @@ def test_many_clickables_are_handed_on_in_parts(spark):
 
     pages = spark.createDataFrame([(1, "<a>x</a>" * (2 * HELD)), (2, "<a>y</a>" * 3), (3, None)], "page_id int, html string").coalesce(1)
     assert {r.page_id: (r["count"], r.t) for r in clickables(pages).groupBy("page_id").agg(F.count("*").alias("count"), F.min("text").alias("t")).collect()} == {1: (2 * HELD, "x"), 2: (3, "y")}
+
+
+def test_sections_are_validated_in_ten_folds(spark, monkeypatch):
+    import inspect
+
+    from ugcminer.operators.classify import cross_validate
+    from ugcminer.plans import q_crawl
+
+    asked = []
+
+    def record(rows, *a, **k):
+        bound = inspect.signature(cross_validate).bind(rows, *a, **k)
+        bound.apply_defaults()
+        asked.append(bound.arguments["folds"])
+        return rows
+
+    monkeypatch.setattr(q_crawl, "cross_validate", record)
+    monkeypatch.setattr(q_crawl, "record_sections", lambda *_: spark.createDataFrame([(1, 1)], "label int, predicted int"))
+    registry.queries()["section_detection"](spark, "")
+    assert asked == [10] * 5

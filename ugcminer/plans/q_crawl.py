@@ -156,9 +156,9 @@ def _section_models() -> dict:
 
 @query()
 def section_detection(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Comment sections among record sections: f1 of the methods, held out by host in three folds."""
+    """Comment sections among record sections: f1 of the methods, held out by host in ten folds."""
     s = record_sections(spark, sf_dir).repartition(spark.sparkContext.defaultParallelism).cache()
-    out = [m.binary_f1(cross_validate(s, make, folds=3, partitions=2)).select(F.lit(name).alias("method"), "f1", "precision", "recall", "n") for name, make in _section_models().items()]
+    out = [m.binary_f1(cross_validate(s, make, partitions=2)).select(F.lit(name).alias("method"), "f1", "precision", "recall", "n") for name, make in _section_models().items()]
     return reduce(DataFrame.unionByName, out)
 
 
