@@ -1,5 +1,7 @@
 """Text operators against brute force and edge cases: nulls, empty and long texts, ties, repeats, empty tables, clashing names."""
 
+import math
+import re
 import zlib
 
 import numpy as np
@@ -322,12 +324,101 @@ def test_languages(spark, odd):
 def test_evidence_is_weighed(spark):
     m = language_id.GramModel(["aa", "bb"], np.zeros((1 << language_id.BITS, 2), np.float32))
     rows = [(i, "aa", "h1") for i in range(50)] + [(100, None, "h1"), (101, "bb", "h1"), (102, None, "new"), (103, "bb", "new")]
-    df = spark.createDataFrame(rows, "doc_id bigint, lang string, source string").withColumns({"__grams": F.lit(0).cast("long"), "__mean": F.array(F.lit(0.0), F.lit(0.0))})
-    r = {x.doc_id: x for x in language_id.fuse(df, m, "source", "lang").collect()}
+    df = spark.createDataFrame(rows, "doc_id bigint, lang string, source string")
+    src = df.select(*language_id.evidence(F.struct("doc_id"), F.col("source"), F.col("lang"), F.lit(None).cast("string"), F.lit("")))
+    r = {x["__row"]["doc_id"]: x for x in language_id.fuse(src, m).collect()}
     assert r[100]["__lang"] == "aa" and r[100]["__probability"] > 0.8  # the host's prior
     assert r[103]["__lang"] == "bb" and r[101]["__probability"] < 0.9
 
 
+def brute_grams(text: str) -> list[int]:
+    b = [32, *text.encode(), 32]
+    f = [x + 32 if 65 <= x <= 90 else x if 97 <= x <= 122 or x >= 128 else 32 for x in b]
+    for i in range(1, len(f)):
+        if f[i - 1] == 0xC3 and 0x80 <= b[i] <= 0x9E and b[i] != 0x97:
+            f[i] = b[i] + 32
+    return [((x << 16 | y << 8 | z) * 0x9E3779B1 % (1 << 32)) >> 16 for x, y, z in zip(f, f[1:], f[2:], strict=False) if (x, y) != (32, 32)]
+
+
+def brute_languages(rows: list[tuple], min_rows: int = 20) -> dict:
+    """doc_id -> (lang, probability, text_lang, kept) of rows (doc_id, text, declared, host), by loops over dictionaries."""
+    code = lambda x: (re.match("[A-Za-z]{2,8}", (x or "").strip()) or [None])[0]
+    said = [code(r[2]).lower() if code(r[2]) else None for r in rows]
+    n = {x: said.count(x) for x in set(said) - {None}}
+    names = sorted(x for x in n if n[x] >= min_rows) or sorted(n)
+    grams_ = [brute_grams(r[1] or "") for r in rows]
+    counts = {x: {} for x in names}
+    for g, d in zip(grams_, said, strict=True):
+        for x in g if d in counts else ():
+            counts[d][x] = counts[d].get(x, 0) + 1
+    total = {x: sum(counts[x].values()) + 0.5 * (1 << 16) for x in names}
+    spread = lambda x, t: [0.0] * len(names) if x not in names else [math.log(t) if x == y else math.log((1 - t) / max(1, len(names) - 1)) for y in names]
+    soft = lambda v: [math.exp(x - max(v)) / sum(math.exp(y - max(v)) for y in v) for x in v]
+    parts = lambda h: ((h or ""), ".".join((h or "").split(".")[-2:]), (h or "").rpartition(".")[2] if "." in (h or "") else "")
+    mean, logs, sums = [], [], {}
+    for (_, _, _, host), d, g in zip(rows, said, grams_, strict=True):
+        mean.append([sum(math.log((counts[x].get(y, 0) + 0.5) / total[x]) for y in g) / max(1, len(g)) for x in names])
+        hint = spread(language_id.SUFFIX_LANGUAGE.get(parts(host)[2].lower()), 0.8)
+        logs.append([m * min(len(g), 50) + a + b for m, a, b in zip(mean[-1], spread(d, 0.9), hint, strict=True)])
+        for key in ((), ("x", parts(host)[2]), ("d", parts(host)[1]), ("h", host)):
+            sums[key] = [a + b for a, b in zip(sums.get(key, [0.0] * len(names)), soft(logs[-1]), strict=True)]
+    out = {}
+    for (doc, _, _, host), d, g, m, v in zip(rows, said, grams_, mean, logs, strict=True):
+        prior = [1 / len(names)] * len(names)
+        for key in ((), ("x", parts(host)[2]), ("d", parts(host)[1]), ("h", host)):
+            prior = [(c + 20 * p) / (sum(sums[key]) + 20) for c, p in zip(sums[key], prior, strict=True)]
+        post = soft([x + math.log(p) for x, p in zip(v, prior, strict=True)])
+        like = not g or max(m) > -16 * math.log(2)
+        best = names[post.index(max(post))]
+        stays = not like and d is not None and d not in names
+        lang, p = (d, 0.9) if stays else (best, max(post))
+        out[doc] = (lang, p, names[m.index(max(m))] if g else None, (stays or like) and p >= 0.6)
+    return out
+
+
+def test_languages_against_brute_force(spark, monkeypatch):
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").filter("doc_id < 150").collect()
+    rows = [(r.doc_id, r.text[:1500], r.lang if r.doc_id % 7 else "EN-us", ["a.example.de", "b.example.de", "c.org", None, "one"][r.doc_id % 5]) for r in docs]
+    rows += [(1000, None, "xx", "c.org"), (1001, "", None, None), (1002, "\u0416\u0429\u042e " * 30, "ru", "c.org"), (1003, "\u0416\u0429\u042e " * 30, None, "c.org"), (1004, "x " * 40_000, "fr", "")]
+    want = brute_languages(rows)
+    table = spark.createDataFrame([(i, t, d, h, 0) for i, t, d, h in rows], DOCS)
+    for hot in (1024, 3):  # few and many hosts taken for hot ones
+        monkeypatch.setattr(language_id, "HOT", hot)
+        got = {r.doc_id: (r.lang, r.probability, r.text_lang, r.kept) for r in language_id.language_report(table).collect()}
+        assert got.keys() == want.keys() and want[1002][0] == "ru"
+        for d, (lang, p, by_text, kept) in want.items():
+            assert got[d][0] == lang and got[d][1] == pytest.approx(p, abs=2e-4) and got[d][2:] == (by_text, kept), d
+    clash = table.withColumns({"__t": F.lit(1), "__host": F.lit(2), "__row": F.lit(3), "__logs": F.lit(4)})
+    kept = language_id.language_filter(clash)
+    assert kept.columns == clash.columns and {(r.doc_id, r.lang, r["__t"], r["__row"]) for r in kept.collect()} == {(d, x[0], 1, 3) for d, x in want.items() if x[3]}
+
+
+def test_every_declared_language_is_a_class(spark):
+    rng = np.random.default_rng(4)
+    letters = [chr(c) for c in range(0x4E00, 0x4E00 + 80 * 30)]  # 80 invented languages with 30 letters each
+    say = lambda k: "".join(rng.choice(letters[30 * k : 30 * k + 30], 40))
+    name = lambda k: "q" + chr(97 + k // 26) + chr(97 + k % 26)
+    rows = [(k * 100 + i, say(k), name(k) if i else None, "s", 0) for k in range(80) for i in range(24)]
+    got = {r.doc_id: r for r in language_id.language_report(spark.createDataFrame(rows, DOCS)).collect()}
+    assert all(got[k * 100 + i].lang == name(k) and got[k * 100 + i].kept for k in range(80) for i in range(24))
+
+
+def test_page_languages(spark):
+    sf = "/root/testdata/sf0.01"
+    model = language_id.train_language_model(spark.read.parquet(f"{sf}/documents.parquet"))
+    texts_ = {r.lang: r.text for r in spark.read.parquet(f"{sf}/documents.parquet").filter("length(text) > 400").orderBy(F.desc("doc_id")).limit(200).collect()}
+    page = lambda t, tag="": f"<html{tag}><head><style>b {{}}</style><script>if (a < b) x()</script></head><body><p>{t}</p><!-- note --></body></html>"
+    rows = [(k, f"http://h{k}.org/x", page(t[:400])) for k, t in enumerate(texts_.values())]
+    rows += [(100, "http://a.de/x", page("")), (101, "http://a.org/fr/x", page("", ' lang="fr"')), (102, None, None), (103, "", ""), (104, "http://b.org/es/x", "<p>no"), (104, "http://b.org/es/x", "<p>no")]
+    got = {}
+    for r in language_id.page_languages(spark.createDataFrame(rows, "page_id bigint, url string, html string"), model).collect():
+        got.setdefault(r.page_id, []).append(r)
+    assert [got[k][0].lang for k in range(len(texts_))] == list(texts_) and all(got[k][0].kept for k in range(len(texts_)))
+    assert got[100][0].lang == "de" and got[100][0].host == "a.de" and got[101][0].lang == "fr" and got[101][0].probability > got[100][0].probability
+    assert len(got[102]) == len(got[103]) == 1 and len(got[104]) == 2 and got[104][0] == got[104][1]
+    assert language_id.page_languages(spark.createDataFrame([], "page_id bigint, url string, html string"), model).count() == 0
+
+
 def test_quality_model_on_held_out_rows(spark, odd):
     sf = "/root/testdata/sf0.01"
     docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")

@@ -8,8 +8,11 @@ For each language l the log posterior of a row adds up
 * the host's prior, smoothed towards its domain, that towards its suffix, and that towards all rows. The counts
   behind it are grouped sums of the posteriors that the other evidence gives.
 
-The 3-gram model is fitted on at most about ``PER_LANGUAGE`` declared rows of each of the ``LANGUAGES`` most frequent
-languages, chosen by a hash; all rows enter the host priors, and all are decided.
+Every language that at least ``MIN_ROWS`` rows declare is a class, however many there are. The 3-gram model is fitted on
+at most about ``PER_LANGUAGE`` declared rows of each, chosen by a hash; all rows enter the host priors, and all are decided.
+
+The texts are read once, in one Arrow pass that adds up all evidence of a row in numpy and hands on one short array. Hosts
+with over 1 / ``HOT`` of all rows are at most ``HOT``, so their priors are broadcast; all other hosts join by a shuffle.
 """
 
 from __future__ import annotations
@@ -28,7 +31,8 @@ from ugcminer.llm.token_counts import slices
 from ugcminer.plans.runtime import materialise, ship
 
 BITS = 16
-PER_LANGUAGE, LANGUAGES = 2000, 64
+PER_LANGUAGE, MIN_ROWS = 2000, 20
+HOT = 1024
 TEXT_GRAMS = 50
 TRUST, SUFFIX_TRUST = 0.9, 0.8
 STRENGTH = 20.0
@@ -87,52 +91,72 @@ def primary(tag: Column) -> Column:
     return F.when(code != "", code)
 
 
-def train_language_model(rows: DataFrame, text: str = "text", declared: str = "lang", key: str = "doc_id", per_language: int = PER_LANGUAGE, languages: int = LANGUAGES) -> GramModel:
-    """Fit on a bounded hash sample of the rows with a declared language and a text."""
+def train_language_model(rows: DataFrame, text: str = "text", declared: str = "lang", key: str = "doc_id", per_language: int = PER_LANGUAGE, min_rows: int = MIN_ROWS) -> GramModel:
+    """Fit on a bounded hash sample of the rows of each language that at least ``min_rows`` rows declare (if none: of all)."""
     ship(rows.sparkSession)
-    src = rows.select(primary(F.col(declared)).alias("l"), F.col(text).alias("t"), F.col(key).alias("k")).filter(F.col("l").isNotNull() & F.col("t").isNotNull())
-    sizes = src.groupBy("l").count().orderBy(F.desc("count"), "l").limit(languages).collect()
+    src = rows.select(primary(F.col(declared)).alias("l"), F.col(text).alias("t"), F.col(key).alias("k")).filter(F.col("l").isNotNull())
+    sizes = src.groupBy("l").count().collect()  # a row a language
+    sizes = [r for r in sizes if r["count"] >= min_rows] or sizes
     if not sizes:
         return GramModel.of_counts({})
-    part = F.lit(-1.0)
-    for r in sizes:
-        part = F.when(F.col("l") == r["l"], F.lit(min(1.0, per_language / r["count"]))).otherwise(part)
-    chance = F.pmod(F.xxhash64("k", "t"), F.lit(1 << 30)) / F.lit(float(1 << 30))
-    picked = src.filter(chance < part).select("l", F.col("t").cast("binary").alias("t")).repartition(8)
+    share = F.try_element_at(F.create_map(*(F.lit(x) for r in sizes for x in (r["l"], min(1.0, per_language / r["count"])))), F.col("l"))
+    chance = F.pmod(F.xxhash64("k", F.length("t"), F.substring("t", 1, 64)), F.lit(1 << 30)) / F.lit(float(1 << 30))
+    picked = src.filter(chance < share).select("l", F.col("t").cast("binary").alias("t")).repartition("l")
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         counts: dict[str, np.ndarray] = {}
-        for b in batches:
-            for lang, text_ in zip(b.column("l").to_pylist(), b.column("t").to_pylist(), strict=True):
-                found = np.bincount(grams(text_), minlength=1 << BITS)
-                counts[lang] = counts[lang] + found if lang in counts else found
-        yield pa.RecordBatch.from_pydict({"l": pa.array(list(counts), pa.string()), "c": pa.array([c.astype("<i8").tobytes() for c in counts.values()], pa.binary())})
+        for whole in batches:
+            for b in slices(whole, "t", 8 << 20):
+                for lang, text_ in zip(b.column("l").to_pylist(), b.column("t").to_pylist(), strict=True):
+                    at = counts.setdefault(lang, np.zeros(1 << BITS, np.int32))
+                    at += np.bincount(grams(text_ or b""), minlength=1 << BITS).astype(np.int32)
+        for lang, c in counts.items():
+            yield pa.RecordBatch.from_pydict({"l": pa.array([lang], pa.string()), "c": pa.array([c.astype("<i4").tobytes()], pa.binary())})
+
+    found = picked.mapInArrow(kernel, "l string, c binary").collect()  # a row of 256 KB a language
+    return GramModel.of_counts({r["l"]: np.frombuffer(bytes(r["c"]), "<i4").astype(np.int64) for r in found} | {r["l"]: np.zeros(1 << BITS, np.int64) for r in sizes if r["l"] not in {x["l"] for x in found}})
+
+
+def _hints(said: list[str | None], languages: list[str], trust: float) -> np.ndarray:
+    """log P(said | l) for each row and language; nothing said, or a language that is no class, is no evidence."""
+    at = {x: i for i, x in enumerate(languages)}
+    where = np.array([at.get(x, -1) for x in said], np.int64)
+    out = np.zeros((len(said), len(languages)))
+    told = np.flatnonzero(where >= 0)
+    out[told] = math.log((1 - trust) / max(1, len(languages) - 1))
+    out[told, where[told]] = math.log(trust)
+    return out
 
-    total: dict[str, np.ndarray] = {}
-    for r in picked.mapInArrow(kernel, "l string, c binary").collect():  # at most 8 rows of 512 KB a language
-        c = np.frombuffer(bytes(r["c"]), "<i8")
-        total[r["l"]] = total[r["l"]] + c if r["l"] in total else c
-    return GramModel.of_counts(total)
 
+def with_evidence(rows: DataFrame, model: GramModel) -> DataFrame:
+    """``rows`` (__row, __host, __said, __suffix, __t) with ``__logs``, all evidence of a row but its host's, and without ``__t`` and ``__suffix``.
 
-def with_text_evidence(rows: DataFrame, model: GramModel, text: str = "text", drop_text: bool = False) -> DataFrame:
-    """``rows`` with ``__grams`` and ``__mean``, the mean log-likelihood of a gram in each language."""
+    ``__text_lang`` is the language of the text alone (null without one); ``__like_text`` is false where that explains
+    the text no better than noise, grams all being equally likely.
+    """
     spark = rows.sparkSession
     ship(spark)
     shared = spark.sparkContext.broadcast(model.dumps())
-    src = rows.withColumn("__t", F.coalesce(F.col(text), F.lit("")).cast("binary"))
-    src = src.drop(text) if drop_text else src
-    out = T.StructType([f for f in src.schema if f.name != "__t"]).add("__grams", T.LongType()).add("__mean", T.ArrayType(T.DoubleType()))
+    names = [c for c in rows.columns if c not in ("__t", "__suffix")]
+    out = T.StructType([rows.schema[c] for c in names]).add("__logs", T.ArrayType(T.FloatType())).add("__text_lang", T.StringType()).add("__like_text", T.BooleanType())
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         m = GramModel.loads(shared.value)
+        size = len(m.languages)
         for whole in batches:
-            for b in slices(whole, "__t", 8 << 20):
-                n, mean = zip(*map(m.mean, b.column("__t").to_pylist()), strict=True)
-                names = [x for x in b.schema.names if x != "__t"]
-                yield pa.RecordBatch.from_arrays([*(b.column(x) for x in names), pa.array(n, pa.int64()), pa.array(mean, pa.list_(pa.float64()))], [*names, "__grams", "__mean"])
+            for b in slices(whole, "__t", 4 << 20):
+                n, mean = np.zeros(b.num_rows, np.int64), np.zeros((b.num_rows, size))
+                for k, t in enumerate(b.column("__t")):
+                    n[k], mean[k] = m.mean(t.as_py())
+                logs = mean * np.minimum(n, TEXT_GRAMS)[:, None]
+                logs += _hints(b.column("__said").to_pylist(), m.languages, TRUST) + _hints(b.column("__suffix").to_pylist(), m.languages, SUFFIX_TRUST)
+                best = mean.argmax(axis=1)
+                like = (n == 0) | (mean.max(axis=1) > -BITS * math.log(2))
+                flat = pa.ListArray.from_arrays(pa.array(np.arange(b.num_rows + 1) * size, pa.int32()), pa.array(logs.astype(np.float32).ravel(), pa.float32()))
+                by_text = pa.array([m.languages[i] if k else None for i, k in zip(best.tolist(), n.tolist(), strict=True)], pa.string())
+                yield pa.RecordBatch.from_arrays([*(b.column(x) for x in names), flat, by_text, pa.array(like)], [*names, "__logs", "__text_lang", "__like_text"])
 
-    return src.mapInArrow(kernel, out)
+    return rows.mapInArrow(kernel, out)
 
 
 def _softmax(logs: Column) -> Column:
@@ -141,24 +165,36 @@ def _softmax(logs: Column) -> Column:
     return F.transform(e, lambda x: x / F.aggregate(e, F.lit(0.0), lambda a, y: a + y))
 
 
-def _hint(said: Column, languages: list[str], trust: float) -> Column:
-    """log P(said | l) for each l; nothing said, or an unknown language, is no evidence."""
-    off = math.log((1 - trust) / max(1, len(languages) - 1))
-    each = F.array(*(F.when(said == x, F.lit(math.log(trust))).otherwise(F.lit(off)) for x in languages))
-    return F.when(said.isin(languages), each).otherwise(F.array_repeat(F.lit(0.0), len(languages)))
-
-
 def host_parts(host: Column) -> tuple[Column, Column]:
     """Registered domain (last two labels) and suffix (last label; empty without a dot)."""
     h = F.coalesce(host, F.lit(""))
     return F.substring_index(h, ".", -2), F.when(h.contains("."), F.substring_index(h, ".", -1)).otherwise(F.lit(""))
 
 
-def host_priors(scored: DataFrame, host: str, size: int, strength: float = STRENGTH) -> DataFrame:
-    """(__host, __prior): log prior of each language on each host. One row a host; sums are made before the shuffle."""
-    domain, suffix = host_parts(F.col("__h"))
-    sums = [F.sum(F.col("__soft")[i]).alias(f"c{i}") for i in range(size)]
-    h = scored.groupBy(F.col(host).alias("__h")).agg(*sums).withColumns({"__d": domain, "__x": suffix})
+def host_sums(scored: DataFrame, size: int) -> DataFrame:
+    """(__host, __n, c0, c1, ..): rows of each host and the sums of their posteriors, summed by Arrow batch before the shuffle."""
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            if not b.num_rows:
+                continue
+            logs = b.column("__logs").flatten().to_numpy(zero_copy_only=False).reshape(-1, size).astype(np.float64)
+            soft = np.exp(logs - logs.max(axis=1, keepdims=True))
+            soft /= soft.sum(axis=1, keepdims=True)
+            coded = b.column("__host").dictionary_encode("encode")
+            at = coded.indices.to_numpy(zero_copy_only=False)
+            sums = np.stack([np.bincount(at, soft[:, i], len(coded.dictionary)) for i in range(size)], axis=1)
+            flat = pa.ListArray.from_arrays(pa.array(np.arange(len(sums) + 1) * size, pa.int32()), pa.array(sums.ravel()))
+            yield pa.RecordBatch.from_arrays([coded.dictionary, pa.array(np.bincount(at, minlength=len(sums)), pa.int64()), flat], ["__host", "__n", "c"])
+
+    part = scored.select("__host", "__logs").mapInArrow(kernel, "__host string, __n long, c array<double>")
+    return part.groupBy("__host").agg(F.sum("__n").alias("__n"), *(F.sum(F.col("c")[i]).alias(f"c{i}") for i in range(size)))
+
+
+def host_priors(sums: DataFrame, size: int, strength: float = STRENGTH) -> DataFrame:
+    """(__host, __n, __prior): log prior of each language on each host, from :func:`host_sums`."""
+    domain, suffix = host_parts(F.col("__host"))
+    h = sums.withColumns({"__d": domain, "__x": suffix})
     c = F.array(*(F.col(f"c{i}") for i in range(size)))
 
     def level(by: list[str], name: str) -> DataFrame:
@@ -169,79 +205,82 @@ def host_priors(scored: DataFrame, host: str, size: int, strength: float = STREN
         return F.zip_with(count, parent, lambda x, p: (x + strength * p) / (n + strength))
 
     every = h.groupBy(F.lit(1).alias("__one")).agg(F.array(*(F.sum(f"c{i}") for i in range(size))).alias("ca"))
-    j = h.withColumn("ch", c).withColumn("__one", F.lit(1)).join(level(["__x"], "cx"), "__x").join(level(["__d"], "cd"), "__d").join(every, "__one")
+    j = h.select("__host", "__n", "__d", "__x", c.alias("ch"), F.lit(1).alias("__one")).join(level(["__x"], "cx"), "__x").join(level(["__d"], "cd"), "__d").join(every, "__one")
     flat = F.array_repeat(F.lit(1.0 / max(1, size)), size)
     for own, parent, name in (("ca", flat, "pa"), ("cx", F.col("pa"), "px"), ("cd", F.col("px"), "pd"), ("ch", F.col("pd"), "ph")):
         j = j.withColumn(name, smooth(F.col(own), parent))
-    return j.select(F.col("__h").alias("__host"), F.transform("ph", lambda p: F.log(p)).alias("__prior"))
+    return j.select("__host", "__n", F.transform("ph", lambda p: F.log(p)).alias("__prior"))
 
 
-def fuse(rows: DataFrame, model: GramModel, host: str, declared: str | None, suffix_language: Column | None = None, tag: str = "query") -> DataFrame:
-    """``rows`` (with text evidence) and ``__lang``, ``__probability``, ``__text_lang``, ``__like_text``.
+def fuse(rows: DataFrame, model: GramModel, tag: str = "query") -> DataFrame:
+    """``__row`` and ``__host`` of ``rows`` (see :func:`with_evidence`) with ``__lang``, ``__probability``, ``__text_lang`` and ``__kept``.
 
-    Without any language to choose from, ``__lang`` is null and its probability 0. ``__like_text`` is false where the best
-    language explains the text no better than noise, grams all being equally likely.
+    A text unlike every class, declared in a language that is none (too few rows declare it), keeps that language with
+    probability ``TRUST``. Without any class ``__lang`` is null, its probability 0, and every row is kept.
     """
     names = model.languages
     size = len(names)
     if not size:
-        return rows.withColumns({"__lang": F.lit(None).cast("string"), "__probability": F.lit(0.0), "__text_lang": F.lit(None).cast("string"), "__like_text": F.lit(True)})
-    text = F.transform("__mean", lambda x: x * F.least(F.col("__grams"), F.lit(TEXT_GRAMS)))
-    said = primary(F.col(declared)) if declared else F.lit(None).cast("string")
-    add = lambda a, b: F.zip_with(a, b, lambda x, y: x + y)
-    logs = add(add(text, _hint(said, names, TRUST)), _hint(suffix_language if suffix_language is not None else F.lit(None).cast("string"), names, SUFFIX_TRUST))
-    stored = materialise(rows.withColumn("__logs", logs), tag)
-    priors = host_priors(stored.select(host, _softmax(F.col("__logs")).alias("__soft")), host, size)
-    j = stored.join(priors, F.col(host).eqNullSafe(F.col("__host")), "left")
-    both = _softmax(F.zip_with("__logs", F.coalesce("__prior", F.array_repeat(F.lit(0.0), size)), lambda x, y: x + y))
-    best = lambda a: F.array_max(F.transform(a, lambda x, i: F.struct(x.alias("p"), (-i).alias("i"))))
-    label = F.array(*map(F.lit, names))
-    j = j.withColumn("__best", best(both)).withColumn("__by_text", best(F.col("__mean")))
-    noise = -BITS * math.log(2)
-    return j.select(
-        *[c for c in rows.columns if c != "__mean"], F.get(label, -F.col("__best")["i"]).alias("__lang"), F.col("__best")["p"].alias("__probability"),
-        F.when(F.col("__grams") > 0, F.get(label, -F.col("__by_text")["i"])).alias("__text_lang"), ((F.col("__grams") == 0) | (F.col("__by_text")["p"] > noise)).alias("__like_text"),
-    )
-
-
-def accepted(min_probability: float = MIN_PROBABILITY) -> Column:
-    return F.col("__like_text") & (F.col("__probability") >= min_probability)
+        return rows.select("__row", "__host", F.lit(None).cast("string").alias("__lang"), F.lit(0.0).alias("__probability"), F.lit(None).cast("string").alias("__text_lang"), F.lit(True).alias("__kept"))
+    stored = materialise(with_evidence(rows, model), tag)
+    priors = materialise(host_priors(host_sums(stored, size), size), tag)
+    many = F.col("__n") > (priors.agg(F.sum("__n")).first()[0] or 0) / HOT
+    hot = F.broadcast(priors.filter(many).select(F.col("__host").alias("__h"), "__prior"))
+    rest = priors.filter(~many).select(F.col("__host").alias("__h"), "__prior")
+    same = F.col("__host").eqNullSafe(F.col("__h"))
+    j = stored.join(hot, same).unionByName(stored.join(hot.select("__h"), same, "left_anti").join(rest, same))
+    j = j.withColumn("__sum", F.zip_with("__logs", "__prior", lambda x, y: x + y)).withColumn("__top", F.array_max("__sum"))
+    chance = 1 / F.aggregate("__sum", F.lit(0.0), lambda a, x: a + F.exp(x - F.col("__top")))
+    stays = ~F.col("__like_text") & F.coalesce(~F.col("__said").isin(names), F.lit(False))
+    best = F.get(F.array(*map(F.lit, names)), F.array_position("__sum", F.col("__top")).cast("int") - 1)
+    j = j.select("__row", "__host", F.when(stays, F.col("__said")).otherwise(best).alias("__lang"), F.when(stays, F.lit(TRUST)).otherwise(chance).alias("__probability"), "__text_lang", (stays | F.col("__like_text")).alias("__like"))
+    return j.withColumn("__kept", F.col("__like") & (F.col("__probability") >= MIN_PROBABILITY)).drop("__like")
+
+
+def evidence(row: Column, host: Column, declared: Column, suffix_language: Column, text: Column) -> list[Column]:
+    """The columns that :func:`with_evidence` takes."""
+    return [row.alias("__row"), host.cast("string").alias("__host"), primary(declared).alias("__said"), suffix_language.alias("__suffix"), F.coalesce(text, F.lit("")).cast("binary").alias("__t")]
 
 
 def language_report(docs: DataFrame, tag: str = "query") -> DataFrame:
     """doc_id, lang (decided), declared, text_lang, probability and kept of every row.
 
     Null and empty texts are decided by their other evidence; a null source is a host of its own; unknown declared
-    languages are no evidence; repeated rows are decided alike; an empty table gives an empty result.
+    languages are no evidence; repeated rows are decided alike; an empty table gives an empty result; other columns are
+    not read.
     """
-    src = docs.select("doc_id", "text", "lang", "source")
-    model = train_language_model(src)
-    f = fuse(with_text_evidence(src, model, drop_text=True), model, "source", "lang", _path_hint(F.col("source")), tag)
-    return f.select("doc_id", F.col("__lang").alias("lang"), F.col("lang").alias("declared"), F.col("__text_lang").alias("text_lang"), F.round("__probability", 6).alias("probability"), accepted().alias("kept"))
+    model = train_language_model(docs)
+    src = docs.select(*evidence(F.struct("doc_id", "lang"), F.col("source"), F.col("lang"), _path_hint(F.col("source")), F.col("text")))
+    f = fuse(src, model, tag)
+    return f.select("__row.doc_id", F.col("__lang").alias("lang"), F.col("__row.lang").alias("declared"), F.col("__text_lang").alias("text_lang"), F.round("__probability", 6).alias("probability"), F.col("__kept").alias("kept"))
 
 
 def _path_hint(address: Column) -> Column:
     """Language that the country suffix of a host name hints at."""
-    suffix = F.lower(host_parts(address)[1])
-    out = F.lit(None).cast("string")
-    for code, lang in SUFFIX_LANGUAGE.items():
-        out = F.when(suffix == code, F.lit(lang)).otherwise(out)
-    return out
+    return F.try_element_at(F.create_map(*(F.lit(x) for pair in SUFFIX_LANGUAGE.items() for x in pair)), F.lower(host_parts(address)[1]))
 
 
 def language_filter(docs: DataFrame, tag: str = "query") -> DataFrame:
-    """Rows with a sure language, with the columns of ``docs``; ``lang`` becomes the decided one."""
+    """Rows with a sure language, with the columns of ``docs``; ``lang`` becomes the decided one.
+
+    Nulls, repeated rows and empty tables as in :func:`language_report`. Other columns may have any name and pass through.
+    """
     model = train_language_model(docs)
-    f = fuse(with_text_evidence(docs, model), model, "source", "lang", _path_hint(F.col("source")), tag).filter(accepted())
-    return f.select(*(F.coalesce("__lang", "lang").alias("lang") if c == "lang" else F.col(c) for c in docs.columns))
+    src = docs.select(*evidence(F.struct(*(F.col(f"`{c}`") for c in docs.columns)), F.col("source"), F.col("lang"), _path_hint(F.col("source")), F.col("text")))
+    f = fuse(src, model, tag).filter("__kept")
+    return f.select(*((F.coalesce("__lang", "__row.lang") if c == "lang" else F.col(f"__row.`{c}`")).alias(c) for c in docs.columns))
 
 
 def page_languages(pages: DataFrame, model: GramModel, tag: str = "query") -> DataFrame:
-    """page_id, host, lang and probability of web pages: visible text, html lang, country suffix or language in the path."""
+    """page_id, host, lang, probability and kept of web pages: visible text, html lang, country suffix or language in the path.
+
+    Null and empty html have no text; a null URL is the host ""; repeated rows are decided alike.
+    """
     html = F.coalesce("html", F.lit(""))
     text = F.regexp_replace(F.regexp_replace(html, "(?is)<(script|style)\\b.*?</\\1\\s*>|<!--.*?-->", " "), "<[^>]*>|&[#A-Za-z0-9]+;", " ")
     host = F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), "^[A-Za-z][A-Za-z0-9+.-]*://([^/?#:]*)", 1))
     path = F.regexp_extract(F.coalesce("url", F.lit("")), "^[^:]*://[^/]*/([a-z]{2})(?:/|$)", 1)
-    src = pages.select("page_id", host.alias("host"), F.regexp_extract(html, "(?is)<html\\b[^>]*\\blang\\s*=\\s*[\"']?([A-Za-z-]+)", 1).alias("declared"), F.when(path != "", path).alias("path"), text.alias("text"))
-    f = fuse(with_text_evidence(src, model, drop_text=True), model, "host", "declared", F.coalesce("path", _path_hint(F.col("host"))), tag)
-    return f.select("page_id", "host", F.col("__lang").alias("lang"), F.round("__probability", 6).alias("probability"), accepted().alias("kept"))
+    declared = F.regexp_extract(html, "(?is)<html\\b[^>]*\\blang\\s*=\\s*[\"']?([A-Za-z-]+)", 1)
+    src = pages.select(*evidence(F.struct("page_id"), host, declared, F.coalesce(F.when(path != "", path), _path_hint(host)), text))
+    f = fuse(src, model, tag)
+    return f.select("__row.page_id", F.col("__host").alias("host"), F.col("__lang").alias("lang"), F.round("__probability", 6).alias("probability"), F.col("__kept").alias("kept"))
