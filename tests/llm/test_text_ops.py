@@ -61,6 +61,40 @@ def test_quality_fences_adapt_and_merge(spark):
     assert out.columns == docs.columns and out.count() == sum(kept.values())
 
 
+def test_every_rate_can_reject(spark):
+    words = lambda k, n: [f"word{k}x{i}" for i in range(n)]
+    rows = [(i, " ".join(words(i, 60)), "en", "big", 0) for i in range(300)]
+    rows.append((900, "\n--\n".join(" ".join(words(900 + i, 4)) for i in range(30)), "en", "big", 0))  # lines
+    rows.append((901, " ".join(words(901, 90) + words(901, 7)), "en", "big", 0))  # repeats
+    rows.append((902, " ".join(w * 3 for w in words(902, 60)), "en", "big", 0))  # long words
+    rows.append((903, " ".join(w[:1] for w in "abcdefghijklmnopqrstuvwxyz"), "en", "big", 0))  # short words
+    rows.append((904, " ".join(words(904, 59)) + " #", "en", "big", 0))  # symbols
+    got = {r.doc_id: r for r in quality_rules.quality_report(spark.createDataFrame(rows, DOCS)).collect()}
+    assert not any(r.base_failed for r in got.values())
+    assert {d for d, r in got.items() if not r.kept} == {900, 901, 902, 903, 904}
+
+
+def test_fences_differ_between_groups_of_the_given_table(spark):
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    marked = F.when(F.col("source") == "src3", F.regexp_replace("text", "(?<=e) ", " # ")).otherwise(F.col("text"))
+    counted = quality_rules.materialise(quality_rules.with_counts(docs.withColumn("text", marked), keep=("doc_id",)))
+    f = quality_rules.group_fences(counted).collect()
+    for limit in ("symbols_hi", "lines_hi", "repeats_hi", "length_hi", "length_lo"):
+        assert len({r["__f"][limit] for r in f}) > 1, limit
+    q = quality_rules.judged(counted).filter("NOT __base_failed").select("__q.*", "__kept").collect()
+    assert 0.8 < np.mean([r["__kept"] for r in q]) < 0.99
+    for rate in ("symbols", "lines", "repeats", "length"):  # no constant gives the same decisions
+        assert max(r[rate] for r in q if r["__kept"]) > min(r[rate] for r in q if not r["__kept"])
+
+
+def test_quality_filter_passes_any_column(spark, odd):
+    rows = [*ODD, (50, " ".join(f"w{i}" for i in range(30)), None, None, 1), (50, " ".join(f"w{i}" for i in range(30)), None, None, 1)]
+    docs = spark.createDataFrame(rows, DOCS).withColumns({"__q": F.lit(1), "__row": F.lit(2), "__lang": F.lit(3), "__q_n": F.lit(4), "__kept": F.lit(5), "a.b": F.lit(6)})
+    got = quality_rules.quality_filter(docs)
+    assert got.columns == docs.columns and [(r.doc_id, r["__q"], r["__row"], r["__lang"], r["__q_n"], r["__kept"], r["a.b"]) for r in got.collect()] == [(50, 1, 2, 3, 4, 5, 6)] * 2
+    assert quality_rules.quality_filter(docs.limit(0)).count() == 0
+
+
 def test_token_counts(spark, odd):
     from tokenizers import Tokenizer
 

@@ -4,8 +4,10 @@
 2. A mergeable quantile sketch of each rate per (language, source): counts in log-linear buckets, 16 to a doubling, so
    quantiles have a relative error of at most 1/16. Sketches merge by adding counts; small groups use the merged
    sketch of their language, and small languages that of all documents.
-3. A far-out fence on each rate: third quartile + max(3 * interquartile range, margin), and for the mean word length
-   also first quartile - the same. The fences join back on (language, source), null-safe.
+3. Fences from these quantiles alone. A rate's upper fence is the greater of its quantile at the level of ``RATES`` and
+   third quartile + 3 * interquartile range, so a group with a smooth spread loses next to nothing, and one where almost
+   all documents agree loses at most the share above the level. The mean word length has a lower fence of the same
+   kind. Documents that the base rule rejects are in no sketch. The fences join back on (language, source), null-safe.
 """
 
 from __future__ import annotations
@@ -18,9 +20,10 @@ from ugcminer.plans.runtime import materialise
 SPACE = "[\\x20\\x09-\\x0D]+"
 WINDOW = 5
 MIN_GROUP = 200
-#: Rate -> (least distance of its fence from the quartile, whether low values are outliers too). Rates are integers:
-#: symbols and repeated words or lines in thousandths, mean word length in hundredths of a character.
-RATES = {"symbols": (50, False), "lines": (400, False), "repeats": (200, False), "length": (400, True)}
+#: Rate -> (level of its quantile in thousandths, whether low values are outliers too). Rates are integers: symbols and
+#: repeated words or lines in thousandths, mean word length in hundredths of a character. Junk of symbols comes in
+#: families, so up to a tenth of a group may be taken for it; some repetition is ordinary, so only a hundredth.
+RATES = {"symbols": (900, False), "lines": (990, False), "repeats": (990, False), "length": (950, True)}
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words")
 
 
@@ -36,9 +39,10 @@ def bucket_edge(b: Column, upper: bool) -> Column:
     return F.when(b < 32, b).otherwise(low + F.call_function("shiftleft", F.lit(1).cast("long"), shift) - 1 if upper else low)
 
 
-def with_counts(docs: DataFrame, text: str = "text") -> DataFrame:
-    """``docs`` and a struct ``__q`` of the counts and rates of each whole text (null: no words)."""
-    d = docs.withColumn("__q_text", F.coalesce(F.col(text), F.lit("")))
+def with_counts(docs: DataFrame, text: str = "text", keep: tuple[str, ...] | None = None) -> DataFrame:
+    """``__row`` (a struct of the ``keep`` columns, all if None), ``__lang``, ``__source`` and ``__q``, the counts and rates of each whole text (null: no words)."""
+    row = F.struct(*(F.col(f"`{c}`") for c in (docs.columns if keep is None else keep)))
+    d = docs.select(row.alias("__row"), F.col("lang").alias("__lang"), F.col("source").alias("__source"), F.coalesce(F.col(text), F.lit("")).alias("__q_text"))
     d = d.withColumns({
         "__q_words": F.array_remove(F.split("__q_text", SPACE), ""),
         "__q_lines": F.filter(F.split("__q_text", "\n"), lambda x: x.rlike("[^\\x20\\x09-\\x0D]")),
@@ -67,13 +71,18 @@ def with_counts(docs: DataFrame, text: str = "text") -> DataFrame:
         rate(F.col("__q_symbols"), chars, 1000).alias("symbols"), rate(F.col("__q_dup"), F.size("__q_lines").cast("long"), 1000).alias("lines"),
         rate(F.col("__q_repeats"), n, 1000).alias("repeats"), rate(chars, n, 100).alias("length"),
     )
-    return d.select(*docs.columns, q.alias("__q"))
+    return d.select("__row", "__lang", "__source", q.alias("__q"))
 
 
-def sketches(counted: DataFrame, lang: str, source: str) -> DataFrame:
+def base_failed() -> Column:
+    q = F.col("__q")
+    return (q["n_words"] < 10) | (100 * q["n_repeat_words"] > 20 * q["n_words"])
+
+
+def sketches(counted: DataFrame) -> DataFrame:
     """Bucket counts of each rate for (language, source), for the language and for all: level 0, 1, 2."""
     rates = F.explode(F.array(*(F.struct(F.lit(m).alias("rate"), bucket(F.col("__q")[m]).alias("bucket")) for m in RATES)))
-    base = counted.select(F.col(lang).alias("g_lang"), F.col(source).alias("g_source"), rates.alias("r")).groupBy("g_lang", "g_source", "r.rate", "r.bucket").agg(F.count(F.lit(1)).alias("n"))
+    base = counted.filter(~base_failed()).select(F.col("__lang").alias("g_lang"), F.col("__source").alias("g_source"), rates.alias("r")).groupBy("g_lang", "g_source", "r.rate", "r.bucket").agg(F.count(F.lit(1)).alias("n"))
     nothing = F.lit(None).cast("string")
     levels = F.explode(F.array(*(F.struct(F.lit(k).alias("level"), (F.col("g_lang") if k < 2 else nothing).alias("lang"), (F.col("g_source") if k < 1 else nothing).alias("source")) for k in range(3))))
     return base.withColumn("l", levels).groupBy("l.level", "l.lang", "l.source", "rate", "bucket").agg(F.sum("n").alias("n"))
@@ -84,23 +93,27 @@ def fences(sketch: DataFrame) -> DataFrame:
     pairs = F.sort_array(F.collect_list(F.struct("bucket", "n")))
     g = sketch.groupBy("level", "lang", "source", "rate").agg(pairs.alias("b"), F.sum("n").alias("docs"))
 
-    def quantile(num: int) -> Column:
-        step = lambda a, x: F.struct((a["cum"] + x["n"]).alias("cum"), F.when(a["hit"].isNull() & ((a["cum"] + x["n"]) * 4 >= F.col("docs") * num), x["bucket"]).otherwise(a["hit"]).alias("hit"))
+    def quantile(level: Column) -> Column:
+        step = lambda a, x: F.struct((a["cum"] + x["n"]).alias("cum"), F.when(a["hit"].isNull() & ((a["cum"] + x["n"]) * 1000 >= F.col("docs") * level), x["bucket"]).otherwise(a["hit"]).alias("hit"))
         return F.aggregate("b", F.struct(F.lit(0).cast("long").alias("cum"), F.lit(None).cast("long").alias("hit")), step, lambda a: a["hit"])
 
-    g = g.select("level", "lang", "source", "rate", "docs", bucket_edge(quantile(1), False).alias("q1"), bucket_edge(quantile(3), True).alias("q3"))
+    level = F.lit(None).cast("int")
+    for m, (at, _) in RATES.items():
+        level = F.when(F.col("rate") == m, at).otherwise(level)
+    low, high = lambda q: bucket_edge(quantile(q), False), lambda q: bucket_edge(quantile(q), True)
+    g = g.select("level", "lang", "source", "rate", "docs", low(F.lit(250)).alias("q1"), high(F.lit(750)).alias("q3"), low(1000 - level).alias("least"), high(level).alias("most"))
+    reach = 3 * (F.col("q3") - F.col("q1"))
     pick = []
-    for m, (margin, both) in RATES.items():
-        reach = F.greatest(3 * (F.col("q3") - F.col("q1")), F.lit(margin).cast("long"))
-        pick.append(F.max(F.when(F.col("rate") == m, F.col("q3") + reach)).alias(f"{m}_hi"))
+    for m, (_, both) in RATES.items():
+        pick.append(F.max(F.when(F.col("rate") == m, F.greatest(F.col("most"), F.col("q3") + reach))).alias(f"{m}_hi"))
         if both:
-            pick.append(F.max(F.when(F.col("rate") == m, F.col("q1") - reach)).alias(f"{m}_lo"))
+            pick.append(F.max(F.when(F.col("rate") == m, F.least(F.col("least"), F.col("q1") - reach))).alias(f"{m}_lo"))
     return g.groupBy("level", "lang", "source").agg(F.max("docs").alias("docs"), *pick)
 
 
-def group_fences(counted: DataFrame, lang: str, source: str, min_group: int = MIN_GROUP) -> DataFrame:
+def group_fences(counted: DataFrame, min_group: int = MIN_GROUP) -> DataFrame:
     """The fences that hold for each (language, source): its own, or the merged ones of its language, or of all."""
-    f = fences(sketches(counted, lang, source))
+    f = fences(sketches(counted))
     limits = [c for c in f.columns if c.endswith(("_hi", "_lo"))]
     part = lambda k: f.filter(F.col("level") == k).select(F.col("lang").alias(f"l{k}"), F.col("source").alias(f"s{k}"), F.col("docs").alias(f"d{k}"), F.struct(*limits).alias(f"f{k}"), F.lit(1).alias(f"one{k}"))
     own, by_lang, every = part(0), part(1), part(2)
@@ -109,35 +122,36 @@ def group_fences(counted: DataFrame, lang: str, source: str, min_group: int = MI
     return j.select(F.col("l0").alias("__f_lang"), F.col("s0").alias("__f_source"), best.alias("__f"))
 
 
-def judged(counted: DataFrame, lang: str = "lang", source: str = "source", min_group: int = MIN_GROUP, tag: str = "query") -> DataFrame:
+def judged(counted: DataFrame, min_group: int = MIN_GROUP, tag: str = "query") -> DataFrame:
     """The rows of :func:`with_counts` with booleans ``__base_failed`` and ``__kept``.
 
     Null texts have no words and fail the base rule; null languages or sources form groups of their own; repeated rows
-    are judged alike; an empty table gives an empty result; other columns pass through (names with ``__`` are ours).
-    ``counted`` is written once, so texts are counted once and never shuffled.
+    are judged alike; an empty table gives an empty result. ``counted`` is written once, so texts are counted once and
+    never shuffled.
     """
     counted = materialise(counted, tag)
-    f = group_fences(counted, lang, source, min_group)
-    j = counted.join(f, F.col(lang).eqNullSafe(F.col("__f_lang")) & F.col(source).eqNullSafe(F.col("__f_source")), "left")
-    q = F.col("__q")
-    failed = (q["n_words"] < 10) | (100 * q["n_repeat_words"] > 20 * q["n_words"])
-    inside = F.lit(True)
+    f = group_fences(counted, min_group)
+    j = counted.join(f, F.col("__lang").eqNullSafe(F.col("__f_lang")) & F.col("__source").eqNullSafe(F.col("__f_source")), "left")
+    q, inside = F.col("__q"), F.lit(True)
     for m, (_, both) in RATES.items():
         inside = inside & (q[m] <= F.col("__f")[f"{m}_hi"])
         if both:
             inside = inside & (q[m] >= F.col("__f")[f"{m}_lo"])
-    return j.select(*counted.columns, failed.alias("__base_failed"), (~failed & inside).alias("__kept"))
+    # A group without fences has no document that the base rule keeps.
+    return j.select(*counted.columns, base_failed().alias("__base_failed"), (~base_failed() & F.coalesce(inside, F.lit(False))).alias("__kept"))
 
 
 def quality_filter(docs: DataFrame, tag: str = "query") -> DataFrame:
-    """The rows of ``docs`` that keep all rules, with the columns of ``docs``."""
-    return judged(with_counts(docs), tag=tag).filter("__kept").select(*docs.columns)
+    """The rows of ``docs`` that keep all rules, with the columns of ``docs``, which may have any name.
+
+    Null and empty texts go; nulls, ties, repeated rows and empty tables otherwise as in :func:`judged`.
+    """
+    return judged(with_counts(docs), tag=tag).filter("__kept").select(*(F.col(f"__row.`{c}`").alias(c) for c in docs.columns))
 
 
 def quality_report(docs: DataFrame, tag: str = "query") -> DataFrame:
-    """doc_id, the counts, ``base_failed`` and ``kept`` for every row."""
-    counted = with_counts(docs.select("doc_id", "text", "lang", "source")).drop("text")
-    return judged(counted, tag=tag).select("doc_id", *(F.col("__q")[c].alias(c) for c in COUNTS), F.col("__base_failed").alias("base_failed"), F.col("__kept").alias("kept"))
+    """doc_id, the counts, ``base_failed`` and ``kept`` for every row; nulls and so on as in :func:`judged`."""
+    return judged(with_counts(docs, keep=("doc_id",)), tag=tag).select("__row.doc_id", *(F.col("__q")[c].alias(c) for c in COUNTS), F.col("__base_failed").alias("base_failed"), F.col("__kept").alias("kept"))
 
 
 ORACLE = """
@@ -153,24 +167,25 @@ c AS (SELECT w.doc_id, lang, source, len(w)::BIGINT AS n_words, length(array_to_
       FROM w LEFT JOIN r USING (doc_id)),
 v AS (SELECT *, n_symbols * 1000 // greatest(word_chars, 1) AS symbols, n_dup_lines * 1000 // greatest(n_lines, 1) AS lines,
              n_repeat_words * 1000 // greatest(n_words, 1) AS repeats, word_chars * 100 // greatest(n_words, 1) AS length FROM c),
+o AS (SELECT *, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed FROM v),
 u AS (SELECT lang, source, rate, CASE WHEN x < 32 THEN x ELSE (length(bin(x)) - 5) * 16 + (x >> (length(bin(x)) - 5)) END AS b
-      FROM (SELECT lang, source, unnest(['symbols', 'lines', 'repeats', 'length']) AS rate, unnest([symbols, lines, repeats, length]) AS x FROM v)),
+      FROM (SELECT lang, source, unnest(['symbols', 'lines', 'repeats', 'length']) AS rate, unnest([symbols, lines, repeats, length]) AS x FROM o WHERE NOT base_failed)),
 s AS (SELECT grouping(lang) + grouping(source) AS level, lang, source, rate, b, count(*) AS n FROM u
       GROUP BY GROUPING SETS ((lang, source, rate, b), (lang, rate, b), (rate, b))),
-k AS (SELECT *, sum(n) OVER (PARTITION BY level, lang, source, rate ORDER BY b) AS cum, sum(n) OVER (PARTITION BY level, lang, source, rate) AS docs FROM s),
-q AS (SELECT level, lang, source, rate, any_value(docs) AS docs, min(b) FILTER (WHERE cum * 4 >= docs) AS b1, min(b) FILTER (WHERE cum * 4 >= docs * 3) AS b3
-      FROM k GROUP BY ALL),
+k AS (SELECT *, CASE rate WHEN 'symbols' THEN 900 WHEN 'length' THEN 950 ELSE 990 END AS p,
+             1000 * sum(n) OVER (PARTITION BY level, lang, source, rate ORDER BY b) AS cum, sum(n) OVER (PARTITION BY level, lang, source, rate) AS docs FROM s),
+q AS (SELECT level, lang, source, rate, any_value(docs) AS docs, min(b) FILTER (WHERE cum >= docs * 250) AS b1, min(b) FILTER (WHERE cum >= docs * 750) AS b3,
+             min(b) FILTER (WHERE cum >= docs * (1000 - p)) AS bl, min(b) FILTER (WHERE cum >= docs * p) AS bh FROM k GROUP BY 1, 2, 3, 4),
 e AS (SELECT level, lang, source, rate, docs, CASE WHEN b1 < 32 THEN b1 ELSE (16 + b1 % 16) << (b1 // 16 - 1) END AS q1,
-             CASE WHEN b3 < 32 THEN b3 ELSE ((16 + b3 % 16) << (b3 // 16 - 1)) + (1::BIGINT << (b3 // 16 - 1)) - 1 END AS q3 FROM q),
-f AS (SELECT level, lang, source, any_value(docs) AS docs,
-             max(q3 + greatest(3 * (q3 - q1), 50)) FILTER (WHERE rate = 'symbols') AS symbols_hi, max(q3 + greatest(3 * (q3 - q1), 400)) FILTER (WHERE rate = 'lines') AS lines_hi,
-             max(q3 + greatest(3 * (q3 - q1), 200)) FILTER (WHERE rate = 'repeats') AS repeats_hi, max(q3 + greatest(3 * (q3 - q1), 400)) FILTER (WHERE rate = 'length') AS length_hi,
-             max(q1 - greatest(3 * (q3 - q1), 400)) FILTER (WHERE rate = 'length') AS length_lo FROM e GROUP BY 1, 2, 3),
+             CASE WHEN b3 < 32 THEN b3 ELSE ((16 + b3 % 16) << (b3 // 16 - 1)) + (1::BIGINT << (b3 // 16 - 1)) - 1 END AS q3,
+             CASE WHEN bl < 32 THEN bl ELSE (16 + bl % 16) << (bl // 16 - 1) END AS ql,
+             CASE WHEN bh < 32 THEN bh ELSE ((16 + bh % 16) << (bh // 16 - 1)) + (1::BIGINT << (bh // 16 - 1)) - 1 END AS qh FROM q),
+h AS (SELECT level, lang, source, rate, docs, greatest(qh, q3 + 3 * (q3 - q1)) AS hi, least(ql, q1 - 3 * (q3 - q1)) AS lo FROM e),
+f AS (SELECT level, lang, source, any_value(docs) AS docs, max(hi) FILTER (WHERE rate = 'symbols') AS symbols_hi, max(hi) FILTER (WHERE rate = 'lines') AS lines_hi,
+             max(hi) FILTER (WHERE rate = 'repeats') AS repeats_hi, max(hi) FILTER (WHERE rate = 'length') AS length_hi, max(lo) FILTER (WHERE rate = 'length') AS length_lo FROM h GROUP BY 1, 2, 3),
 b AS (SELECT a.lang, a.source, CASE WHEN a.docs >= 200 THEN a WHEN l.docs >= 200 THEN l ELSE x END AS f
-      FROM (FROM f WHERE level = 0) a JOIN (FROM f WHERE level = 1) l ON a.lang IS NOT DISTINCT FROM l.lang JOIN (FROM f WHERE level = 2) x ON true),
-o AS (SELECT v.*, n_words < 10 OR 100 * n_repeat_words > 20 * n_words AS base_failed, f
-      FROM v JOIN b ON v.lang IS NOT DISTINCT FROM b.lang AND v.source IS NOT DISTINCT FROM b.source)
-SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       NOT base_failed AND symbols <= f.symbols_hi AND lines <= f.lines_hi AND repeats <= f.repeats_hi AND length BETWEEN f.length_lo AND f.length_hi AS kept
-FROM o
+      FROM (FROM f WHERE level = 0) a JOIN (FROM f WHERE level = 1) l ON a.lang IS NOT DISTINCT FROM l.lang JOIN (FROM f WHERE level = 2) x ON true)
+SELECT o.doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
+       NOT base_failed AND coalesce(symbols <= f.symbols_hi AND lines <= f.lines_hi AND repeats <= f.repeats_hi AND length BETWEEN f.length_lo AND f.length_hi, false) AS kept
+FROM o LEFT JOIN b ON o.lang IS NOT DISTINCT FROM b.lang AND o.source IS NOT DISTINCT FROM b.source
 """
