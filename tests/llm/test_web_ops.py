@@ -83,6 +83,74 @@ def test_copies_and_shared_passages_keep_their_text(spark):
     assert [got[k] for k in (50, 51, 52)] == ["one", "two", "three"]
 
 
+PLAIN = [
+    ("<article><h1>T</h1><p>first</p><div class='alert-box'><p>second</p></div><figure class='promo'>third</figure><p id='related-work'>fourth</p></article>", "T\n\nfirst\n\nsecond\n\nthird\n\nfourth"),
+    ("<article>teaser</article><div id='content'>body</div>", "teaser\n\nbody"),
+    ("<article><p>text</p><article>a reader</article></article><div class='ad'>buy</div><nav>menu</nav>", "text"),
+]
+
+
+@pytest.mark.parametrize("html,text", PLAIN)
+def test_articles_are_not_cut(spark, html, text):
+    got = main_text.main_text(spark.createDataFrame([(1, "http://h/1", html)], "page_id bigint, url string, html string")).first()
+    assert (got.text, got.n_chars) == (text, len(text))
+
+
+def test_long_alignments_take_linear_space(monkeypatch):
+    rng = np.random.default_rng(3)
+    for n, m, kinds in ((300, 280, 5), (500, 40, 300), (64, 700, 40)):
+        a, b = rng.integers(0, kinds, n).tolist(), rng.integers(0, kinds, m).tolist()
+        monkeypatch.setattr(main_text, "TABLE", 1 << 40)
+        whole = main_text.common(a, b)
+        monkeypatch.setattr(main_text, "TABLE", 64)
+        halved = main_text.common(a, b)
+        assert len(halved) == len(whole) and all(a[i] == b[j] for i, j in halved)
+        assert all(p[0] < q[0] and p[1] < q[1] for p, q in zip(halved, halved[1:], strict=False))
+
+
+def test_differencing_against_brute_force(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    shared = [f"shared {k}" for k in range(6)]
+    rows, n = [], 0
+    for h in range(3):
+        for k in rng.permutation(23 if h else 2).tolist():  # one host has too few pages
+            lines = [x for x in shared if rng.random() < 0.8] + [f"own {h} {k}"] + [x for x in shared[::-1] if rng.random() < 0.3]
+            rows.append((n, f"http://h{h}.org/{'ab'[k % 2]}/p{k:03}", lines))
+            n += 1
+    rows += [(n, rows[5][1], rows[5][2]), (n + 1, rows[9][1] + "?again", ["another capture", *rows[9][2]])]
+    want = {}
+    for host in range(3):
+        own = [r for r in rows if r[1].startswith(f"http://h{host}")]
+        first = {}  # lines -> the first address with them
+        for _, url, lines in own:
+            u = url.split("?")[0]
+            first[tuple(lines)] = min(first.get(tuple(lines), u), u)
+        order = sorted(set(first.values()))
+        at = {}
+        for i, url, lines in own:
+            at.setdefault(first[tuple(lines)], []).append((i, lines))
+        for _, url, lines in own:
+            k = order.index(first[tuple(lines)])
+            mates = [order[j] for j in (k - 1, k + 1, k - 2, k + 2) if 0 <= j < len(order)][:2]
+            for i, _, x in own:
+                if x is lines:
+                    hit = [{p for p, _ in main_text.common(lines, min(at[mate])[1])} for mate in mates]
+                    gone = set.intersection(*hit) if len(hit) == 2 else set()
+                    want[i] = "\n\n".join(t for p, t in enumerate(lines) if p not in gone)
+    df = spark.createDataFrame([(i, u, "".join(f"<div>{x}</div>" for x in lines)) for i, u, lines in rows], "page_id bigint, url string, html string")
+    for cell, parts in ((512, 2), (3, 7), (4, 1)):
+        monkeypatch.setattr(main_text, "CELL", cell)
+        got = {r.page_id: r.text for r in main_text.main_text(df.repartition(parts)).collect()}
+        assert {k: v for k, v in got.items() if v != want[k]} == {}, cell
+
+
+def test_a_very_long_page_and_many_lines(spark):
+    long = "".join(f"<p>line {i}</p>" for i in range(20_000))
+    rows = [(1, "http://h/1", long), (2, "http://h/2", long + "<p>x</p>"), (3, "http://h/3", "<p>line 7</p><p>y</p>"), (4, "http://h/4", "<p>line 7</p>" + "z " * 100_000)]
+    got = {r.page_id: r.text for r in main_text.main_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert got[1].count("\n\n") == 19_998 and "line 7\n" not in got[1] and got[3] == "y" and len(got[4]) == 199_999
+
+
 def test_revisits(spark):
     t0 = 1_700_000_000
     rows = [
