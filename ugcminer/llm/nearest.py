@@ -5,7 +5,8 @@ each vector, its largest component over 127) and, for each vector, the norm of i
 queries against a block of candidates. The product of the codes differs from the inner product by at most
 |e_q| |c'| + |q| |e_c| (e: error, c': decoded candidate), so every candidate has a lower and an upper bound. A query's
 threshold is its k-th largest lower bound so far; candidates whose upper bound reaches it are multiplied again in double
-precision and go to the query's heap. Heaps of the same query are merged at the end.
+precision and go to the query's heap. Heaps of the same query are merged at the end. The originals travel with the codes, in
+their own type: where many vectors are equal, so are their bounds, and survivors can only be told apart in the tile.
 
 Tiles are dealt to a grid of tasks by an equi-join on the stripe number: each task sees a bounded share of the queries,
 and memory does not depend on the number of candidates. Nothing is broadcast. The result is exact at any size.
@@ -21,6 +22,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ugcminer.plans.runtime import ship
 
@@ -32,9 +34,15 @@ SLACK = 1e-9  # relative; above the rounding errors of the bounds themselves
 def quantise(x: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """int8 codes, scales and error norms of rows."""
     top = np.abs(x).max(axis=1)
-    scale = np.where(top > 0, top / 127, 1.0)
-    code = np.rint(x / scale[:, None]).astype(np.int8)
-    return code, scale, np.sqrt(((x - code * scale[:, None]) ** 2).sum(axis=1))
+    scale = np.where(top / 127 > 0, top / 127, 1.0)
+    units = x / scale[:, None]
+    code = np.clip(np.rint(units), -127, 127).astype(np.int8)
+    return code, scale, scale * np.sqrt(((units - code) ** 2).sum(axis=1))  # squares of units don't overflow
+
+
+def norms(x: np.ndarray) -> np.ndarray:
+    top = np.abs(x).max(axis=1, initial=0)
+    return top * np.sqrt(((x / np.where(top > 0, top, 1.0)[:, None]) ** 2).sum(axis=1))
 
 
 def usable(vector: str) -> Column:
@@ -44,15 +52,20 @@ def usable(vector: str) -> Column:
     return v.isNotNull() & (F.size(v) > 0) & ~F.coalesce(bad, F.lit(True)) & F.coalesce(F.exists(v, lambda x: x != 0), F.lit(False))
 
 
+def stored_type(rows: DataFrame) -> str:
+    return "<f4" if isinstance(rows.schema["v"].dataType.elementType, T.FloatType) else "<f8"
+
+
 def blocks(rows: DataFrame, size: int) -> DataFrame:
-    """dim, ids, data (doubles), code, scale, error: vectors of one partition and dimension, ``size`` to a block."""
+    """dim, ids, data (in the type of ``v``), code, scale, error: vectors of one partition and dimension, ``size`` to a block."""
+    kind = stored_type(rows)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: dict[int, tuple[list[np.ndarray], list[np.ndarray]]] = {}
 
         def out(dim: int, ids: np.ndarray, x: np.ndarray) -> pa.RecordBatch:
             code, scale, error = quantise(x)
-            parts = {"ids": ids.astype("<i8"), "data": x.astype("<f8"), "code": code, "scale": scale.astype("<f8"), "error": error.astype("<f8")}
+            parts = {"ids": ids.astype("<i8"), "data": x.astype(kind), "code": code, "scale": scale.astype("<f8"), "error": error.astype("<f8")}
             return pa.RecordBatch.from_pydict({"dim": pa.array([dim], pa.int32())} | {n: pa.array([v.tobytes()], pa.binary()) for n, v in parts.items()})
 
         for b in batches:
@@ -82,10 +95,10 @@ def blocks(rows: DataFrame, size: int) -> DataFrame:
 
 
 class Block:
-    def __init__(self, row: dict, side: str):
+    def __init__(self, row: dict, side: str, kind: str):
         read = lambda n, t: np.frombuffer(row[f"{side}_{n}"], t)
         self.ids, self.scale, self.error = read("ids", "<i8"), read("scale", "<f8"), read("error", "<f8")
-        self.data = read("data", "<f8").reshape(len(self.ids), -1)
+        self.data = read("data", kind).reshape(len(self.ids), -1).astype(np.float64)
         self.code = read("code", np.int8).reshape(len(self.ids), -1)
 
 
@@ -96,28 +109,39 @@ class Heaps:
         self.q, self.k = queries, k
         self.heaps: list[list[tuple[float, int]]] = [[] for _ in queries.ids]
         self.codes = queries.code.astype(np.float32)
-        self.norm = np.sqrt((queries.data**2).sum(axis=1))
+        self.norm = norms(queries.data)
 
     def add(self, c: Block) -> None:
         """A tile: bounds from the codes (sums of products of codes stay exact in float32 up to 1,040 dimensions)."""
         exact = np.float32 if self.codes.shape[1] <= 1040 else np.float64
-        near = (self.codes.astype(exact) @ c.code.astype(exact).T).astype(np.float64) * self.q.scale[:, None] * c.scale
-        decoded = np.sqrt(((c.code * c.scale[:, None]) ** 2).sum(axis=1))
-        width = self.q.error[:, None] * decoded + self.norm[:, None] * c.error
-        width += SLACK * (np.abs(near) + width)
-        other = self.q.ids[:, None] != c.ids
-        lower = np.where(other, near - width, -np.inf)
-        n = lower.shape[1]
-        floor = np.partition(lower, n - self.k, axis=1)[:, n - self.k] if n >= self.k else np.full(len(lower), -np.inf)
-        floor = np.maximum(floor, [h[0][0] if len(h) == self.k else -np.inf for h in self.heaps])
-        row, col = np.nonzero((near + width >= floor[:, None]) & other)
-        score = np.einsum("ij,ij->i", self.q.data[row], c.data[col])
-        keep = score >= floor[row] - SLACK * np.abs(floor[row])
+        with np.errstate(over="ignore", invalid="ignore"):
+            near = (self.codes.astype(exact) @ c.code.astype(exact).T).astype(np.float64) * (self.q.scale[:, None] * c.scale)
+            decoded = c.scale * np.sqrt((c.code.astype(np.float64) ** 2).sum(axis=1))
+            width = self.q.error[:, None] * decoded + self.norm[:, None] * c.error
+            width += SLACK * (np.abs(near) + width)
+            bounded = np.isfinite(near) & np.isfinite(width)  # beyond the range of doubles nothing is left out
+            other = self.q.ids[:, None] != c.ids
+            lower = np.where(other & bounded, near - width, -np.inf)
+            lower = lower[:, np.unique(c.ids, return_index=True)[1]]  # rows of one id are one candidate
+            n = lower.shape[1]
+            floor = np.partition(lower, n - self.k, axis=1)[:, n - self.k] if n >= self.k else np.full(len(lower), -np.inf)
+            floor = np.maximum(floor, [h[0][0] if len(h) == self.k else -np.inf for h in self.heaps])
+            row, col = np.nonzero(((near + width >= floor[:, None]) | ~bounded) & other)
+            score = np.einsum("ij,ij->i", self.q.data[row], c.data[col])
+        score[np.isnan(score)] = -np.inf
+        keep = score >= np.where(np.isfinite(floor), floor - SLACK * np.abs(floor), floor)[row]
         for r, s, i in zip(row[keep].tolist(), score[keep].tolist(), c.ids[col[keep]].tolist(), strict=True):
             h = self.heaps[r]
-            if len(h) < self.k:
+            if len(h) == self.k and (s, -i) <= h[0]:
+                continue
+            old = next((x for x in h if x[1] == -i), None)
+            if old is not None:
+                if s > old[0]:
+                    h[h.index(old)] = (s, -i)
+                    heapq.heapify(h)
+            elif len(h) < self.k:
                 heapq.heappush(h, (s, -i))
-            elif (s, -i) > h[0]:
+            else:
                 heapq.heapreplace(h, (s, -i))
 
     def rows(self) -> pa.RecordBatch:
@@ -130,8 +154,9 @@ def block_join(queries: DataFrame, rows: DataFrame, k: int = K, query_block: int
     """query_id, rank, vec_id, score: for each of ``queries`` (id, v) its k best of ``rows`` (id, v) with another id.
 
     The grid has about the square root of the number of blocks of either side as its stripes. Equal scores are ordered
-    by id. Null ids take no part; an id that occurs twice is two candidates; vectors only meet
-    those of their own dimension; an empty side gives an empty result.
+    by id. Null ids take no part; rows of one id are one query and one candidate, of which the best score counts; vectors
+    only meet those of their own dimension; an empty side gives an empty result. Products beyond the range of doubles are
+    infinite, and sums that are no number come last, as minus infinity.
     """
     ship(rows.sparkSession)
     names = ("ids", "data", "code", "scale", "error")
@@ -143,6 +168,8 @@ def block_join(queries: DataFrame, rows: DataFrame, k: int = K, query_block: int
     c = blocks(rows, row_block).withColumns({"high": F.explode(F.sequence(F.lit(0), F.lit(high - 1))), "wide": number(wide)})
     tiles = side(q, "q").join(side(c, "c").hint("merge"), ["dim", "high", "wide"]).drop("dim", "high", "wide")
 
+    q_kind, c_kind = stored_type(queries), stored_type(rows)
+
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now, heaps = None, None
         for b in batches:
@@ -150,12 +177,12 @@ def block_join(queries: DataFrame, rows: DataFrame, k: int = K, query_block: int
                 if row["q_ids"] != now:
                     if heaps is not None:
                         yield heaps.rows()
-                    now, heaps = row["q_ids"], Heaps(Block(row, "q"), k)
-                heaps.add(Block(row, "c"))
+                    now, heaps = row["q_ids"], Heaps(Block(row, "q", q_kind), k)
+                heaps.add(Block(row, "c", c_kind))
         if heaps is not None:
             yield heaps.rows()
 
-    found = tiles.mapInArrow(kernel, "query_id long, vec_id long, score double")
+    found = tiles.mapInArrow(kernel, "query_id long, vec_id long, score double").groupBy("query_id", "vec_id").agg(F.max("score").alias("score"))
     best = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(best)).filter(F.col("rank") <= k).select("query_id", F.col("rank").cast("int"), "vec_id", "score")
 
