@@ -28,6 +28,25 @@ def test_neighbours_against_brute_force(spark):
     assert nearest.embedding_neighbours(df.limit(0)).count() == 0
 
 
+def test_repeated_rows_and_overflow_against_brute_force(spark):
+    rng = np.random.default_rng(14)
+    rows = [(i, (rng.normal(size=4) * 10.0 ** rng.choice([-160, 0, 150, 153, 200])).tolist()) for i in range(60)]
+    rows += [rows[k] for k in (0, 0, 20, 33, 34, 35)] + [(33, [5.0, 5.0, 5.0, 5.0]), (40, [1e3, -1e3, 0.0, 1.0])]
+    got = {}
+    for r in nearest.embedding_neighbours(spark.createDataFrame(rows, "vec_id bigint, embedding array<double>").repartition(3)).orderBy("query_id", "rank").collect():
+        got.setdefault(r.query_id, []).append((r.vec_id, r.score))
+    with np.errstate(all="ignore"):
+        for q in (0, 20, 40):
+            score = {}
+            for i, v in rows:
+                for j, w in rows:
+                    if i == q and j != q:
+                        s = np.einsum("i,i->", np.array(v), np.array(w))
+                        score[j] = max(score.get(j, -np.inf), -np.inf if np.isnan(s) else s)
+            want = sorted(score.items(), key=lambda x: (-x[1], x[0]))[:20]
+            assert [i for i, _ in got[q]] == [i for i, _ in want] and np.allclose([s for _, s in got[q]], [s for _, s in want], rtol=1e-12)
+
+
 @settings(max_examples=40, deadline=None)
 @given(st.lists(st.lists(st.floats(-1e3, 1e3, width=32), min_size=5, max_size=5), min_size=2, max_size=12))
 def test_bounds_hold(rows):
@@ -198,6 +217,48 @@ def test_warc_round_trip(spark, tmp_path):
         assert (r.type, r.uri, r.ts, r.status, r.headers, bytes(r.payload)) == (w["type"], w["uri"], w["ts"], w["status"], w["headers"], w["payload"])
 
 
+def test_broken_records_cost_only_themselves():
+    good = lambda k, **more: {"record_id": f"r{k}", "type": "response", "uri": "http://a/", "ts": 1_700_000_000 + k, "status": 200, "headers": {"etag": str(k)}, "payload": b"p" * k} | more
+    one = [revisits.warc_bytes([good(k)], False) for k in range(5)]
+    wrong = one[1].replace(b"WARC-Date", b"WARC-Nothing"), one[2].replace(b"Content-Length: ", b"Content-Length: 99999")
+    found = [r["record_id"] if r["error"] is None else "-" for r in revisits.parse_warc(one[0] + wrong[0] + wrong[1] + b"noise\r\n" + one[3] + one[4])]
+    assert [x for x in found if x != "-"] == ["r0", "r3", "r4"] and found.count("-") == 2
+    packed = [revisits.warc_bytes([good(k)]) for k in range(4)]
+    spoilt = packed[1][:12] + bytes([packed[1][12] ^ 255]) + packed[1][13:]
+    found = [r["record_id"] if r["error"] is None else "-" for r in revisits.parse_warc(packed[0] + spoilt + packed[2] + packed[3][:-30])]
+    assert "r0" in found and "r2" in found and found[-1] == "-"
+    assert [r["record_id"] for r in revisits.parse_warc(revisits.gzip.compress(b"".join(one)))] == [f"r{k}" for k in range(5)]
+    assert list(revisits.parse_warc(b"")) == []
+    http = b"HTTP/1.1 200 -\r\netag: 1\r\n  more\r\n\tand more\r\n\r\nbody"
+    record = b"WARC/1.1\r\nWARC-Type: response\r\nWARC-Record-ID: f\r\nWARC-Date: 2024-01-01T00:00:00Z\r\nContent-Length: %d\r\n\r\n" % len(http)
+    r = next(revisits.parse_warc(record + http))
+    assert r["headers"] == {"etag": "1 more and more"} and r["payload"] == b"body" and r["digest"].startswith("sha1:")
+
+
+def test_only_not_modified_revisits_of_whole_responses(spark):
+    t0 = 1_700_000_000
+    same, not_modified = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest", revisits.NOT_MODIFIED
+    rows = [
+        ("r1", "response", None, "http://a/x", t0, 200, {}, "d1"), ("r2", "response", None, "http://a/x", t0 + 10, 404, {}, "d2"), ("r3", "response", None, "http://a/x", t0 + 11, 206, {}, "d3"),
+        ("r4", "response", None, "http://a/x", t0 + 12, 500, {}, "d4"), ("r5", "response", None, "http://a/x", t0 + 13, None, {}, "d5"),
+        ("v1", "revisit", not_modified, "http://a/x", t0 + 20, 304, {}, None), ("v2", "revisit", same, "http://a/x", t0 + 20, 200, {}, "d1"), ("v3", "revisit", same, "http://a/x", t0 + 20, 304, {}, "d1"),
+        ("v4", "revisit", None, "http://a/x", t0 + 20, 200, {}, None), ("v5", "revisit", not_modified, "http://a/x", t0 + 20, None, None, None), ("v6", "revisit", None, "http://a/x", t0 + 20, None, None, None),
+    ]
+    df = spark.createDataFrame(rows, "record_id string, type string, profile string, uri string, ts bigint, status int, headers map<string,string>, digest string")
+    got = {r.record_id: (r.outcome, r.response_id, r.digest) for r in revisits.resolve_revisits(df).collect()}
+    assert got == {"v1": ("resolved", "r1", "d1"), "v5": ("resolved", "r1", "d1"), **{f"v{k}": ("other", None, None) for k in (2, 3, 4, 6)}}
+
+
+def test_records_read_from_files_resolve(spark, tmp_path):
+    big = "x" * 3_000_000  # a payload of several chunks
+    rows = [(1, "http://h/1", big), (2, None, None), (3, "http://h/3", "")]
+    pages = spark.createDataFrame(rows, "page_id bigint, url string, html string")
+    read = revisits.warc_captures(pages)
+    assert {r.n for r in read.filter("type = 'response'").select(F.length("payload").alias("n")).collect()} == {3_000_000, 0}
+    a, b = (sorted(map(repr, revisits.revisit_report(pages.filter("url IS NOT NULL"), through).collect())) for through in (True, False))
+    assert a == b and len(a) == 2
+
+
 @pytest.mark.parametrize("name", sorted(oracle_sql()))
 def test_sql_twins(spark, name):
     import duckdb

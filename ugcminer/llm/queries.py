@@ -61,13 +61,18 @@ def op8_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
     return revisits.revisit_report(load(spark, sf_dir, "pages"))
 
 
+def warc_revisits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same as op8_revisits, with the records written as WARC files and read back."""
+    return revisits.revisit_report(load(spark, sf_dir, "pages"), through_files=True)
+
+
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules.quality_report(load(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {f.__name__: f for f in (op1_nearest, op2_language_id, op3_simhash, op4_source_mixing, op5_token_counts, op6_quality_model, op7_packing, op8_revisits, op9_quality_rules, op10_main_text, pages_language_id)}
+    return {f.__name__: f for f in (op1_nearest, op2_language_id, op3_simhash, op4_source_mixing, op5_token_counts, op6_quality_model, op7_packing, op8_revisits, op9_quality_rules, op10_main_text, pages_language_id, warc_revisits)}
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op4_source_mixing": source_mixing.ORACLE, "op8_revisits": revisits.ORACLE, "op9_quality_rules": quality_rules.ORACLE}
+    return {"op4_source_mixing": source_mixing.ORACLE, "op8_revisits": revisits.ORACLE, "warc_revisits": revisits.ORACLE, "op9_quality_rules": quality_rules.ORACLE}

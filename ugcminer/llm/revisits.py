@@ -7,9 +7,11 @@ of an earlier slot. A URL with a third of all captures is thus spread over its s
 
 from __future__ import annotations
 
+import base64
 import gzip
-import io
+import hashlib
 import re
+import zlib
 from collections.abc import Iterable, Iterator
 from datetime import UTC, datetime
 
@@ -19,55 +21,136 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from ugcminer.functions.urls import canonical
+from ugcminer.llm.token_counts import slices
 from ugcminer.plans.runtime import ship
 
 SLOT = 3600
+#: Fixed value: profile of a revisit that the server answered with 304.
+NOT_MODIFIED = "http://netpreserve.org/warc/1.1/revisit/server-not-modified"
 #: Fields of a 304 that never replace stored ones: about the connection, or about the stored payload (fixed values).
 NOT_MERGED = ("connection", "keep-alive", "proxy-authenticate", "proxy-authentication-info", "proxy-authorization", "proxy-connection", "te", "trailer", "transfer-encoding", "upgrade", "content-encoding", "content-length", "content-range", "content-type")
 RECORD = T.StructType([
-    T.StructField("record_id", T.StringType()), T.StructField("type", T.StringType()), T.StructField("uri", T.StringType()), T.StructField("ts", T.LongType()), T.StructField("status", T.IntegerType()),
-    T.StructField("headers", T.MapType(T.StringType(), T.StringType())), T.StructField("payload", T.BinaryType()), T.StructField("error", T.StringType()),
+    T.StructField("record_id", T.StringType()), T.StructField("type", T.StringType()), T.StructField("profile", T.StringType()), T.StructField("uri", T.StringType()), T.StructField("ts", T.LongType()), T.StructField("status", T.IntegerType()),
+    T.StructField("headers", T.MapType(T.StringType(), T.StringType())), T.StructField("digest", T.StringType()), T.StructField("payload", T.BinaryType()), T.StructField("error", T.StringType()),
 ])
+CHUNK = 1 << 20
+
+
+class Source:
+    """Lines and bytes of a plain file, or of one gzip member, which is inflated as it is read."""
+
+    def __init__(self, data: bytes, at: int = 0, packed: bool = False):
+        self.data, self.at, self.held, self.end = data, at, b"", False
+        self.inflate = zlib.decompressobj(31) if packed else None
+
+    def _more(self) -> bool:
+        if self.end:
+            return False
+        part = self.data[self.at : self.at + CHUNK]
+        if self.inflate is None:
+            self.at += len(part)
+            self.end = not part
+        else:
+            out = self.inflate.decompress(part)
+            self.at += len(part) - len(self.inflate.unused_data)
+            self.end = self.inflate.eof
+            if not part and not self.end:
+                self.end = True
+                raise zlib.error("the member is cut off")
+            part = out
+        self.held += part
+        return True
+
+    def readline(self) -> bytes:
+        seen = 0
+        while (k := self.held.find(b"\n", seen)) < 0:
+            seen = len(self.held)
+            if not self._more():
+                k = len(self.held) - 1
+                break
+        line, self.held = self.held[: k + 1], self.held[k + 1 :]
+        return line
+
+    def read(self, n: int) -> bytes:
+        while len(self.held) < n and self._more():
+            pass
+        out, self.held = self.held[:n], self.held[n:]
+        return out
+
+    def push(self, data: bytes) -> None:
+        self.held = data + self.held
 
 
 def parse_warc(data: bytes) -> Iterator[dict]:
-    """Records of a WARC file, plain or gzipped by member. A broken tail gives one row with ``error`` set."""
-    stream = io.BytesIO(gzip.decompress(data) if data[:2] == b"\x1f\x8b" else data)
-    while True:
-        line = stream.readline()
-        if not line:
+    """Records of a WARC file, plain or gzipped by member, of which one is inflated at a time.
+
+    A broken record gives one row with ``error`` set; reading goes on at the next line that starts a record, or in a
+    gzipped file at the next member.
+    """
+    if data[:2] != b"\x1f\x8b":
+        yield from _records(Source(data))
+        return
+    at = 0
+    while at < len(data):
+        member = Source(data, at, True)
+        try:
+            yield from _records(member)
+            at = member.at
+        except zlib.error as e:
+            yield dict.fromkeys(RECORD.names) | {"error": f"{type(e).__name__}: {e}"}
+            at += 1
+        at = data.find(b"\x1f\x8b\x08", at)
+        if at < 0:
             return
-        if not line.strip():
+
+
+def _records(stream: Source) -> Iterator[dict]:
+    lost = False
+    while line := stream.readline():
+        if not line.startswith(b"WARC/"):
+            if line.strip() and not lost:
+                lost = True
+                yield dict.fromkeys(RECORD.names) | {"error": "ValueError: no record starts here"}
             continue
+        lost = False
         row = dict.fromkeys(RECORD.names)
+        body = b""
         try:
-            if not line.startswith(b"WARC/"):
-                raise ValueError("no record starts here")
             head = _fields(stream)
-            body = stream.read(size := int(head["content-length"]))
+            body = stream.read(size := max(0, int(head["content-length"])))
             if len(body) < size:
                 raise ValueError("the record is cut off")
             stamp = datetime.fromisoformat(head["warc-date"].replace("Z", "+00:00"))
-            row |= {"record_id": head.get("warc-record-id"), "type": head.get("warc-type"), "uri": head.get("warc-target-uri", "").strip("<>") or None, "ts": int(stamp.replace(tzinfo=stamp.tzinfo or UTC).timestamp())}
+            row |= {"record_id": head.get("warc-record-id"), "type": head.get("warc-type"), "profile": head.get("warc-profile"), "uri": head.get("warc-target-uri", "").strip("<>") or None, "ts": int(stamp.replace(tzinfo=stamp.tzinfo or UTC).timestamp())}
+            row["digest"] = head.get("warc-payload-digest")
             if row["type"] in ("response", "revisit") and body.startswith(b"HTTP/"):
-                http = io.BytesIO(body)
+                http = Source(body)
                 m = re.match(rb"HTTP/\S+\s+(\d{3})", http.readline())
-                row |= {"status": int(m[1]) if m else None, "headers": _fields(http), "payload": http.read()}
+                row |= {"status": int(m[1]) if m else None, "headers": _fields(http), "payload": http.read(len(body))}
             else:
                 row["payload"] = body
+            if row["type"] == "response" and row["digest"] is None:
+                row["digest"] = "sha1:" + base64.b32encode(hashlib.sha1(row["payload"]).digest()).decode()
         except (ValueError, KeyError) as e:
+            stream.push(body)  # a wrong length may have taken in the next records
+            lost = True
             yield row | {"error": f"{type(e).__name__}: {e}"}
-            return
+            continue
         yield row
 
 
-def _fields(stream: io.BytesIO) -> dict[str, str]:
-    """Header fields up to an empty line: names in lower case, repeated ones joined by commas."""
+def _fields(stream: Source) -> dict[str, str]:
+    """Header fields up to an empty line: names in lower case, repeated ones joined by commas, folded lines by a space."""
     found: dict[str, str] = {}
+    last = None
     while (line := stream.readline()).strip():
-        name, _, value = line.decode("utf-8", "replace").partition(":")
-        name, value = name.strip().lower(), value.strip()
-        found[name] = f"{found[name]}, {value}" if name in found else value
+        text = line.decode("utf-8", "replace")
+        if text[0] in " \t" and last is not None:
+            found[last] = f"{found[last]} {text.strip()}".strip()
+            continue
+        name, _, value = text.partition(":")
+        last, value = name.strip().lower(), value.strip()
+        found[last] = f"{found[last]}, {value}" if last in found else value
     return found
 
 
@@ -75,25 +158,45 @@ def warc_bytes(records: Iterable[dict], compress: bool = True) -> bytes:
     """A WARC file of response and revisit rows; what :func:`parse_warc` reads back."""
     out = []
     for r in records:
-        head = f"HTTP/1.1 {r['status']} -\r\n" + "".join(f"{k}: {v}\r\n" for k, v in r["headers"].items()) + "\r\n"
+        head = f"HTTP/1.1 {r['status']} -\r\n" + "".join(f"{k}: {v}\r\n" for k, v in (r["headers"] or {}).items()) + "\r\n"
         body = head.encode() + (r["payload"] or b"")
         stamp = datetime.fromtimestamp(r["ts"], UTC).strftime("%Y-%m-%dT%H:%M:%SZ")
-        lead = f"WARC/1.1\r\nWARC-Type: {r['type']}\r\nWARC-Record-ID: {r['record_id']}\r\nWARC-Date: {stamp}\r\nWARC-Target-URI: {r['uri']}\r\nContent-Length: {len(body)}\r\n\r\n"
+        lead = f"WARC/1.1\r\nWARC-Type: {r['type']}\r\nWARC-Record-ID: {r['record_id']}\r\nWARC-Date: {stamp}\r\nWARC-Target-URI: {r['uri'] or ''}\r\n"
+        lead += "".join(f"{name}: {r[key]}\r\n" for name, key in (("WARC-Profile", "profile"), ("WARC-Payload-Digest", "digest")) if r.get(key)) + f"Content-Length: {len(body)}\r\n\r\n"
         record = lead.encode() + body + b"\r\n\r\n"
         out.append(gzip.compress(record) if compress else record)
     return b"".join(out)
 
 
+def warc_files(records: DataFrame) -> DataFrame:
+    """``content``: the records (columns of ``RECORD`` but error; profile may be absent) as gzipped WARC files of one Arrow batch each."""
+    ship(records.sparkSession)
+
+    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for b in slices(whole, "payload", 16 << 20):
+                rows = [r | {"headers": dict(r["headers"] or ())} for r in b.to_pylist()]
+                yield pa.RecordBatch.from_pydict({"content": pa.array([warc_bytes(rows)], pa.binary())})
+
+    kept = [F.col("record_id").cast("string").alias("record_id"), *(F.col(c) for c in ("type", "profile", "uri", "ts", "status", "headers", "digest") if c in records.columns), F.coalesce("payload", F.lit(b"")).alias("payload")]
+    return records.select(*kept).mapInArrow(kernel, "content binary")
+
+
 def read_warc(spark: SparkSession, path: str) -> DataFrame:
-    """Records of all WARC files under ``path``; a task holds one file at a time."""
-    ship(spark)
+    """Records of all WARC files under ``path``; a task holds one file, as it is stored, at a time."""
+    return records_of(spark.read.format("binaryFile").load(path).select("content"))
+
+
+def records_of(files: DataFrame) -> DataFrame:
+    """Records (``RECORD``) of WARC files held in a binary column ``content``."""
+    ship(files.sparkSession)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for k in range(b.num_rows):
                 rows: list[dict] = []
                 held = 0
-                for r in parse_warc(b.column("content")[k].as_py()):
+                for r in parse_warc(b.column("content")[k].as_py() or b""):
                     rows.append(r | {"headers": list(r["headers"].items()) if r["headers"] is not None else None})
                     held += len(r["payload"] or b"")
                     if held > 16 << 20:
@@ -102,7 +205,7 @@ def read_warc(spark: SparkSession, path: str) -> DataFrame:
                 if rows:
                     yield _batch(rows)
 
-    return spark.read.format("binaryFile").load(path).select("content").mapInArrow(kernel, RECORD)
+    return files.mapInArrow(kernel, RECORD)
 
 
 def _batch(rows: list[dict]) -> pa.RecordBatch:
@@ -124,15 +227,18 @@ def _weak(etag: Column) -> Column:
 def resolve_revisits(records: DataFrame, slot: int = SLOT) -> DataFrame:
     """Each revisit with ``response_id``, ``outcome``, merged ``headers``, ``status`` and ``digest`` of what it stands for.
 
-    ``records``: record_id, type, uri, ts, status, headers, digest (other columns are not read). Outcomes: resolved;
-    mismatch (entity tag differs, or without one the modification date); unconfirmed (the revisit names no validator, the
-    response does); missing (no earlier full response). Only a resolved revisit takes over status, headers and digest.
-    Full responses are those with type response and status other than 304. Records with a null uri or ts are missing
+    ``records``: record_id, type, uri, ts, status, headers, digest, and profile if there is one (other columns are not
+    read). Outcomes: resolved; mismatch (entity tag differs, or without one the modification date); unconfirmed (the
+    revisit names no validator, the response does); missing (no earlier full response); other (the revisit says something
+    else than not modified: by its profile, or without one by a status other than 304). Only a resolved revisit takes over
+    status, headers and digest. Full responses are those with type response and status 200. Records with a null uri or ts are missing
     their key: such revisits stay missing. Of responses at one moment that with the largest id counts; a response at the
     very moment of the revisit is not earlier. Repeated rows are records of their own.
     """
-    full = (F.col("type") == "response") & F.coalesce(F.col("status") != 304, F.lit(False))
-    r = records.select("record_id", "type", F.col("uri"), canonical(F.col("uri")).alias("canonical_url"), "ts", "status", "headers", "digest").filter((F.col("type") == "revisit") | full)
+    full = (F.col("type") == "response") & F.coalesce(F.col("status") == 200, F.lit(False))
+    profile = F.col("profile") if "profile" in records.columns else F.lit(None).cast("string")
+    unmodified = F.coalesce(F.lower(profile).rlike("/server-not-modified/?$"), F.col("status") == 304, F.lit(False))
+    r = records.select("record_id", "type", unmodified.alias("__unmodified"), F.col("uri"), canonical(F.col("uri")).alias("canonical_url"), "ts", "status", "headers", "digest").filter((F.col("type") == "revisit") | full)
     r = r.withColumns({"__full": F.col("type") == "response", "__slot": F.floor(F.col("ts") / slot)})
     body = F.when(F.col("__full") & F.col("ts").isNotNull() & F.col("canonical_url").isNotNull(), F.struct("ts", "record_id", "status", "headers", "digest"))
     r = r.withColumn("__body", body)
@@ -150,10 +256,10 @@ def resolve_revisits(records: DataFrame, slot: int = SLOT) -> DataFrame:
     agrees = F.when(etag.isNotNull(), _weak(etag) == _weak(had["etag"])).when(date.isNotNull(), F.trim(date) == F.trim(had["last-modified"]))
     none = etag.isNull() & date.isNull()
     bare = had["etag"].isNull() & had["last-modified"].isNull()
-    outcome = F.when(hit.isNull(), "missing").when(none & bare, "resolved").when(none, "unconfirmed").when(F.coalesce(agrees, F.lit(False)), "resolved").otherwise("mismatch")
+    outcome = F.when(~F.col("__unmodified"), "other").when(hit.isNull(), "missing").when(none & bare, "resolved").when(none, "unconfirmed").when(F.coalesce(agrees, F.lit(False)), "resolved").otherwise("mismatch")
     j = j.withColumn("outcome", outcome)
     ok = F.col("outcome") == "resolved"
-    return j.select("record_id", "canonical_url", "ts", "outcome", hit["record_id"].alias("response_id"), F.when(ok, hit["status"]).otherwise(F.col("status")).alias("status"), F.when(ok, merged_headers(had, said)).otherwise(said).alias("headers"), F.when(ok, hit["digest"]).alias("digest"))
+    return j.select("record_id", "canonical_url", "ts", "outcome", F.when(F.col("__unmodified"), hit["record_id"]).alias("response_id"), F.when(ok, hit["status"]).otherwise(F.col("status")).alias("status"), F.when(ok, merged_headers(had, said)).otherwise(said).alias("headers"), F.when(ok, hit["digest"]).alias("digest"))
 
 
 def page_captures(pages: DataFrame) -> DataFrame:
@@ -175,9 +281,17 @@ def page_captures(pages: DataFrame) -> DataFrame:
     return d.select(F.explode(F.array(first, again, later)).alias("r")).select("r.*")
 
 
-def revisit_report(pages: DataFrame) -> DataFrame:
-    """One row for each revisit, the merged headers as sorted lines."""
-    r = resolve_revisits(page_captures(pages))
+def warc_captures(pages: DataFrame) -> DataFrame:
+    """:func:`page_captures` after being written as WARC files and read back; ids are numbers again."""
+    html = pages.select(F.col("page_id").alias("p"), F.coalesce("html", F.lit("")).cast("binary").alias("payload"))
+    made = page_captures(pages).withColumn("p", F.floor(F.col("record_id") / 3)).join(html, "p").withColumn("payload", F.when(F.col("type") == "response", F.col("payload"))).drop("p")
+    read = records_of(warc_files(made.withColumn("profile", F.when(F.col("type") == "revisit", F.lit(NOT_MODIFIED)))))
+    return read.filter("error IS NULL").withColumn("record_id", F.col("record_id").cast("long"))
+
+
+def revisit_report(pages: DataFrame, through_files: bool = False) -> DataFrame:
+    """One row for each revisit, the merged headers as sorted lines; with ``through_files`` the records are read from WARC bytes."""
+    r = resolve_revisits(warc_captures(pages) if through_files else page_captures(pages))
     lines = F.array_join(F.sort_array(F.transform(F.map_entries("headers"), lambda e: F.concat(e["key"], F.lit(": "), e["value"]))), "\n")
     return r.select("record_id", "canonical_url", "ts", "outcome", "response_id", "status", lines.alias("headers"), "digest")
 
