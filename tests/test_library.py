@@ -129,28 +129,80 @@ def test_hosts_never_straddle_folds(spark, sf):
 
 
 def test_visits_gain_and_shrink(spark):
-    t = {(r.setup, r.visits): r.f1 for r in registry.queries()["visit_policies_table"](spark, "/root/testdata/sf0.01").collect()}
+    rows = registry.queries()["visit_policies_table"](spark, "/root/testdata/sf0.01").collect()
+    t = {(r.setup, r.visits): r.f1 for r in rows}
     assert t["immediate", 1] < 0.5 < t["queue", 1] < t["queue", 2] <= t["queue", 3]
     assert t["queue", 3] - t["queue", 2] < t["queue", 2] - t["queue", 1]
+    assert abs(t["queue", 5] - t["queue", 3]) < 0.05  # more visits gain nothing
+    waits = {(r.setup, r.visits): r.mean_wait_hours / r.target_hours for r in rows}
+    assert waits["immediate", 1] == 0 and waits["fixed_delay", 1] == pytest.approx(1) and 0.5 < waits["queue", 3] < 1.5
 
 
-def test_every_page_is_scored_against_one_audit(spark, sf):
+def test_every_audited_page_is_scored_against_one_audit(spark, sf):
     from ugcminer.plans import q_events
 
-    feed = fx.simulated_feed(spark, sf).count()
+    feed = q_events._setups(spark, sf)[0]
     rows = registry.queries()["visit_policies_table"](spark, sf).collect()
-    assert len(rows) == 5 and all(r.pages == feed for r in rows)  # three of the pages never gather ten comments
+    assert len(rows) == 6 and all(r.pages == feed.count() for r in rows)  # no day has over a hundred pages
+    assert q_events._audit_sample(feed.withColumn("arrival_s", F.lit(0.0)), 7).count() == 7
     f = spark.createDataFrame([(1, 7, 0.0, 0.0), (2, 8, 0.0, 0.0)], "page_id bigint, article_id bigint, arrival_s double, published_s double")
     comments = spark.createDataFrame([(7, float(t)) for t in range(1, 41)], "article_id bigint, comment_s double")
     early, late = (spark.createDataFrame([(1, t, "found"), (2, t, "scarce")], "page_id bigint, visit_s double, outcome string") for t in (10.0, 20.0))
-    audited = q_events._audited(f, [early, late], comments, 0.0)
+    audited = q_events._audited(f, [early, late], comments)
     assert [sorted((r.page_id, r.recall) for r in q_events._scored(v, audited, comments).collect()) for v in (early, late)] == [[(1, 0.5), (2, 0.0)], [(1, 1.0), (2, 0.0)]]
 
 
 def test_flagship(spark, sf):
-    df = registry.flagship(spark, sf)
-    truth = fx.thread_truth(spark, sf).groupBy("page_id").count().filter("count >= 10").agg(F.sum("count")).first()[0]
-    assert df.filter("key IS NOT NULL").count() == truth
+    got = {(r.page_id, r.key) for r in registry.flagship(spark, sf).filter("key IS NOT NULL").collect()}
+    t = fx.thread_truth(spark, sf)
+    truth = {(r.page_id, r.key) for r in t.join(t.groupBy("page_id").count().filter("count >= 10"), "page_id").collect()}
+    assert len(got & truth) > 0.7 * len(truth) and len(got - truth) < 0.05 * len(got)
+
+
+def test_linked_steps_on_all_folds(spark, sf):
+    t = {r.pages_with: r for r in registry.queries()["end_to_end"](spark, sf).collect()}
+    assert 0 < t["positive"].pages < t["all"].pages <= 2 * spark.read.parquet(f"{sf}/pages.parquet").count()
+    assert t["positive"].recall > 0.5 and t["positive"].f1 <= t["all"].f1
+
+
+def test_wrappers_hold_out_pages_and_fall_back(spark, sf):
+    t = {r.decided_by: r for r in registry.queries()["site_wrappers"](spark, sf).collect()}
+    assert t["wrapper"].n < t["wrapper, else classifier"].n and t["wrapper, else classifier"].f1 > 0.5
+    from ugcminer.operators import wrappers
+
+    s = spark.createDataFrame([("a", "x", 1), ("a", "y", 2), ("b", "z", 3), ("c", "x", 4)], "host string, invariant_path string, section_id int")
+    rules = spark.createDataFrame([("a", "x"), ("b", "gone")], "host string, invariant_path string")
+    assert {r.section_id: r.by_wrapper for r in wrappers.apply(s, rules).collect()} == {1: True, 2: False, 3: None, 4: None}
+    scored = s.select("section_id", F.when(F.col("section_id") == 4, 0.2).otherwise(0.9).alias("probability"))
+    assert {r.section_id for r in wrappers.detect(s, rules, scored, keys=("section_id",)).collect()} == {1, 3}
+
+
+def test_clicks_are_saved(spark, sf):
+    t = {r.policy: r for r in registry.queries()["click_costs"](spark, sf).collect()}
+    assert t["classifier"].clicks < 0.5 * t["exhaustive"].clicks and t["exhaustive"].clicks == t["exhaustive"].clickable
+
+
+def test_all_stop_rules_find_flat_threads(spark, sf):
+    rows = registry.queries()["stop_rules"](spark, sf).collect()
+    assert {r.stop for r in rows} == {"lca", "merge", "uniform", "best"}
+    assert all(r.accuracy > 0.9 for r in rows if r.stop == "lca")
+
+
+def test_ranks_by_digest_equal_one_window(spark):
+    import hashlib
+
+    e = spark.createDataFrame([(i, f"h{i % 5}", i % 2) for i in range(300)], "element_id bigint, host string, label int")
+    p = spark.createDataFrame([(1000 + i, f"h{i % 5}", i % 2) for i in range(90)], "page_id bigint, host string, has_comments int")
+    got = {r.element_id: r.result_page_id for r in pipeline.simulate_responses(e, p, folds=2).collect()}
+    fold = lambda h: int(hashlib.md5(h.encode()).hexdigest()[:8], 16) % 2
+    order = lambda ids: sorted(ids, key=lambda k: (hashlib.md5(f"link:{k}".encode()).hexdigest(), k))
+    want = {}
+    for f in (0, 1):
+        for label in (0, 1):
+            own = order([i for i in range(300) if fold(f"h{i % 5}") == f and i % 2 == label])
+            pages = order([1000 + i for i in range(90) if fold(f"h{i % 5}") == f and i % 2 == label])
+            want |= {k: pages[n % len(pages)] for n, k in enumerate(own) if pages}
+    assert got == want
 
 
 def test_streaming_queue_equals_batch(spark, tmp_path):

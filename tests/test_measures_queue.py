@@ -1,5 +1,6 @@
 """Measures and queue: hand-computed values, a plain loop, properties."""
 
+import hashlib
 import math
 import random
 
@@ -89,6 +90,44 @@ def test_served_queue_obeys_its_rules(spark):
     assert sorted(map(tuple, got)) == sorted((p, a, s, o) for p, a, _, s, o in visits)
 
 
+def test_exact_queue_with_failures_against_a_loop(spark):
+    rng = random.Random(8)
+    rows = [(i * 2.0, i, rng.choice([None, i * 2.0 + rng.uniform(0, 900)]), rng.random() < 0.9) for i in range(200)]
+    u = lambda page, attempt: (int(hashlib.md5(f"failure:{page}:{attempt}".encode()).hexdigest()[:8], 16) + 0.5) / 2**32
+    chances = {"login": 0.1, "popup": 0.2, "load": 0.1}
+    line, free, want = [(t, i, 1) for t, i, _, _ in rows], 50.0, []
+    while line:
+        line.sort()
+        enqueue, page, attempt = line.pop(0)
+        start = max(free, enqueue)
+        free = start + 3.0
+        x, (_, _, ready, loader) = u(page, attempt), rows[page]
+        outcome = "login" if x < 0.1 else "popup" if x < 0.1 + 0.2 else "load" if x < 0.1 + 0.2 + 0.1 else "no_loader" if not loader else "found" if ready is not None and ready <= start else "scarce"
+        want.append((page, attempt, start, outcome))
+        if loader and outcome in ("scarce", "popup") and attempt < 5:
+            line.append((free, page, attempt + 1))
+    feed = spark.createDataFrame(rows, "enqueue_s double, page_id bigint, ready_s double, loader boolean")
+    got = queue_visits_batch(feed, 3.0, max_visits=5, backlog_s=50.0, failures=chances).select("page_id", "attempt", "visit_s", "outcome").collect()
+    assert sorted(map(tuple, got)) == sorted(want) and {x[1] for x in want} == {1, 2, 3, 4, 5}
+
+
+def test_rounds_equal_the_exact_queue_at_low_load(spark):
+    rng = random.Random(2)
+    feed = spark.createDataFrame([(i, i % 7, i * 100.0) for i in range(60)], "page_id bigint, article_id bigint, arrival_s double")
+    comments = spark.createDataFrame([(a, rng.uniform(0, 9000)) for a in range(7) for _ in range(60)], "article_id bigint, comment_s double")
+    loader = {r.page_id: r.l for r in feed.select("page_id", (q.digest_unit("loader", F.col("page_id")) < 0.95).alias("l")).collect()}
+    times = {}
+    for r in comments.collect():
+        times.setdefault(r.article_id, []).append(r.comment_s)
+    rows = []
+    for r in feed.collect():
+        later = sorted(t for t in times[r.article_id] if t >= r.arrival_s)
+        rows.append((r.arrival_s, r.page_id, later[9] if len(later) > 9 else None, loader[r.page_id]))
+    exact = queue_visits_batch(spark.createDataFrame(rows, "enqueue_s double, page_id bigint, ready_s double, loader boolean"), 1e-6, failures=q.FAILURES).collect()
+    rounds = q.revisit_rounds(feed, comments, 1e-6).collect()
+    assert sorted((r.page_id, r.attempt, r.outcome) for r in rounds) == sorted((r.page_id, r.attempt, r.outcome) for r in exact)
+
+
 def test_more_visits_find_more():
     rows = [(float(i), i, 1, float(i) + (i % 7) * 30, True) for i in range(300)]
     found = [sum(v[4] == "found" for v in serve(list(rows), 40.0, math.inf, 0.6, n)[0]) for n in (1, 2, 3)]

@@ -102,10 +102,10 @@ def path_signal(t: Tree, min_records: int = 4, spread: float = 0.35) -> list[Sec
     return kept
 
 
-def path_program(t: Tree, min_records: int = 3) -> list[Section]:
+def path_program(t: Tree, min_records: int = 3, best: int | None = None) -> list[Section]:
     """Stand-in for a synthesised extraction program: one path of tags and attribute names, ranked by coverage and regularity.
 
-    The best path yields the section; it is not comparable with the accuracy of the closed service that it stands for.
+    All paths yield sections, the best first (``best`` keeps only so many); it is not comparable with the accuracy of the closed service that it stands for.
     """
     seen: dict[tuple, int] = {}
     path: list[int] = []
@@ -126,7 +126,7 @@ def path_program(t: Tree, min_records: int = 3) -> list[Section]:
         regular = 1 / (1 + sizes.std() / sizes.mean())
         scored.append((covered * regular * np.log1p(len(at)) / parents**0.5, at))
     scored.sort(key=lambda x: (-x[0], x[1][0]))
-    return [Section(lowest_common(t, at), at, len(at), t.size[at[0]]) for _, at in scored[:3]]
+    return [Section(lowest_common(t, at), at, len(at), t.size[at[0]]) for _, at in scored[:best]]
 
 
 def sibling_groups(t: Tree, ids: Sequence[int] | None = None, min_records: int = 3) -> list[Section]:

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator, Sequence
+from concurrent.futures import ThreadPoolExecutor
 from typing import Protocol
 
 import numpy as np
@@ -216,7 +217,7 @@ def balanced_folds(df: DataFrame, host: str = "host", folds: int = FOLDS) -> Dat
     return df.groupBy(host).agg(F.count(F.lit(1)).alias("n")).withColumn("fold", F.when(turn < folds, turn).otherwise(2 * folds - 1 - turn).cast("int")).select(host, "fold", "n")
 
 
-def cross_validate(df: DataFrame, make: Callable[[], ElementClassifier], folds: int = FOLDS, host: str = "host", threshold: float = 0.5, partitions: int | None = None) -> DataFrame:
+def cross_validate(df: DataFrame, make: Callable[[], ElementClassifier], folds: int = FOLDS, host: str = "host", threshold: float = 0.5, partitions: int | None = None, parallel: int = 5) -> DataFrame:
     """Held-out scores of all rows: each fold is scored by a model fitted on the other folds' hosts. ``df`` is cached.
 
     A classifier's ``prepare``, which must learn nothing, runs once on all rows. A small set trains faster in a few
@@ -225,8 +226,11 @@ def cross_validate(df: DataFrame, make: Callable[[], ElementClassifier], folds:
     rows = getattr(make(), "prepare", lambda x: x)(df.withColumn("fold", fold_of(F.col(host), folds)))
     rows = (rows.repartition(partitions) if partitions else rows).cache()
     used = [r["fold"] for r in rows.select("fold").distinct().orderBy("fold").collect()]
+    # Folds are fitted side by side: small jobs that leave most of a cluster idle one by one.
+    with ThreadPoolExecutor(max(1, min(len(used), parallel))) as pool:
+        models = list(pool.map(lambda k: make().fit(rows.filter(F.col("fold") != k)), used))
     out = None
-    for k in used:
-        part = make().fit(rows.filter(F.col("fold") != k)).score(rows.filter(F.col("fold") == k))
+    for k, model in zip(used, models, strict=True):
+        part = model.score(rows.filter(F.col("fold") == k))
         out = part if out is None else out.unionByName(part)
     return out.withColumn("predicted", (F.col("probability") >= threshold).cast("int"))

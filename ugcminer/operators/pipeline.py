@@ -77,14 +77,19 @@ def simulate_responses(elements: DataFrame, pages: DataFrame, seed: str = "link"
     label, result_page_id, trigger, effect.
     """
 
-    def order(df: DataFrame, key: str, label: str) -> tuple[DataFrame, Column]:
-        w = Window.partitionBy("fold", "label").orderBy(F.md5(F.concat(F.lit(f"{seed}:"), F.col(key).cast("string"))), key)
-        return df.select(key, fold_of(F.col(host), folds).alias("fold"), F.col(label).cast("int").alias("label")), F.row_number().over(w) - 1
-
-    e, er = order(elements, "element_id", "label")
-    p, pr = order(pages, "page_id", "has_comments")
+    def ranked_by_digest(df: DataFrame, key: str, label: str) -> DataFrame:
+        """Rank from 0 in digest order within (fold, label): ranks inside cells of equal leading digits, and the counts of the cells before."""
+        d = df.select(key, fold_of(F.col(host), folds).alias("fold"), F.col(label).cast("int").alias("label"), F.md5(F.concat(F.lit(f"{seed}:"), F.col(key).cast("string"))).alias("__d"))
+        d = d.withColumn("__cell", F.substring("__d", 1, 3))
+        sizes = d.groupBy("fold", "label", "__cell").agg(F.count(F.lit(1)).alias("__n"))
+        before = F.coalesce(F.sum("__n").over(Window.partitionBy("fold", "label").orderBy("__cell").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+        inside = F.row_number().over(Window.partitionBy("fold", "label", "__cell").orderBy("__d", key)) - 1
+        at = ["fold", "label", "__cell"]
+        return d.withColumn("r", inside).join(sizes.withColumn("__b", before), at).select(key, "fold", "label", (F.col("r") + F.col("__b")).alias("r"))
+
+    e, p = ranked_by_digest(elements, "element_id", "label"), ranked_by_digest(pages, "page_id", "has_comments")
     n = p.groupBy("fold", "label").agg(F.count(F.lit(1)).alias("n"))
-    ranked = e.withColumn("r", er).join(n, ["fold", "label"]).withColumn("r", F.col("r") % F.col("n")).drop("n")
+    ranked = e.join(n, ["fold", "label"]).withColumn("r", F.col("r") % F.col("n")).drop("n")
     kinds = F.array(F.lit("inline"), F.lit("modal"), F.lit("new_page"))
     kind = F.element_at(kinds, (F.conv(F.substring(F.md5(F.col("element_id").cast("string")), 1, 6), 16, 10).cast("long") % 3 + 1).cast("int"))
-    return ranked.join(p.withColumn("r", pr).withColumnRenamed("page_id", "result_page_id"), ["fold", "label", "r"]).select("element_id", "fold", "label", "result_page_id", F.lit("click").alias("trigger"), kind.alias("effect"))
+    return ranked.join(p.withColumnRenamed("page_id", "result_page_id"), ["fold", "label", "r"]).select("element_id", "fold", "label", "result_page_id", F.lit("click").alias("trigger"), kind.alias("effect"))

@@ -16,6 +16,7 @@ from pyspark.sql import functions as F
 from ugcminer.plans.runtime import materialise
 
 COMMENTS, MAX_VISITS, TARGET_HOURS = 10, 3, 3.41
+SLOT_S = 86_400.0
 
 
 def seconds(ts: Column) -> Column:
@@ -34,8 +35,10 @@ def accumulation_time(arrivals: DataFrame, article: str = "article_id", ts: str
 
     Articles with fewer comments are left out and counted in ``short``.
     """
-    t = arrivals.select(article, seconds(F.col(ts)).alias("s")).withColumns({"k": F.row_number().over(Window.partitionBy(article).orderBy("s")), "first": F.min("s").over(Window.partitionBy(article))})
-    per = t.groupBy(article).agg(F.max(F.when(F.col("k") == comments, (F.col("s") - F.col("first")) / 3600)).alias("hours"))
+    # Each map task hands on the first ``comments`` rows of an article at most, so a much-commented one is no hot spot.
+    order = Window.partitionBy(article).orderBy("s")
+    t = arrivals.select(article, seconds(F.col(ts)).alias("s")).withColumn("k", F.row_number().over(order)).filter(F.col("k") <= comments)
+    per = t.groupBy(article).agg(((F.max(F.when(F.col("k") == comments, F.col("s"))) - F.min("s")) / 3600).alias("hours"))
     return per.agg(F.avg("hours").alias("mean_hours"), F.stddev("hours").alias("sd_hours"), F.count("hours").alias("articles"), F.count_if(F.col("hours").isNull()).alias("short"))
 
 
@@ -70,12 +73,12 @@ def _ordered(df: DataFrame, order: Sequence[str], by: Sequence[str]):
     return Window.partitionBy(*by).orderBy(*order)
 
 
-def fifo_schedule(feed: DataFrame, arrival: str = "arrival_s", service: str = "service_s", order: Sequence[str] = ("arrival_s", "page_id"), by: Sequence[str] = (), slots: int | None = None, tag: str = "query") -> DataFrame:
+def fifo_schedule(feed: DataFrame, arrival: str = "arrival_s", service: str = "service_s", order: Sequence[str] = ("arrival_s", "page_id"), by: Sequence[str] = (), slots: float | None = SLOT_S, tag: str = "query") -> DataFrame:
     """``feed`` with start_s, wait_s and depart_s of a first-come server (one for each value of ``by``, or one in all).
 
-    Without ``slots`` one window orders each server's feed. With it, arrivals are cut into time slots: each slot is scanned
-    by itself, the slots' totals (a row each) are scanned, and what they carry is added: max-plus prefix sums in two
-    levels, so no task sees the whole feed. ``slots`` is the length of a slot in seconds.
+    Arrivals are cut into time slots of ``slots`` seconds: each slot is scanned by itself, the slots' totals (a row each) are
+    scanned, and what they carry is added: max-plus prefix sums in two levels, so no task sees the whole feed. With None one
+    window orders each server's feed, for small ones.
     """
     s, a = F.col(service), F.col(arrival)
     if slots is None:
@@ -98,12 +101,17 @@ def fifo_schedule(feed: DataFrame, arrival: str = "arrival_s", service: str = "s
     return f.withColumns({"wait_s": F.col("start_s") - a, "depart_s": F.col("start_s") + s})
 
 
-def throttle(feed: DataFrame, rate: float, arrival: str = "arrival_s", order: Sequence[str] = ("arrival_s", "page_id"), by: Sequence[str] = (), slots: int | None = None) -> DataFrame:
+def throttle(feed: DataFrame, rate: float, arrival: str = "arrival_s", order: Sequence[str] = ("arrival_s", "page_id"), by: Sequence[str] = (), slots: float | None = SLOT_S) -> DataFrame:
     """Admission at no more than ``rate`` a second: ``admit_s`` is the start at a server that takes 1 / rate for each page."""
     spaced = fifo_schedule(feed.withColumn("__gap", F.lit(1.0 / rate)), arrival, "__gap", order, by, slots)
     return spaced.withColumn("admit_s", F.col("start_s")).drop("__gap", "start_s", "wait_s", "depart_s")
 
 
+def admit_share(feed: DataFrame, share: float, page: str = "page_id") -> DataFrame:
+    """The part of a feed that a crawl takes on, the same pages each time: thins the arrivals, which stay as irregular as they were."""
+    return feed.filter(digest_unit("admit", F.col(page)) < share)
+
+
 def immediate(feed: DataFrame, arrival: str = "arrival_s") -> DataFrame:
     """Baseline: each page is visited once, when it arrives."""
     return feed.withColumns({"attempt": F.lit(1), "enqueue_s": F.col(arrival), "visit_s": F.col(arrival)})
@@ -158,7 +166,7 @@ def visit_outcome(visits: DataFrame, page: str = "page_id", needed: int = COMMEN
     return v.withColumn("outcome", outcome).withColumn("detected", F.when(F.col("outcome") == "found", F.col("available")).otherwise(F.lit(0)))
 
 
-def revisit_rounds(feed: DataFrame, arrivals: DataFrame, service_s: float, max_visits: int = MAX_VISITS, needed: int = COMMENTS, slots: int | None = None, failures: dict[str, float] = FAILURES, start: str = "arrival_s") -> DataFrame:
+def revisit_rounds(feed: DataFrame, arrivals: DataFrame, service_s: float, max_visits: int = MAX_VISITS, needed: int = COMMENTS, slots: float | None = SLOT_S, failures: dict[str, float] = FAILURES, start: str = "arrival_s") -> DataFrame:
     """All visits of the queue with re-visits, one row for each (page, attempt).
 
     A page is put back if no comments were detected but a loader was found, at most until its ``max_visits``-th visit.

@@ -21,7 +21,14 @@ def learn(results: DataFrame, min_support: int = 3, min_share: float = 0.8, host
 def apply(sections: DataFrame, rules: DataFrame, host: str = "host", rule: str = "invariant_path") -> DataFrame:
     """``sections`` and ``by_wrapper``: true where the host's rule holds, false where it fails, null where the host has none.
 
-    Sections with null go to the classifier, as do hosts whose rule no longer matches any section.
+    Sections with null go to the classifier, as do all of a host whose rule no longer matches any section.
     """
     r = rules.select(host, F.col(rule).alias("__rule"))
-    return sections.join(r, host, "left").withColumn("by_wrapper", F.col(rule) == F.col("__rule")).drop("__rule")
+    alive = sections.join(r, host).filter(F.col(rule) == F.col("__rule")).select(host, "__rule").distinct()
+    return sections.join(alive, host, "left").withColumn("by_wrapper", F.col(rule) == F.col("__rule")).drop("__rule")
+
+
+def detect(sections: DataFrame, rules: DataFrame, scored: DataFrame, threshold: float = 0.5, keys: tuple[str, ...] = ("page_id", "section_id"), host: str = "host", rule: str = "invariant_path") -> DataFrame:
+    """``sections`` taken for comments: by their host's wrapper where it works, else by the ``probability`` in ``scored``."""
+    j = apply(sections, rules, host, rule).join(scored.select(*keys, "probability"), list(keys), "left")
+    return j.filter(F.coalesce("by_wrapper", F.col("probability") >= threshold, F.lit(False)))

@@ -8,14 +8,16 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ugcminer.functions.tree import BLOCK_FEATURES
+from ugcminer.functions.urls import host as url_host
 from ugcminer.operators import measures as m
 from ugcminer.operators.classify import BlockSvm, DateStrings, FactorisedNgram, Keywords, NgramLinear, TfidfSvm, cross_validate, fold_of
 from ugcminer.operators.dom import clickables
 from ugcminer.operators.features import element_text, section_text
 from ugcminer.operators.pipeline import Crawl, crawl, detect_comment_sections, discover_entry_points, exhaustive, result_pages, scroll_responses, simulate_responses
 from ugcminer.operators.records import METHODS, Extraction, extract_records, extract_sections, records, thread_tree
-from ugcminer.operators.wrappers import apply, learn
+from ugcminer.operators.wrappers import apply, detect, learn
 from ugcminer.plans.entry import registrar
+from ugcminer.plans.runtime import materialise
 from ugcminer.sources import fixtures as fx
 from ugcminer.sources.tables import load
 
@@ -23,11 +25,11 @@ QUERIES, query = registrar()
 
 
 def _small(df: DataFrame) -> DataFrame:
-    """A labelled fixture in a few partitions: each training iteration is a job over all of them."""
-    return df.coalesce(max(2, df.sparkSession.sparkContext.defaultParallelism // 4)).cache()
+    """A labelled fixture in a few partitions: each training iteration is a job over all of them. What makes it runs in full parallel first."""
+    return materialise(df).coalesce(max(2, df.sparkSession.sparkContext.defaultParallelism // 4)).cache()
 
 
-BUCKETS = 1 << 14
+BUCKETS = 1 << 15  # room for all 3-grams of 26 letters
 _TURNS = """t AS (SELECT conv_id // 4 AS page_id, conv_id, turn, text, role FROM conversations WHERE coalesce(role, '') <> 'system'),
  h AS (SELECT page_id, lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)', 1)) AS host FROM pages),
  o AS (SELECT t.*, host, row_number() OVER (PARTITION BY page_id ORDER BY conv_id, turn) - 1 AS ord, row_number() OVER (PARTITION BY page_id, conv_id ORDER BY turn) - 1 AS i,
@@ -136,16 +138,13 @@ def entry_factorised(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def record_sections(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Labelled sections: comment sections of thread pages, and all sections of pages without comments."""
+    """All sections of pages with and without comments, by one extraction for both: label 1 if they hold a known comment."""
     keep = ("page_id", "host", "lang")
-    t = fx.thread_pages(spark, sf_dir)
+    pages = fx.thread_pages(spark, sf_dir).select(*keep, "html").unionByName(fx.plain_pages(spark, sf_dir).select(*keep, "html"))
+    s = materialise(extract_sections(pages, keep=keep))
     truth = fx.thread_truth(spark, sf_dir).select("page_id", "key")
-    s = extract_sections(t, keep=keep)
     yes = records(s, ("page_id",)).join(truth, ["page_id", "key"]).select("page_id", "section_id").distinct()
-    pos = s.join(yes, ["page_id", "section_id"], "left_semi").withColumn("label", F.lit(1))
-    other = s.join(yes, ["page_id", "section_id"], "left_anti").withColumn("label", F.lit(0))
-    plain = extract_sections(fx.plain_pages(spark, sf_dir), Extraction(min_freq=4, min_size=2), keep=keep).withColumn("label", F.lit(0))
-    return pos.unionByName(other).unionByName(plain)
+    return s.join(yes.withColumn("__yes", F.lit(1)), ["page_id", "section_id"], "left").withColumn("label", F.coalesce("__yes", F.lit(0))).drop("__yes")
 
 
 def _section_models() -> dict:
@@ -157,11 +156,17 @@ def _section_models() -> dict:
 @query()
 def section_detection(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Comment sections among record sections: f1 of the methods, held out by host in ten folds."""
-    s = record_sections(spark, sf_dir).repartition(spark.sparkContext.defaultParallelism).cache()
+    s = _small(record_sections(spark, sf_dir))
     out = [m.binary_f1(cross_validate(s, make, partitions=2)).select(F.lit(name).alias("method"), "f1", "precision", "recall", "n") for name, make in _section_models().items()]
     return reduce(DataFrame.unionByName, out)
 
 
+@query()
+def section_detection_by_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    s = _small(record_sections(spark, sf_dir))
+    return m.binary_f1(cross_validate(s, _section_models()["ngram_attr"], partitions=2), by=["lang"]).select("lang", "f1", "precision", "recall", "n")
+
+
 @query()
 def section_block_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Mean block features of comment and other sections."""
@@ -169,30 +174,25 @@ def section_block_features(spark: SparkSession, sf_dir: str) -> DataFrame:
     return s.groupBy("label").agg(*(F.avg(F.col("block")[k]).alias(name) for k, name in enumerate(BLOCK_FEATURES)))
 
 
-def _offline(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """(elements of the test folds with page and node, responses, result pages): folds 0 to 6 train, 7 to 9 test."""
-    e = fx.clickable_elements(spark, sf_dir)
-    threads = fx.thread_pages(spark, sf_dir).select("page_id", "host", "lang", "html", F.lit(1).alias("has_comments"))
-    pages = threads.unionByName(fx.plain_pages(spark, sf_dir).select("page_id", "host", "lang", "html", F.lit(0).alias("has_comments")))
-    return e, simulate_responses(e, pages), pages
-
-
 @query()
 def end_to_end(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """All steps on linked hold-outs: mean per-page f1, recall and precision of the comments found behind clicked elements."""
-    e, links, pages = (x.cache() for x in _offline(spark, sf_dir))
-    train = fold_of(F.col("host")) < 7
-    entry = NgramLinear(element_text(), buckets=BUCKETS).fit(e.filter(train))
-    section = NgramLinear(section_text(), buckets=BUCKETS).fit(_small(record_sections(spark, sf_dir).filter(train)))
-    test = e.filter(~train).withColumnRenamed("element_id", "node").withColumn("node", F.col("node").cast("int"))
-    clicked = discover_entry_points(test, entry).select(F.col("node").cast("long").alias("page_id"), "node")
-    responses = links.select(F.col("element_id").alias("page_id"), F.col("element_id").cast("int").alias("node"), "result_page_id", "effect")
-    found = crawl(clicked, responses, pages, section, Crawl())
-    detected = found.select("page_id", "key").filter("key IS NOT NULL")
-    test_links = links.join(test.select(F.col("node").cast("long").alias("element_id")), "element_id", "left_semi")
-    truth = test_links.join(fx.thread_truth(spark, sf_dir).select(F.col("page_id").alias("result_page_id"), "key"), "result_page_id").select(F.col("element_id").alias("page_id"), "key")
-    per = m.page_prf(detected, truth, test_links.select(F.col("element_id").alias("page_id")))
-    both = per.join(test_links.select(F.col("element_id").alias("page_id"), "label"), "page_id")
+    """All steps on linked hold-outs, every fold: mean per-page f1, recall and precision of the comments found behind clicked elements.
+
+    An element and the page that it is linked to are in the same fold, so both of its models know neither host.
+    """
+    e = _small(fx.clickable_elements(spark, sf_dir))
+    sections = _small(record_sections(spark, sf_dir))
+    threads = fx.thread_truth(spark, sf_dir).select("page_id").distinct().withColumn("has_comments", F.lit(1))
+    pages = load(spark, sf_dir, "pages").select("page_id", url_host(F.col("url")).alias("host")).join(threads, "page_id", "left").na.fill(0, ["has_comments"])
+    links = materialise(simulate_responses(e, pages))
+    clicked = cross_validate(e, _entry_models()["ngram_linear"]).filter("predicted = 1").select("element_id")
+    scored = cross_validate(sections, _section_models()["ngram_attr"], partitions=2)
+    best = scored.filter("predicted = 1").groupBy("page_id").agg(F.max_by("records", F.struct("probability", "n_records", -F.col("section_id"))).alias("records"))
+    found = links.join(clicked, "element_id").join(best.withColumnRenamed("page_id", "result_page_id"), "result_page_id")
+    detected = found.select(F.col("element_id").alias("page_id"), F.inline("records")).select("page_id", "key").filter("key IS NOT NULL")
+    truth = links.join(fx.thread_truth(spark, sf_dir).select(F.col("page_id").alias("result_page_id"), "key"), "result_page_id").select(F.col("element_id").alias("page_id"), "key")
+    per = m.page_prf(detected, truth, links.select(F.col("element_id").alias("page_id")))
+    both = materialise(per.join(links.select(F.col("element_id").alias("page_id"), "label"), "page_id"))
     return m.mean_scores(both.filter("label = 1")).select(F.lit("positive").alias("pages_with"), "pages", "f1", "recall", "precision").unionByName(m.mean_scores(both).select(F.lit("all").alias("pages_with"), "pages", "f1", "recall", "precision"))
 
 
@@ -210,11 +210,16 @@ def click_costs(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query()
 def site_wrappers(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Rules learned from confirmed comment sections, and how well they part the sections of the same hosts."""
-    s = _small(record_sections(spark, sf_dir))
-    rules = learn(s.filter("label = 1"), min_support=2, min_share=0.5)
-    judged = apply(s, rules).filter("by_wrapper IS NOT NULL").withColumn("predicted", F.col("by_wrapper").cast("int"))
-    return m.binary_f1(judged).select("f1", "precision", "recall", "n")
+    """Rules learned from the confirmed comment sections of half of each host's pages, tried on the other half: by the rules alone, and with the classifier for hosts without one."""
+    s = _small(record_sections(spark, sf_dir).withColumn("__half", fx.pick("half", F.col("page_id"), 2)))
+    rules = materialise(learn(s.filter("label = 1 AND __half = 0"), min_support=2, min_share=0.5))
+    test = s.filter("__half = 1")
+    judged = apply(test, rules).filter("by_wrapper IS NOT NULL").withColumn("predicted", F.col("by_wrapper").cast("int"))
+    scored = cross_validate(s, _section_models()["ngram_attr"], partitions=2)
+    taken = detect(test, rules, scored).select("page_id", "section_id", F.lit(1).alias("predicted"))
+    both = test.join(taken, ["page_id", "section_id"], "left").na.fill(0, ["predicted"])
+    name = lambda df, x: m.binary_f1(df).select(F.lit(x).alias("decided_by"), "f1", "precision", "recall", "n")
+    return name(judged, "wrapper").unionByName(name(both, "wrapper, else classifier"))
 
 
 @query()
@@ -230,13 +235,26 @@ def label_model_f1(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Comments of all thread pages: every page scrolled, sections extracted, the likeliest comment section kept."""
-    pages = fx.thread_pages(spark, sf_dir)
-    training = _small(record_sections(spark, sf_dir))
-    model = NgramLinear(section_text(), buckets=BUCKETS).fit(training)
-    s = extract_sections(pages, keep=("page_id", "host"))
-    kept = detect_comment_sections(s, model, first_success=True)
-    return kept.select("page_id", "host", "section_id", F.inline("records"))
+    """The whole crawl: elements worth a click, the pages behind them, their record sections, the likeliest comment section.
+
+    Hosts are in two halves; each half is crawled with models of the other. A loader of a page with a thread answers with
+    the page and its thread; all other elements answer with the page as it is.
+    """
+    half = fold_of(F.col("host"), 2)
+    elements = materialise(fx.clickable_elements(spark, sf_dir).withColumnRenamed("element_id", "node").withColumn("node", F.col("node").cast("int")).withColumn("half", half))
+    sections = _small(record_sections(spark, sf_dir).withColumn("half", half))
+    threads = materialise(fx.thread_pages(spark, sf_dir).select("page_id", "html"))
+    answers = elements.join(threads.select("page_id", F.lit(True).alias("__has")), "page_id", "left").select("page_id", "node", F.when(F.col("__has") & (F.col("label") == 1), F.col("page_id")).otherwise(-1 - F.col("page_id")).alias("result_page_id"), F.lit("inline").alias("effect"))
+    pages = threads.unionByName(load(spark, sf_dir, "pages").select((-1 - F.col("page_id")).alias("page_id"), "html"))
+    out = None
+    train = _small(elements)
+    for k in (0, 1):
+        entry = NgramLinear(element_text(), buckets=BUCKETS).fit(train.filter(F.col("half") != k))
+        section = NgramLinear(section_text(), buckets=BUCKETS).fit(sections.filter(F.col("half") != k))
+        clicked = discover_entry_points(elements.filter(F.col("half") == k), entry).select("page_id", "node")
+        found = crawl(clicked, answers, pages, section, Crawl())
+        out = found if out is None else out.unionByName(found)
+    return out
 
 
 @query()

@@ -52,21 +52,21 @@ _FIFO = """WITH o AS (SELECT event_id, epoch(ts) AS a, 200.0::DOUBLE AS s, coale
  SELECT event_id, round(b + max(a - b) OVER (ORDER BY a, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) - a, 3) AS wait_s FROM o"""
 
 
-def _waits(spark: SparkSession, sf_dir: str, slots: int | None) -> DataFrame:
+def _waits(spark: SparkSession, sf_dir: str, slots: float) -> DataFrame:
     e = load(spark, sf_dir, "events").select("event_id", q.seconds(F.col("ts")).alias("arrival_s"), F.lit(SERVICE_S).alias("service_s"))
     return q.fifo_schedule(e, order=("arrival_s", "event_id"), slots=slots).select("event_id", F.round("wait_s", 3).alias("wait_s"))
 
 
 @query(_FIFO)
 def fifo_waits(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Waits at one server with constant service, by one window."""
-    return _waits(spark, sf_dir, None)
+    """Waits at one server with constant service, by prefix scans in two levels, one task for each day."""
+    return _waits(spark, sf_dir, q.SLOT_S)
 
 
 @query(_FIFO)
 def fifo_waits_two_level(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """The same waits by prefix scans in two levels, one task for each day."""
-    return _waits(spark, sf_dir, 86_400)
+    """The same waits from slots of an hour."""
+    return _waits(spark, sf_dir, 3_600)
 
 
 @query("""WITH o AS (SELECT event_id, epoch(ts) AS a, coalesce(sum(400.0) OVER (ORDER BY epoch(ts), event_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::DOUBLE AS b FROM events)
@@ -111,39 +111,47 @@ def miss_causes(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def _setups(spark: SparkSession, sf_dir: str) -> tuple[DataFrame, DataFrame, float, float]:
-    """(feed, comments, target wait in seconds, service time in seconds).
+    """(admitted feed, comments, target wait in seconds, service time in seconds).
 
-    A page was published some time before it enters the feed, up to 1.35 times the target. The service time is the
-    inverse of the feed's rate with re-visits, so a backlog of the target's length (Little's law) neither grows nor ends.
+    A page was published up to one target wait before it enters the feed. A visit takes as long as the feed lets pass
+    between two pages, so the server could visit each page once. The rate of visits at which the mean wait is the target
+    comes from :func:`q.arrival_rate`; re-visits take their share of it, and the feed is thinned to what is left for pages.
     """
     comments = fx.comment_arrivals(spark, sf_dir)
     target = q.accumulation_time(comments).first()["mean_hours"] * 3600
-    feed = fx.simulated_feed(spark, sf_dir).withColumn("published_s", F.col("arrival_s") - q.digest_unit("published", F.col("page_id")) * target * 1.35)
+    feed = fx.simulated_feed(spark, sf_dir).withColumn("published_s", F.col("arrival_s") - q.digest_unit("published", F.col("page_id")) * target)
     c = feed.select("page_id", "article_id", "published_s").join(comments.select("article_id", F.col("comment_s").alias("c")), "article_id").filter("c >= published_s")
     rank = Window.partitionBy("page_id").orderBy("c")
     tenth = c.withColumn("k", F.row_number().over(rank)).filter(F.col("k") == q.COMMENTS).select("page_id", F.col("c").alias("ready_s"))
-    u = q.digest_unit("failure", F.col("page_id"), F.lit(1))
-    feed = materialise(feed.join(tenth, "page_id", "left").withColumn("loader", (q.digest_unit("loader", F.col("page_id")) < 0.95) & ~((u < 0.02) | ((u >= 0.04) & (u < 0.07)))))
+    feed = feed.join(tenth, "page_id", "left").withColumn("loader", q.digest_unit("loader", F.col("page_id")) < 0.95)
+    feed = materialise(feed)
     late = F.coalesce(F.col("ready_s") > F.col("arrival_s") + target, F.lit(True)) & F.col("loader")
     n, lo, hi, retry = feed.agg(F.count(F.lit(1)), F.min("arrival_s"), F.max("arrival_s"), F.avg(late.cast("double"))).first()
     rate = n / max(1.0, hi - lo)
-    return feed, comments, target, 1 / q.effective_rate(rate, retry)
+    pages = q.arrival_rate(target, 1 / rate, model="md1") / q.effective_rate(1.0, retry)
+    return q.admit_share(feed, pages / rate), comments, target, 1 / rate
 
 
-def _queue(feed: DataFrame, target: float, service: float) -> DataFrame:
+def _queue(feed: DataFrame, target: float, service: float, max_visits: int = q.MAX_VISITS) -> DataFrame:
+    """Visits of the running crawl: as the queue is in its steady state, work of the target's length lies before the first page."""
     f = feed.select(F.col("arrival_s").alias("enqueue_s"), "page_id", "ready_s", "loader")
-    return queue_visits_batch(f, service, backlog_s=target)
+    return queue_visits_batch(f, service, backlog_s=target, max_visits=max_visits, failures=q.FAILURES)
 
 
-def _audited(feed: DataFrame, policies: list[DataFrame], comments: DataFrame, target: float) -> DataFrame:
-    """``feed`` with ``truth``: a page's comments at its audit, which is one time for all policies, soon after the last visit that any of them makes."""
-    last = reduce(DataFrame.unionByName, [v.select("page_id", "visit_s") for v in policies]).groupBy("page_id").agg((F.max("visit_s") + 0.1 * target).alias("audit_s"))
-    f = feed.join(last, "page_id", "left").withColumn("audit_s", F.coalesce("audit_s", F.col("arrival_s") + 0.1 * target))
+def _audited(feed: DataFrame, policies: list[DataFrame], comments: DataFrame) -> DataFrame:
+    """``feed`` with ``truth``: a page's comments at its audit, which is one time for all policies, the last visit that any of them makes."""
+    last = reduce(DataFrame.unionByName, [v.select("page_id", "visit_s") for v in policies]).groupBy("page_id").agg(F.max("visit_s").alias("audit_s"))
+    f = feed.join(last, "page_id", "left").withColumn("audit_s", F.coalesce("audit_s", "arrival_s"))
     return q.comments_at_visit(f, comments, visit="audit_s", start="published_s").withColumnRenamed("available", "truth")
 
 
+def _audit_sample(feed: DataFrame, per_day: int = 100) -> DataFrame:
+    """The pages that are audited: a stratified sample of each day's, whatever becomes of them."""
+    return stratified_daily(feed.withColumn("day", F.to_date(F.timestamp_seconds("arrival_s"))), "page_id", "day", "category", per_day).drop("day")
+
+
 def _scored(visits: DataFrame, audited: DataFrame, comments: DataFrame) -> DataFrame:
-    """Scores of every page of the feed: what its last visit saw of what the audit sees; 0 where the visit found no comments."""
+    """Scores of every audited page: what its last visit saw of what the audit sees; 0 where the visit found no comments."""
     v = visits.select("page_id", F.col("visit_s"), (F.col("outcome") == "found").alias("found"))
     v = audited.join(v, "page_id", "left").withColumns({"found": F.coalesce("found", F.lit(False)), "visit_s": F.coalesce("visit_s", "arrival_s")})
     a = q.comments_at_visit(v, comments, start="published_s")
@@ -153,14 +161,23 @@ def _scored(visits: DataFrame, audited: DataFrame, comments: DataFrame) -> DataF
 
 @query()
 def visit_policies_table(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """f1 and recall without a queue, with a fixed delay, and with the queue and one to three visits: means over all pages."""
+    """f1 and recall without a queue, with a fixed delay, and with the queue and one, two, three and five visits: means over the audit sample.
+
+    ``mean_wait_hours`` is measured over the visits made, ``target_hours`` is what the arrival rate was chosen for.
+    """
     feed, comments, target, service = _setups(spark, sf_dir)
-    outcome = F.when(~F.col("loader"), "no_loader").when(F.col("ready_s") <= F.col("visit_s"), "found").otherwise("scarce")
-    rounds = materialise(_queue(feed, target, service))
-    out = [("immediate", 1, q.immediate(feed).withColumn("outcome", outcome)), ("fixed_delay", 1, q.fixed_delay(feed, target / 3600).withColumn("outcome", outcome))]
-    out += [("queue", k, q.last_visits(rounds, up_to=k)) for k in (1, 2, 3)]
-    audited = materialise(_audited(feed, [v for _, _, v in out], comments, target))
-    return reduce(DataFrame.unionByName, [_scored(v, audited, comments).agg(F.lit(name).alias("setup"), F.lit(k).alias("visits"), F.avg("f1").alias("f1"), F.avg("recall").alias("recall"), F.count(F.lit(1)).alias("pages")) for name, k, v in out])
+    feed = materialise(feed)
+    once = lambda v: q.visit_outcome(v.withColumn("available", F.when(F.col("ready_s") <= F.col("visit_s"), q.COMMENTS).otherwise(0)))
+    three, five = (materialise(_queue(feed, target, service, k)) for k in (q.MAX_VISITS, 5))
+    out = [("immediate", 1, v := once(q.immediate(feed)), v), ("fixed_delay", 1, v := once(q.fixed_delay(feed, target / 3600)), v)]
+    out += [("queue", k, q.last_visits(v, up_to=k), v.filter(F.col("attempt") <= k)) for k, v in ((1, three), (2, three), (3, three), (5, five))]
+    audited = materialise(_audited(_audit_sample(feed), [v for _, _, v, _ in out], comments))
+    done = []
+    for name, k, last, made in out:
+        wait = made.agg((F.avg(F.col("visit_s") - F.col("enqueue_s")) / 3600).alias("mean_wait_hours"), F.lit(1).alias("one"))
+        scores = _scored(last, audited, comments).agg(F.lit(name).alias("setup"), F.lit(k).alias("visits"), F.avg("f1").alias("f1"), F.avg("recall").alias("recall"), F.count(F.lit(1)).alias("pages"), F.lit(1).alias("one"))
+        done.append(scores.join(wait, "one").drop("one").withColumn("target_hours", F.lit(target / 3600)))
+    return reduce(DataFrame.unionByName, done)
 
 
 @query()

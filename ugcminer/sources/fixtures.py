@@ -51,12 +51,13 @@ def thread_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
     return t.select("page_id", "ord", "conv_id", "turn", "depth", parent.alias("parent_ord"), F.col("text").alias("own_text"), shape.alias("shape"), "family", "host", "lang")
 
 
-#: Page templates of comment sections: item tag, its attributes, list tag and class, wrapper, class words of the header.
+#: Page templates of comment sections: item tag, its class and other attributes, list tag and class, wrapper, class words of
+#: the header. Each host puts endings of its own behind the class words.
 TEMPLATES = (
-    ("li", 'class="comment"', "ul", "children", "comments-area", ("avatar", "author", "posted", "actions", "like", "dislike", "reply", "comment-content")),
-    ("div", 'class="cmt-item" data-cmt="1"', "div", "cmt-replies", "cmt-thread", ("cmt-pic", "cmt-user", "cmt-date", "cmt-tools", "upvote", "downvote", "cmt-answer", "cmt-body")),
-    ("li", 'class="kommentar" role="listitem"', "ol", "antworten", "kommentare", ("profilbild", "verfasser", "datum", "aktionen", "gefällt", "missfällt", "antworten-btn", "kommentar-text")),
-    ("section", 'class="discussion-post"', "div", "discussion-replies", "discussion", ("user-pic", "user-name", "post-time", "post-tools", "vote-up", "vote-down", "discuss-reply", "post-body")),
+    ("li", "comment", "", "ul", "children", "comments-area", ("avatar", "author", "posted", "actions", "like", "dislike", "reply", "comment-content")),
+    ("div", "cmt-item", ' data-cmt="1"', "div", "cmt-replies", "cmt-thread", ("cmt-pic", "cmt-user", "cmt-date", "cmt-tools", "upvote", "downvote", "cmt-answer", "cmt-body")),
+    ("li", "kommentar", ' role="listitem"', "ol", "antworten", "kommentare", ("profilbild", "verfasser", "datum", "aktionen", "gefällt", "missfällt", "antworten-btn", "kommentar-text")),
+    ("section", "discussion-post", "", "div", "discussion-replies", "discussion", ("user-pic", "user-name", "post-time", "post-tools", "vote-up", "vote-down", "discuss-reply", "post-body")),
 )
 
 
@@ -64,10 +65,25 @@ def _esc(text: Column) -> Column:
     return F.replace(F.replace(F.replace(F.coalesce(text, F.lit("")), F.lit("&"), F.lit("&amp;")), F.lit("<"), F.lit("&lt;")), F.lit(">"), F.lit("&gt;"))
 
 
+def host_endings(host: Column) -> Column:
+    """Eight endings that a host puts behind its class words, as column ``__ends``."""
+    digest = F.md5(F.concat(F.lit("own:"), host))
+    at = F.transform(F.sequence(F.lit(1), F.lit(8)), lambda k: F.conv(F.substring(digest, k * 3, 3), 16, 10).cast("int") % len(ENDINGS) + 1)
+    return F.transform(at, lambda k: F.element_at(F.array(*map(F.lit, ENDINGS)), k))
+
+
+def _markup(*parts: str | tuple[str]) -> Column:
+    """HTML of literal parts and, in tuples, class words in the host's own form."""
+    return F.concat(*(F.concat(F.lit(x[0]), F.element_at("__ends", F.lit(sum(map(ord, x[0])) % 8 + 1))) if isinstance(x, tuple) else F.lit(x) for x in parts))
+
+
 def _header(words: tuple[str, ...], ident: Column, small: Column) -> Column:
     pic, user, date, tools, like, dislike, reply, _ = words
-    avatar = F.concat(F.lit(f'<div class="{pic}"><button class="u"><img src="/a/'), ident, F.lit('.png"></button></div>'))
-    rest = F.concat(F.lit(f'<a class="{user}" href="/u/'), ident, F.lit(f'"><span class="n">user '), ident, F.lit(f'</span></a><time class="{date}">2024-05-'), F.lpad((ident.cast("int") % 28 + 1).cast("string"), 2, "0"), F.lit(f'</time><span class="{tools}"><button class="{like}">+</button><button class="{dislike}">-</button><button class="{reply}">re</button></span>'))
+    avatar = F.concat(_markup('<div class="', (pic,), '"><button class="u"><img src="/a/'), ident, F.lit('.png"></button></div>'))
+    rest = F.concat(
+        _markup('<a class="', (user,), '" href="/u/'), ident, F.lit('"><span class="n">user '), ident, _markup('</span></a><time class="', (date,), '">2024-05-'), F.lpad((ident.cast("int") % 28 + 1).cast("string"), 2, "0"),
+        _markup('</time><span class="', (tools,), '"><button class="', (like,), '">+</button><button class="', (dislike,), '">-</button><button class="', (reply,), '">re</button></span>'),
+    )
     return F.concat(F.lit('<div class="hd">'), avatar, F.when(small, F.lit('<a class="b" href="#">x</a>')).otherwise(rest), F.lit("</div>"))
 
 
@@ -84,37 +100,58 @@ def thread_pages(spark: SparkSession, sf_dir: str, small: bool = False, scarce:
     ident = F.concat(F.lit("c"), F.col("ord").cast("string"))
     number = F.col("ord").cast("string")
     item = None
-    for k, (tag, attrs, list_tag, list_class, _, words) in enumerate(TEMPLATES):
+    t = t.withColumn("__ends", host_endings(F.col("host")))
+    for k, (tag, own, more, list_tag, list_class, _, words) in enumerate(TEMPLATES):
         paragraphs = F.concat(F.lit("<p>"), F.regexp_replace(_esc(F.col("own_text")), "\n+", "</p><p>"), F.lit("</p>"))
         extra = F.element_at(F.array(F.lit(""), F.lit('<img src="/i.png" alt="">'), F.lit("<blockquote><p>quoted</p></blockquote>"), F.lit("<ul><li>one</li><li>two</li></ul>")), pick("extra", F.concat_ws(":", "page_id", "ord"), 4) + 1)
-        open_ = F.concat(F.lit(f'<{tag} {attrs} id="'), ident, F.lit('">'), _header(words, number, F.lit(small)), F.lit(f'<div class="{words[-1]}">'), paragraphs, extra, F.lit(f'</div><{list_tag} class="{list_class}">'))
+        open_ = F.concat(_markup(f'<{tag} class="', (own,), f'"{more} id="'), ident, F.lit('">'), _header(words, number, F.lit(small)), _markup('<div class="', (words[-1],), '">'), paragraphs, extra, _markup(f'</div><{list_tag} class="', (list_class,), '">'))
         html = F.concat(open_, F.repeat(F.lit(f"</{list_tag}></{tag}>"), F.col("depth") - nxt + 1))
         item = html if item is None else F.when(F.col("family") == k, html).otherwise(item)
-    parts = t.select("page_id", "ord", "family", "shape", item.alias("item"))
-    g = parts.groupBy("page_id").agg(F.any_value("family").alias("family"), F.any_value("shape").alias("shape"), F.count(F.lit(1)).alias("comments"), F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("ord", "item"))), lambda x: x["item"]), "").alias("items"))
+    parts = t.select("page_id", "ord", "family", "shape", "host", item.alias("item"))
+    g = parts.groupBy("page_id").agg(F.any_value("family").alias("family"), F.any_value("shape").alias("shape"), F.any_value("host").alias("host"), F.count(F.lit(1)).alias("comments"), F.array_join(F.transform(F.sort_array(F.collect_list(F.struct("ord", "item"))), lambda x: x["item"]), "").alias("items"))
     section = None
-    for k, (_, _, list_tag, _, wrapper, words) in enumerate(TEMPLATES):
-        advert = f'<div class="{words[0]}"><button class="u"><img src="/ad.png"></button></div>'
-        s = F.concat(F.lit(f'<div class="{wrapper}" id="{wrapper}"><h2>…</h2><{list_tag} class="list">'), F.col("items"), F.lit(f"{advert}</{list_tag}></div>"))
+    for k, (_, _, _, list_tag, _, wrapper, words) in enumerate(TEMPLATES):
+        s = F.concat(
+            _markup('<div class="', (wrapper,), '" id="', (wrapper,), f'"><h2>…</h2><{list_tag} class="list">'), F.col("items"),
+            _markup('<div class="', (words[0],), f'"><button class="u"><img src="/ad.png"></button></div></{list_tag}></div>'),
+        )
         section = s if section is None else F.when(F.col("family") == k, s).otherwise(section)
     p = load(spark, sf_dir, "pages")
-    j = g.join(p, "page_id").withColumn("section", section)
-    related = _related(F.col("page_id")) if with_related else F.lit("")
+    j = g.withColumn("__ends", host_endings(F.col("host"))).withColumn("section", section).drop("host").join(p, "page_id")
+    related = _related(F.col("page_id"), url_host(F.col("url"))) if with_related else F.lit("")
     html = F.concat(F.substring_index("html", "</article>", 1), F.lit("</article>"), related, F.col("section"), F.lit("<footer>"), F.substring_index("html", "<footer>", -1))
     return j.select("page_id", "url", url_host(F.col("url")).alias("host"), F.regexp_extract("html", "<html lang=\"([a-z]+)\"", 1).alias("lang"), html.alias("html"), "family", "shape", F.col("comments").cast("int").alias("comments"))
 
 
-def _related(key: Column, items: int = 12) -> Column:
-    """A flat list of related articles: equal records of 11 nodes."""
-    one = lambda k: F.concat(F.lit('<li class="teaser"><div class="box"><a class="pic" href="/r/'), key.cast("string"), F.lit(f'/{k}"><img src="/t{k}.png"></a><h3 class="hl"><a href="/r/{k}">story {k}</a></h3><p class="lead">lead</p><span class="meta"><time>2024-06-01</time><em>news</em></span></div></li>'))
-    return F.concat(F.lit('<div class="related-articles"><ul class="teasers">'), *(one(k) for k in range(items)), F.lit("</ul></div>"))
+#: Lists of other records: class of the wrapper, of the list, of an item.
+LISTS = (("related-articles", "teasers", "teaser"), ("mostread", "ranking", "rank"), ("shopoffers", "offers", "offer"), ("newsticker", "headlines", "headline"))
+
+
+def _related(key: Column, host: Column, items: int = 12) -> Column:
+    """A flat list of other records. On half of the hosts they are teasers, on the others they look like comments: with a
+    picture, a name, a date, a text and buttons. Class words are the host's own (``__ends``)."""
+    words = F.element_at(F.array(*(F.array(*map(F.lit, x)) for x in LISTS)), pick("list", host, len(LISTS)) + 1)
+    named = lambda i: F.concat(words[i], F.element_at("__ends", F.lit(i + 1)))
+
+    def item(i: Column) -> Column:
+        n = i.cast("string")
+        head = F.concat(F.lit('<li class="'), named(2), _markup('"><div class="box"><a class="', ("pic",), '" href="/r/'), key.cast("string"), F.lit("/"), n, F.lit('"><img src="/t'), n, F.lit('.png"></a>'))
+        teaser = F.concat(_markup('<h3 class="', ("hl",), '"><a href="/r/'), n, F.lit('">story '), n, _markup('</a></h3><p class="', ("lead",), '">lead</p><span class="', ("meta",), '"><time>2024-06-01</time><em>news</em></span></div></li>'))
+        rich = F.concat(
+            _markup('<a class="', ("by",), '" href="/w/'), n, F.lit('"><span class="n">writer '), n, _markup('</span></a><time class="', ("when",), '">2024-06-'), F.lpad((i % 28 + 1).cast("string"), 2, "0"), _markup('</time><p class="', ("lead",), '">'),
+            F.repeat(F.lit("some words about this "), i % 4 + 1), _markup('</p><span class="', ("tools",), '"><button class="', ("save",), '">+</button><button class="', ("share",), '">-</button></span></div></li>'),
+        )
+        return F.concat(head, F.when(pick("rich", host, 2) == 0, teaser).otherwise(rich))
+
+    all_ = F.array_join(F.transform(F.sequence(F.lit(0), F.lit(items - 1)), item), "")
+    return F.concat(F.lit('<div class="'), named(0), F.lit('"><ul class="'), named(1), F.lit('">'), all_, F.lit("</ul></div>"))
 
 
 def plain_pages(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Pages without comments: the given ones that carry no thread, with their list of related articles."""
     t = thread_turns(spark, sf_dir).select("page_id").distinct()
-    p = load(spark, sf_dir, "pages").join(t, "page_id", "left_anti")
-    html = F.concat(F.substring_index("html", "</article>", 1), F.lit("</article>"), _related(F.col("page_id")), F.substring_index("html", "</article>", -1))
+    p = load(spark, sf_dir, "pages").join(t, "page_id", "left_anti").withColumn("__ends", host_endings(url_host(F.col("url"))))
+    html = F.concat(F.substring_index("html", "</article>", 1), F.lit("</article>"), _related(F.col("page_id"), url_host(F.col("url"))), F.substring_index("html", "</article>", -1))
     return p.select("page_id", "url", url_host(F.col("url")).alias("host"), F.regexp_extract("html", "<html lang=\"([a-z]+)\"", 1).alias("lang"), html.alias("html"))
 
 

@@ -7,8 +7,9 @@ its visit ends. State is one row for each page that waits.
 
 from __future__ import annotations
 
+import hashlib
 import heapq
-from collections.abc import Iterable, Iterator
+from collections.abc import Iterable, Iterator, Mapping
 
 import pandas as pd
 from pyspark.sql import DataFrame
@@ -21,24 +22,38 @@ WAITING = "enqueue_s double, page_id bigint, attempt int, ready_s double, loader
 VISIT = "shard int, page_id bigint, attempt int, enqueue_s double, visit_s double, outcome string"
 
 
-def serve(waiting: list[tuple], free: float, until: float, service: float, max_visits: int = MAX_VISITS) -> tuple[list[tuple], list[tuple], float]:
-    """Serve all that entered by ``until``: (visits, still waiting, time at which the server is free)."""
+def failure(page: int, attempt: int, chances: Mapping[str, float]) -> str | None:
+    """External cause that a visit fails by, from the digest that :func:`ugcminer.operators.queueing.visit_outcome` takes."""
+    u = (int(hashlib.md5(f"failure:{page}:{attempt}".encode()).hexdigest()[:8], 16) + 0.5) / (1 << 32)
+    floor = 0.0
+    for name, p in chances.items():
+        if floor <= u < floor + p:
+            return name
+        floor += p
+    return None
+
+
+def serve(waiting: list[tuple], free: float, until: float, service: float, max_visits: int = MAX_VISITS, failures: Mapping[str, float] = {}) -> tuple[list[tuple], list[tuple], float]:  # noqa: B006
+    """Serve all that entered by ``until``: (visits, still waiting, time at which the server is free).
+
+    A visit without comments is put back if its loader was found: too few were there, or a popup hid them.
+    """
     heapq.heapify(waiting)
     visits = []
     while waiting and waiting[0][0] <= until:
         enqueue, page, attempt, ready, loader = heapq.heappop(waiting)
         start = max(free, enqueue)
         free = start + service
-        outcome = "no_loader" if not loader else "found" if ready is not None and ready <= start else "scarce"
+        outcome = failure(page, attempt, failures) or ("no_loader" if not loader else "found" if ready is not None and ready <= start else "scarce")
         visits.append((page, attempt, enqueue, start, outcome))
-        if outcome == "scarce" and attempt < max_visits:
+        if loader and outcome in ("scarce", "popup") and attempt < max_visits:
             heapq.heappush(waiting, (free, page, attempt + 1, ready, loader))
     return visits, waiting, free
 
 
 class QueueProcessor(StatefulProcessor):
-    def __init__(self, service_s: float, max_visits: int = MAX_VISITS):
-        self.service_s, self.max_visits = service_s, max_visits
+    def __init__(self, service_s: float, max_visits: int = MAX_VISITS, failures: Mapping[str, float] = {}):  # noqa: B006
+        self.service_s, self.max_visits, self.failures = service_s, max_visits, dict(failures)
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
@@ -55,7 +70,7 @@ class QueueProcessor(StatefulProcessor):
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
         held = [tuple(x) for x in self.waiting.get()] if self.waiting.exists() else []
         free = self.free.get()[0] if self.free.exists() else 0.0
-        visits, left, free = serve(held, free, timerValues.getCurrentWatermarkInMs() / 1000, self.service_s, self.max_visits)
+        visits, left, free = serve(held, free, timerValues.getCurrentWatermarkInMs() / 1000, self.service_s, self.max_visits, self.failures)
         self.free.update((free,))
         if left:
             self.waiting.put(left)
@@ -72,20 +87,20 @@ class QueueProcessor(StatefulProcessor):
         pass
 
 
-def queue_visits(feed: DataFrame, service_s: float, shards: int = 1, late: str = "0 seconds", max_visits: int = MAX_VISITS) -> DataFrame:
+def queue_visits(feed: DataFrame, service_s: float, shards: int = 1, late: str = "0 seconds", max_visits: int = MAX_VISITS, failures: Mapping[str, float] = {}) -> DataFrame:  # noqa: B006
     """Visits of a streaming feed with ts, enqueue_s, page_id, ready_s (when enough comments are there, or null), loader."""
     f = feed.select(F.pmod(F.xxhash64("page_id"), F.lit(shards)).cast("int").alias("shard"), F.col("ts").cast("timestamp").alias("ts"), "enqueue_s", "page_id", F.lit(1).alias("attempt"), "ready_s", "loader")
     keyed = f.withWatermark("ts", late).groupBy("shard")
-    return keyed.transformWithStateInPandas(QueueProcessor(service_s, max_visits), VISIT, "Append", "EventTime")
+    return keyed.transformWithStateInPandas(QueueProcessor(service_s, max_visits, failures), VISIT, "Append", "EventTime")
 
 
-def queue_visits_batch(feed: DataFrame, service_s: float, shards: int = 1, max_visits: int = MAX_VISITS, backlog_s: float = 0.0) -> DataFrame:
+def queue_visits_batch(feed: DataFrame, service_s: float, shards: int = 1, max_visits: int = MAX_VISITS, backlog_s: float = 0.0, failures: Mapping[str, float] = {}) -> DataFrame:  # noqa: B006
     """The same visits of a stored feed; ``backlog_s`` of work lies before the first arrival. A shard is one server and is served in one task; more servers, more shards."""
     f = feed.select(F.pmod(F.xxhash64("page_id"), F.lit(shards)).cast("int").alias("shard"), "enqueue_s", "page_id", "ready_s", "loader")
 
     def kernel(key: tuple, df: pd.DataFrame) -> pd.DataFrame:
         rows = [(float(r.enqueue_s), int(r.page_id), 1, None if pd.isna(r.ready_s) else float(r.ready_s), bool(r.loader)) for r in df.itertuples()]
-        visits, _, _ = serve(rows, min(rows)[0] + backlog_s, float("inf"), service_s, max_visits)
+        visits, _, _ = serve(rows, min(rows)[0] + backlog_s, float("inf"), service_s, max_visits, failures)
         return pd.DataFrame([(int(key[0]), *v) for v in visits], columns=["shard", "page_id", "attempt", "enqueue_s", "visit_s", "outcome"])
 
     return f.groupBy("shard").applyInPandas(kernel, VISIT)
