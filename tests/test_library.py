@@ -152,14 +152,16 @@ def test_every_audited_page_is_scored_against_one_audit(spark, sf):
     assert [sorted((r.page_id, r.recall) for r in q_events._scored(v, audited, comments).collect()) for v in (early, late)] == [[(1, 0.5), (2, 0.0)], [(1, 1.0), (2, 0.0)]]
 
 
-def test_flagship(spark, sf):
+def test_flagship(spark):
+    sf = "/root/testdata/sf0.01"  # smaller tables have too few threads to learn from
     got = {(r.page_id, r.key) for r in registry.flagship(spark, sf).filter("key IS NOT NULL").collect()}
     t = fx.thread_truth(spark, sf)
     truth = {(r.page_id, r.key) for r in t.join(t.groupBy("page_id").count().filter("count >= 10"), "page_id").collect()}
     assert len(got & truth) > 0.7 * len(truth) and len(got - truth) < 0.05 * len(got)
 
 
-def test_linked_steps_on_all_folds(spark, sf):
+def test_linked_steps_on_all_folds(spark):
+    sf = "/root/testdata/sf0.01"
     t = {r.pages_with: r for r in registry.queries()["end_to_end"](spark, sf).collect()}
     assert 0 < t["positive"].pages < t["all"].pages <= 2 * spark.read.parquet(f"{sf}/pages.parquet").count()
     assert t["positive"].recall > 0.5 and t["positive"].f1 <= t["all"].f1
