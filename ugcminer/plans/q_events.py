@@ -188,12 +188,31 @@ def revisit_rounds(spark: SparkSession, sf_dir: str) -> DataFrame:
     return r.groupBy("attempt", "outcome").agg(F.count(F.lit(1)).alias("visits"), F.avg("wait_s").alias("mean_wait_s"))
 
 
-@query()
+def _unit(salt: str) -> str:
+    return f"((('0x' || substr(md5('{salt}:' || page_id), 1, 8))::BIGINT + 0.5) / 4294967296)"
+
+
+_ADMITTED = f"""{_FEED}, w AS (SELECT avg(h) AS target FROM (SELECT max(CASE WHEN r = 10 THEN epoch(ts) END) - min(epoch(ts)) AS h FROM (SELECT user_id, ts, row_number() OVER (PARTITION BY user_id ORDER BY ts) AS r FROM events) GROUP BY user_id)),
+ p AS (SELECT f.*, target, arrival_s - {_unit("published")} * target AS published_s, {_LOADER} AS loader FROM f, w),
+ c AS (SELECT page_id, epoch(ts) AS s, row_number() OVER (PARTITION BY page_id ORDER BY ts) AS r FROM p JOIN events e ON e.user_id = p.article_id AND epoch(e.ts) >= published_s),
+ t AS (SELECT p.*, c.s AS ready_s FROM p LEFT JOIN c ON c.page_id = p.page_id AND r = 10),
+ n AS (SELECT any_value(target) AS target, greatest(1.0, max(arrival_s) - min(arrival_s)) / count(*) AS service, avg(CASE WHEN loader AND coalesce(ready_s > arrival_s + target, true) THEN 1.0 ELSE 0.0 END) AS retry FROM t),
+ k AS (SELECT *, 2 * target / (service * service + 2 * target * service) / (1 + retry + retry * retry) * service AS share FROM n),
+ a AS (SELECT page_id, arrival_s, ready_s, loader, k.target, service FROM t, k WHERE {_unit("admit")} < share)"""
+
+
+@query(f"""WITH {_ADMITTED},
+ o AS (SELECT *, coalesce(sum(service) OVER (ORDER BY arrival_s, page_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS b FROM a),
+ s AS (SELECT *, b + max(arrival_s - b) OVER (ORDER BY arrival_s, page_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS start_s FROM o),
+ g AS (SELECT count(*) AS n, avg(start_s - arrival_s) AS mean_wait, max(start_s) - min(arrival_s) AS span, sum(start_s - arrival_s) AS area, sum(service) AS busy, any_value(target) AS target FROM s)
+ SELECT n, round(mean_wait, 3) AS mean_wait, round(n / span, 9) AS rate, round(least(1.0, busy / span), 6) AS utilisation, round(n / span * mean_wait, 6) AS little_length, round(area / span, 6) AS mean_length, round(target, 3) AS target_wait FROM g""")
 def queue_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Waiting time, utilisation and length of the queue at the first visits, by Little's law and by integration."""
     feed, _, target, service = _setups(spark, sf_dir)
     s = q.fifo_schedule(feed.withColumn("service_s", F.lit(service)))
-    return m.queue_stats(s.withColumns({"enqueue_s": F.col("arrival_s"), "visit_s": F.col("start_s")})).withColumn("target_wait", F.lit(target))
+    t = m.queue_stats(s.withColumns({"enqueue_s": F.col("arrival_s"), "visit_s": F.col("start_s")})).withColumn("target_wait", F.lit(target))
+    digits = {"mean_wait": 3, "rate": 9, "utilisation": 6, "little_length": 6, "mean_length": 6, "target_wait": 3}
+    return t.withColumns({name: F.round(name, k) for name, k in digits.items()})
 
 
 @query()
