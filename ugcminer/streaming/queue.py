@@ -1,8 +1,9 @@
 """The page queue as a stateful stream, exact under feedback: visits that fail go to the back of the same queue.
 
-One server a shard, in order of entry. Rows wait in list state until the watermark has passed their time of entry, as
-only then is it known who entered before; a timer at the earliest entry wakes the shard. What is put back enters when
-its visit ends. State is one row for each page that waits.
+One server a shard, in order of entry. Rows wait until the watermark has passed their time of entry, as only then is it
+known who entered before; a timer at the earliest entry wakes the shard. What is put back enters when its visit ends.
+State is a map from time slots to the pages that enter in them, so a timer reads and writes the slots that are due and
+those that pages are put back to, and not the whole backlog.
 """
 
 from __future__ import annotations
@@ -18,7 +19,8 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
 
 from ugcminer.operators.queueing import MAX_VISITS
 
-WAITING = "enqueue_s double, page_id bigint, attempt int, ready_s double, loader boolean"
+WAITING = "pages array<struct<enqueue_s: double, page_id: bigint, attempt: int, ready_s: double, loader: boolean>>"
+SLOT_S = 3_600.0
 VISIT = "shard int, page_id bigint, attempt int, enqueue_s double, visit_s double, outcome string"
 
 
@@ -52,34 +54,50 @@ def serve(waiting: list[tuple], free: float, until: float, service: float, max_v
 
 
 class QueueProcessor(StatefulProcessor):
-    def __init__(self, service_s: float, max_visits: int = MAX_VISITS, failures: Mapping[str, float] = {}):  # noqa: B006
-        self.service_s, self.max_visits, self.failures = service_s, max_visits, dict(failures)
+    def __init__(self, service_s: float, max_visits: int = MAX_VISITS, failures: Mapping[str, float] = {}, slot_s: float = SLOT_S):  # noqa: B006
+        self.service_s, self.max_visits, self.failures, self.slot_s = service_s, max_visits, dict(failures), slot_s
 
     def init(self, handle: StatefulProcessorHandle) -> None:
         self.handle = handle
-        self.waiting = handle.getListState("waiting", WAITING)
+        self.waiting = handle.getMapState("waiting", "slot bigint", WAITING)
         self.free = handle.getValueState("free", "s double")
 
     def handleInputRows(self, key, rows: Iterable[pd.DataFrame], timerValues) -> Iterator[pd.DataFrame]:
         new = [(float(r.enqueue_s), int(r.page_id), int(r.attempt), None if pd.isna(r.ready_s) else float(r.ready_s), bool(r.loader)) for df in rows for r in df.itertuples()]
         if new:
-            self.waiting.appendList(new)
+            self._put(new)
             self._wake(min(new)[0])
         return iter([])
 
     def handleExpiredTimer(self, key, timerValues, expiredTimerInfo) -> Iterator[pd.DataFrame]:
-        held = [tuple(x) for x in self.waiting.get()] if self.waiting.exists() else []
+        until = timerValues.getCurrentWatermarkInMs() / 1000
+        due = sorted(k[0] for k in self.waiting.keys() if k[0] * self.slot_s <= until)
+        held = [page for slot in due for page in self._take(slot)]
         free = self.free.get()[0] if self.free.exists() else 0.0
-        visits, left, free = serve(held, free, timerValues.getCurrentWatermarkInMs() / 1000, self.service_s, self.max_visits, self.failures)
+        visits, left, free = serve(held, free, until, self.service_s, self.max_visits, self.failures)
         self.free.update((free,))
         if left:
-            self.waiting.put(left)
+            self._put(left)
             self._wake(left[0][0])
-        else:
-            self.waiting.clear()
         if visits:
             yield pd.DataFrame([(int(key[0]), *v) for v in visits], columns=["shard", "page_id", "attempt", "enqueue_s", "visit_s", "outcome"])
 
+    def _put(self, pages: list[tuple]) -> None:
+        slots: dict[int, list[tuple]] = {}
+        for page in pages:
+            slots.setdefault(int(page[0] // self.slot_s), []).append(page)
+        for slot, entering in slots.items():
+            there = self._pages(slot) if self.waiting.containsKey((slot,)) else []
+            self.waiting.updateValue((slot,), (there + entering,))
+
+    def _pages(self, slot: int) -> list[tuple]:
+        return [tuple(page) for page in self.waiting.getValue((slot,))[0]]
+
+    def _take(self, slot: int) -> list[tuple]:
+        pages = self._pages(slot)
+        self.waiting.removeKey((slot,))
+        return pages
+
     def _wake(self, at: float) -> None:
         self.handle.registerTimer(int(at * 1000) + 1)
 
@@ -87,11 +105,11 @@ class QueueProcessor(StatefulProcessor):
         pass
 
 
-def queue_visits(feed: DataFrame, service_s: float, shards: int = 1, late: str = "0 seconds", max_visits: int = MAX_VISITS, failures: Mapping[str, float] = {}) -> DataFrame:  # noqa: B006
+def queue_visits(feed: DataFrame, service_s: float, shards: int = 1, late: str = "0 seconds", max_visits: int = MAX_VISITS, failures: Mapping[str, float] = {}, slot_s: float = SLOT_S) -> DataFrame:  # noqa: B006
     """Visits of a streaming feed with ts, enqueue_s, page_id, ready_s (when enough comments are there, or null), loader."""
     f = feed.select(F.pmod(F.xxhash64("page_id"), F.lit(shards)).cast("int").alias("shard"), F.col("ts").cast("timestamp").alias("ts"), "enqueue_s", "page_id", F.lit(1).alias("attempt"), "ready_s", "loader")
     keyed = f.withWatermark("ts", late).groupBy("shard")
-    return keyed.transformWithStateInPandas(QueueProcessor(service_s, max_visits, failures), VISIT, "Append", "EventTime")
+    return keyed.transformWithStateInPandas(QueueProcessor(service_s, max_visits, failures, slot_s), VISIT, "Append", "EventTime")
 
 
 def queue_visits_batch(feed: DataFrame, service_s: float, shards: int = 1, max_visits: int = MAX_VISITS, backlog_s: float = 0.0, failures: Mapping[str, float] = {}) -> DataFrame:  # noqa: B006
