@@ -218,7 +218,7 @@ def test_streaming_queue_equals_batch(spark, tmp_path):
     for k in range(2):
         more.withColumn("ts", F.timestamp_micros(((F.col("arrival_s") + k) * 1e6).cast("long"))).coalesce(1).write.mode("append").parquet(f"file://{tmp_path}/a")
     s = feed_source.read_replay(spark, f"file://{tmp_path}/a", 2)
-    out = stream_queue.queue_visits(s, 2.5, late="1000 seconds")  # files may come in any order
+    out = stream_queue.queue_visits(s, 2.5, late="1000 seconds", slot_s=7.0)  # files may come in any order
     q = out.writeStream.format("memory").queryName("visits_out").outputMode("append").option("checkpointLocation", f"file://{tmp_path}/c").trigger(availableNow=True).start()
     q.awaitTermination(120)
     got = {(r.page_id, r.attempt, round(r.visit_s, 3), r.outcome) for r in spark.sql("SELECT * FROM visits_out WHERE page_id >= 0").collect()}

@@ -180,14 +180,6 @@ def visit_policies_table(spark: SparkSession, sf_dir: str) -> DataFrame:
     return reduce(DataFrame.unionByName, done)
 
 
-@query()
-def revisit_rounds(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Visits and outcomes by attempt."""
-    feed, comments, _, service = _setups(spark, sf_dir)
-    r = q.revisit_rounds(feed.drop("ready_s", "loader"), comments, service, start="published_s")
-    return r.groupBy("attempt", "outcome").agg(F.count(F.lit(1)).alias("visits"), F.avg("wait_s").alias("mean_wait_s"))
-
-
 def _unit(salt: str) -> str:
     return f"((('0x' || substr(md5('{salt}:' || page_id), 1, 8))::BIGINT + 0.5) / 4294967296)"
 
@@ -215,12 +207,49 @@ def queue_statistics(spark: SparkSession, sf_dir: str) -> DataFrame:
     return t.withColumns({name: F.round(name, k) for name, k in digits.items()})
 
 
-@query()
+def _served(u: str, start: str, loader: str, ready: str) -> str:
+    """Outcome of a visit, failures first."""
+    return f"CASE WHEN {u} < 0.02 THEN 'login' WHEN {u} < 0.04 THEN 'popup' WHEN {u} < 0.07 THEN 'load' WHEN NOT {loader} THEN 'no_loader' WHEN {ready} <= {start} THEN 'found' ELSE 'scarce' END"
+
+
+def _round(k: int) -> str:
+    """SQL of the k-th round: those put back by the round before, first come first served, and what became of them."""
+    todo = "SELECT page_id, arrival_s AS e, ready_s, loader, service FROM a" if k == 1 else f"SELECT page_id, start_s + service AS e, ready_s, loader, service FROM v{k - 1} WHERE loader AND outcome IN ('scarce', 'popup')"
+    u = f"((('0x' || substr(md5('failure:' || page_id || ':{k}'), 1, 8))::BIGINT + 0.5) / 4294967296)"
+    return f"""q{k} AS ({todo}), b{k} AS (SELECT *, coalesce(sum(service) OVER (ORDER BY e, page_id ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS b FROM q{k}),
+ s{k} AS (SELECT *, b + max(e - b) OVER (ORDER BY e, page_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS start_s FROM b{k}),
+ v{k} AS (SELECT *, {k} AS attempt, {_served(u, "start_s", "loader", "ready_s")} AS outcome FROM s{k})"""
+
+
+@query(f"""WITH {_ADMITTED}, {_round(1)}, {_round(2)}, {_round(3)}
+ SELECT attempt::INTEGER AS attempt, outcome, count(*) AS visits, round(avg(start_s - e), 3) AS mean_wait_s FROM (SELECT attempt, outcome, start_s, e FROM v1 UNION ALL SELECT attempt, outcome, start_s, e FROM v2 UNION ALL SELECT attempt, outcome, start_s, e FROM v3) GROUP BY 1, 2""")
+def revisit_rounds(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Visits and outcomes by attempt."""
+    feed, comments, _, service = _setups(spark, sf_dir)
+    r = q.revisit_rounds(feed.drop("ready_s", "loader"), comments, service, start="published_s")
+    return r.groupBy("attempt", "outcome").agg(F.count(F.lit(1)).alias("visits"), F.round(F.avg("wait_s"), 3).alias("mean_wait_s"))
+
+
+_PAGE = "STRUCT(e DOUBLE, p BIGINT, k INTEGER, r DOUBLE, l BOOLEAN)"
+_FAILURE = "((('0x' || substr(md5('failure:' || c.p || ':' || c.k), 1, 8))::BIGINT + 0.5) / 4294967296)"
+
+
+# One visit a step. Pages are put back in order of time, so what waits is the feed's rest and a list, each with a place in it.
+@query(f"""WITH RECURSIVE {_ADMITTED},
+ feed AS MATERIALIZED (SELECT list(row(arrival_s, page_id, 1, ready_s, loader)::{_PAGE} ORDER BY arrival_s, page_id) AS pages, min(arrival_s) + any_value(target) AS free, any_value(service) AS service FROM a),
+ v(i, j, free, back, c, start, outcome) AS (SELECT 1, 1, free, []::{_PAGE}[], NULL::{_PAGE}, NULL::DOUBLE, NULL::VARCHAR FROM feed UNION ALL
+  SELECT i + own, j + 1 - own, start + service, CASE WHEN c.l AND c.k < 3 AND outcome IN ('scarce', 'popup') THEN list_append(back, row(start + service, c.p, c.k + 1, c.r, c.l)::{_PAGE}) ELSE back END, c, start, outcome FROM
+   (SELECT *, {_served(_FAILURE, "start", "c.l", "c.r")} AS outcome FROM
+    (SELECT *, greatest(free, c.e) AS start FROM
+     (SELECT *, CASE WHEN own = 1 THEN x ELSE y END AS c FROM
+      (SELECT *, CASE WHEN y IS NULL OR x.e < y.e OR (x.e = y.e AND x.p < y.p) THEN 1 ELSE 0 END AS own FROM
+       (SELECT i, j, v.free, back, service, pages[i] AS x, back[j] AS y FROM v, feed) WHERE x IS NOT NULL OR y IS NOT NULL)))))
+ SELECT c.k AS attempt, outcome, count(*) AS visits, round(avg((start - c.e) / 3600), 6) AS mean_wait_hours FROM v WHERE c IS NOT NULL GROUP BY 1, 2""")
 def exact_queue_visits(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The queue with feedback, served exactly: visits, and their mean wait in hours, by attempt and outcome."""
     feed, _, target, service = _setups(spark, sf_dir)
     v = _queue(feed, target, service)
-    return v.groupBy("attempt", "outcome").agg(F.count(F.lit(1)).alias("visits"), F.avg((F.col("visit_s") - F.col("enqueue_s")) / 3600).alias("mean_wait_hours"))
+    return v.groupBy("attempt", "outcome").agg(F.count(F.lit(1)).alias("visits"), F.round(F.avg((F.col("visit_s") - F.col("enqueue_s")) / 3600), 6).alias("mean_wait_hours"))
 
 
 _DAYS = "SELECT event_id, ts::DATE AS day, event_type FROM events WHERE ts::DATE < (SELECT min(ts)::DATE + 10 FROM events)"
