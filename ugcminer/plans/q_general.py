@@ -113,6 +113,42 @@ def json_props(spark: SparkSession, sf_dir: str) -> DataFrame:
     return e.groupBy("k").agg(F.count(F.lit(1)).alias("n"), F.round(F.avg("value"), 6).alias("mean_value"))
 
 
+@query("SELECT json_extract_string(props, '$.k')::BIGINT AS k, event_type, count(*) AS n FROM events GROUP BY 1, 2")
+def variant_props(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Properties without a schema given beforehand: parsed once to a variant, then read by path."""
+    e = load(spark, sf_dir, "events").select("event_type", F.variant_get(F.parse_json("props"), "$.k", "long").alias("k"))
+    return e.groupBy("k", "event_type").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("SELECT doc_id, lang, source FROM documents")
+def xml_entries(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Entries of a feed written as XML and read back with a schema; null fields stay null."""
+    d = load(spark, sf_dir, "documents").select(F.to_xml(F.struct("doc_id", "lang", "source")).alias("x"))
+    return d.select(F.from_xml("x", "doc_id bigint, lang string, source string").alias("e")).select("e.*")
+
+
+@query("""WITH p AS (SELECT page_id, lower(regexp_extract(url, '^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)', 1)) AS h, url FROM pages)
+ SELECT page_id, levenshtein(url, lag(url) OVER (PARTITION BY h ORDER BY url, page_id))::INTEGER AS edits FROM p""")
+def url_edits(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Edit distance of each URL to the one before it on its host: small within a template, large between templates."""
+    from ugcminer.functions.urls import host
+
+    order = Window.partitionBy("h").orderBy("url", "page_id")
+    p = load(spark, sf_dir, "pages").select("page_id", "url", host(F.col("url")).alias("h"))
+    return p.select("page_id", F.levenshtein("url", F.lag("url").over(order)).alias("edits"))
+
+
+@query(f"""WITH c AS (SELECT c_name AS name, upper(c_name) AS u FROM customer UNION ALL SELECT n_name, upper(n_name) FROM nation),
+ d AS (SELECT name, u, translate(regexp_replace(u, '[^A-Z]', 'A', 'g'), 'AEIOUYBFPVCGJKQSXZDTLMNRHW', '00000011112222222233455677') AS code FROM c),
+ r AS (SELECT name, u, code[1] || replace(code[2:], '7', '') AS x FROM d),
+ m AS (SELECT name, u, {"regexp_replace(" * 6}x{"".join(f", '{k}+', '{k}', 'g')" for k in range(1, 7))} AS x FROM r)
+ SELECT u[1] || left(replace(x[2:], '0', '') || '000', 3) AS sound, count(*) AS n, min(name) AS example FROM m GROUP BY 1""")
+def sound_groups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Names grouped by how they sound."""
+    names = load(spark, sf_dir, "customer").select(F.col("c_name").alias("name")).unionByName(load(spark, sf_dir, "nation").select(F.col("n_name").alias("name")))
+    return names.groupBy(F.soundex("name").alias("sound")).agg(F.count(F.lit(1)).alias("n"), F.min("name").alias("example"))
+
+
 @query("SELECT label, count(*) AS n, round(avg(sqrt(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE)))), 6) AS mean_norm FROM embeddings GROUP BY 1")
 def vector_norms(spark: SparkSession, sf_dir: str) -> DataFrame:
     square = F.aggregate("embedding", F.lit(0.0), lambda s, x: s + x.cast("double") * x.cast("double"))
