@@ -170,6 +170,19 @@ def test_packing_round_trip(spark, odd):
     assert packing.pack(odd.limit(0), path).count() == 0
 
 
+@pytest.mark.parametrize("capacity", [1, 3, 8])
+def test_whole_sequences_are_digested_before_the_shuffle(spark, odd, capacity):
+    """Texts that end exactly with a sequence, or one id behind it, give the digests of their ids."""
+    path = tokenizer_file("word_bpe_49k.json")
+    docs = odd.filter("doc_id <> 6 or doc_id is null").unionByName(spark.createDataFrame([(50 + k, "cat " * k, "en", "s", 0) for k in range(17)], DOCS))
+    at = lambda rows: sorted((str(r.doc_id), r.start, r.length, r.ids_crc32, r.doc_tokens, r.sequence_id, r.offset) for r in rows)
+    full = packing.pack(docs, path, capacity=capacity, group_docs=3, with_ids=True).collect()
+    assert {r.doc_tokens % capacity for r in full} == {*range(capacity)} and all(r.ids_crc32 == zlib.crc32(bytes(r.ids)) and len(r.ids) == 4 * r.length for r in full)
+    assert at(full) == at(packing.pack(docs, path, capacity=capacity, group_docs=3).collect())
+    tails = packing.tokenised(docs, path, ("doc_id",), "text", 1, capacity).select(F.max(F.length("__tail"))).first()[0]
+    assert tails <= 2 * (capacity - 1)
+
+
 def test_simhash_against_brute_force(spark, odd):
     base = texts(40, 3)
     rows = [*((i, t, "en", "s", 0) for i, t in enumerate(base)), *((100 + i, t.upper() if i % 2 else t + " end", "en", "s", 0) for i, t in enumerate(base[:20])), (200, None, "en", "s", 0), (201, "", "en", "s", 0)]

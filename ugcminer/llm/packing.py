@@ -193,19 +193,31 @@ def arrange(lengths: list[int], capacity: int = SEQUENCE) -> list[list[tuple[int
     return whole + kept
 
 
-def tokenised(docs: DataFrame, tokenizer_path: str, keep: tuple[str, ...], text: str, end_id: int) -> DataFrame:
-    """``keep``, ``__at`` (a stable row number) and ``__ids``: each whole text's ids as bytes, then ``end_id``."""
+def tokenised(docs: DataFrame, tokenizer_path: str, keep: tuple[str, ...], text: str, end_id: int, capacity: int = SEQUENCE, with_ids: bool = False) -> DataFrame:
+    """A row a document: ``keep``, ``__at`` (a stable row number), ``__tokens``, ``__crcs`` and ``__tail``.
+
+    Sequences that a document fills by itself are digested here (``__crcs``, of unsigned 32-bit ids), as their ids decide
+    nothing later; only the ids behind them, fewer than ``capacity``, travel as bytes. ``__whole`` has the others, if asked for.
+    """
     ship(docs.sparkSession)
     src = docs.select(*keep, F.monotonically_increasing_id().alias("__at"), F.coalesce(F.col(text), F.lit("")).alias("__text"))
-    out = T.StructType([f for f in src.schema if f.name != "__text"]).add("__ids", T.BinaryType())
+    out = T.StructType([f for f in src.schema if f.name != "__text"]).add("__tokens", T.LongType()).add("__crcs", T.ArrayType(T.LongType())).add("__tail", T.BinaryType())
+    out = out.add("__whole", T.BinaryType()) if with_ids else out
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = worker_encoder(tokenizer_path)
+        step = capacity * enc.dtype.itemsize
         for whole in batches:
             for b in slices(whole, "__text", 8 << 20):
                 ids = enc.encode(b.column("__text"), end_id)
+                cuts = [len(x) - len(x) % step for x in ids]
+                crcs = [[zlib.crc32(np.frombuffer(x[i : i + step], enc.dtype).astype("<u4").tobytes()) for i in range(0, cut, step)] for x, cut in zip(ids, cuts, strict=True)]
                 cols = {n: b.column(n) for n in b.schema.names if n != "__text"}
-                yield pa.RecordBatch.from_pydict(cols | {"__ids": pa.array(ids, pa.binary())})
+                cols |= {"__tokens": pa.array(_lengths(ids, enc.dtype)), "__crcs": pa.array(crcs, pa.list_(pa.int64()))}
+                cols["__tail"] = pa.array([x[cut:] for x, cut in zip(ids, cuts, strict=True)], pa.binary())
+                if with_ids:
+                    cols["__whole"] = pa.array([x[:cut] for x, cut in zip(ids, cuts, strict=True)], pa.binary())
+                yield pa.RecordBatch.from_pydict(cols)
 
     return src.mapInArrow(kernel, out)
 
@@ -214,25 +226,31 @@ def pack(docs: DataFrame, tokenizer_path: str, keep: tuple[str, ...] = ("doc_id"
     """Pieces of all documents: ``keep``, start, length, ids_crc32, doc_tokens, sequence_id, offset (and ids, if asked for).
 
     Null and empty texts hold only the end id; repeated rows are packed each by itself; an empty table gives no pieces;
-    columns beside ``keep`` and ``text`` are not read. ``rows`` saves counting ``docs``.
+    columns beside ``keep`` and ``text`` are not read. ``rows`` saves counting ``docs``. A group holds fewer than
+    ``capacity`` ids a document and eight bytes for each sequence that a document fills, however long its texts are; with
+    ``with_ids`` it holds all ids, so for long texts take a smaller ``group_docs``.
     """
     wide = 2 if _vocabulary(tokenizer_path) <= 1 << 16 else 4
     groups = max(1, round((docs.count() if rows is None else rows) / group_docs))
-    src = tokenised(docs, tokenizer_path, keep, text, end_id).withColumn("__group", F.pmod(F.xxhash64("__at"), F.lit(groups)))
+    src = tokenised(docs, tokenizer_path, keep, text, end_id, capacity, with_ids).withColumn("__group", F.pmod(F.xxhash64("__at"), F.lit(groups)))
     fields = [*docs.select(*keep).schema, *(T.StructField(n, T.LongType()) for n in ("start", "length", "ids_crc32", "doc_tokens", "sequence_id", "offset"))]
     out = T.StructType(fields + [T.StructField("ids", T.BinaryType())] * with_ids)
 
     def kernel(table: pa.Table) -> pa.Table:
         t = table.sort_by("__at")
-        ids = [np.frombuffer(x, f"<u{wide}") for x in t.column("__ids").to_pylist()]
+        tokens, crcs, tails = (t.column(n).to_pylist() for n in ("__tokens", "__crcs", "__tail"))
+        wholes = t.column("__whole").to_pylist() if with_ids else None
         first = t.column("__group")[0].as_py() << 24
         rows_, found, cut = [], [], []
-        for k, seq in enumerate(arrange([len(x) for x in ids], capacity)):
+        for k, seq in enumerate(arrange(tokens, capacity)):
             offset = 0
             for d, s, n in seq:
-                piece = ids[d][s : s + n].astype("<u4").tobytes()
+                at = s - len(crcs[d]) * capacity
+                behind = at >= 0
+                source, at = (tails[d], at) if behind else (wholes[d] if with_ids else b"", s)
+                piece = np.frombuffer(source[at * wide : (at + n) * wide], f"<u{wide}").astype("<u4").tobytes()
                 rows_.append(d)
-                found.append((s, n, zlib.crc32(piece), len(ids[d]), first + k, offset))
+                found.append((s, n, zlib.crc32(piece) if behind else crcs[d][s // capacity], tokens[d], first + k, offset))
                 if with_ids:
                     cut.append(piece)
                 offset += n
