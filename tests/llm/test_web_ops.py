@@ -163,6 +163,83 @@ def test_differencing_against_brute_force(spark, monkeypatch):
         assert {k: v for k, v in got.items() if v != want[k]} == {}, cell
 
 
+def test_parts_of_a_template_are_found_by_alignment(spark):
+    """Parts have other words on each page; the alignment finds their places, and tags settle only what it leaves open."""
+    page = "<body><nav><a>menu {0}</a> <a>more</a></nav><div class='ad x{0}'>buy {0}</div>{1}<article><h1>T</h1><p>text {0}</p></article><footer>foot {0}</footer></body>".format
+    hint = "<div class='{}'><p>a <b>hinted</b> line {}</p><p>second</p></div>".format
+    rows = [(k, f"http://h/{k}", page(k, hint("ad-hoc-report", k) if k == 2 else hint("cookie-notice", k) if k > 3 else "")) for k in range(7)]
+    rows += [(10 + k, f"http://two/{k}", page(k, hint("ad-hoc-report", k) if k else "")) for k in range(2)]  # too few for an alignment
+    rows += [(20 + k, f"http://some/{k}", f"<p>own {k}</p>" + ("<aside>once</aside>" if k == 1 else "")) for k in range(3)]
+    got = {r.page_id: (r.text, r.n_template, r.n_marked) for r in main_text.main_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    text = "T\n\ntext {}".format
+    assert [got[k] for k in (0, 1, 3)] == [(text(k), 3, 0) for k in (0, 1, 3)]
+    assert got[2] == ("a hinted line 2\n\nsecond\n\n" + text(2), 3, 0)  # no neighbour has it: the page's own
+    assert got[4] == (text(4), 3, 1) and got[5] == (text(5), 4, 0)  # shared with one neighbour, with both
+    assert [got[10 + k] for k in range(2)] == [(text(0), 0, 3), (text(1), 0, 4)]
+    assert [got[20 + k] for k in range(3)] == [("own 0", 0, 0), ("own 1", 0, 1), ("own 2", 0, 0)]
+
+
+def test_template_of_random_pages_against_brute_force(spark):
+    rng = np.random.default_rng(11)
+    kinds = [("<nav>{}</nav>", "named"), ("<aside class='a{}'>{}</aside>", "named"), ("<div class='top-menu'>{}</div>", "hinted"), ("<div id='ad-{}'>{}</div>", "hinted"), ("<p>site</p>", "open"), ("<p>rights</p>", "open"), ("<p>own {}</p>", "open"), ("<article>story {}</article>", "kept"), ("<article>same</article>", "kept")]
+    pages = []
+    for k in range(40):
+        used = [j for j in rng.permutation(len(kinds)) if rng.random() < 0.7]
+        pages.append([(j, kinds[j][1], kinds[j][0].replace("{}", f"{k}")) for j in used])
+    plain = [tuple(h for _, kind, h in page if kind in ("open", "kept")) for page in pages]
+    first = {}
+    for k, x in enumerate(plain):
+        first.setdefault(x, k)
+    order = sorted(set(first.values()))
+    want = {}
+    for k, page in enumerate(pages):
+        at = order.index(first[plain[k]])
+        mates = [order[j] for j in (at - 1, at + 1, at - 2, at + 2) if 0 <= j < len(order)][:2]
+        unit = lambda page: [h if kind == "open" else j for j, kind, h in page if kind != "kept"]
+        hits = [{i for i, _ in main_text.common(unit(page), unit(pages[m]))} for m in mates]
+        stays, template, marked, i = [], 0, 0, 0
+        for _, kind, h in page:
+            n = -1 if kind == "kept" else sum(i in x for x in hits)
+            i += kind != "kept"
+            template += n == 2
+            marked += 0 <= n < 2 and (kind == "named" or kind == "hinted" and n == 1)
+            if n < 0 or (kind == "open" and n < 2) or (kind == "hinted" and n == 0):
+                stays.append(h.split(">")[1].split("<")[0])
+        want[k] = ("\n\n".join(stays), template, marked)
+    df = spark.createDataFrame([(k, f"http://h/{k:02}", "".join(h for _, _, h in page)) for k, page in enumerate(pages)], "page_id bigint, url string, html string")
+    got = {r.page_id: (r.text, r.n_template, r.n_marked) for r in main_text.main_text(df.repartition(5)).collect()}
+    assert {k: (v, want[k]) for k, v in got.items() if v != want[k]} == {} and len(got) == 40
+    assert sum(v[1] for v in got.values()) and any(v[2] for v in got.values())
+
+
+@pytest.mark.parametrize("html,text", [
+    ("<body><div class='page with-sidebar'><nav>m</nav><article><p>text</p><form>f</form></article><div class=sidebar>s</div></div></body>", "text"),
+    ("<form id='whole'><header>top</header><main><p>text</p></main><footer>f</footer></form>", "text"),
+    ("<article>text</article><div class='comments-area'><article>a reader</article></div><form><article>preview</article></form>", "text"),
+])
+def test_wrappers_do_not_hide_the_article(spark, html, text):
+    assert main_text.main_text(spark.createDataFrame([(1, "http://h/1", html)], "page_id bigint, url string, html string")).first().text == text
+
+
+def test_given_pages_lose_their_template_by_alignment(spark):
+    import html
+    import re
+
+    pages = spark.read.parquet("/root/testdata/sf0.01/pages.parquet")
+    got = {r.page_id: r for r in queries()["op10_main_text"](spark, "/root/testdata/sf0.01").collect()}
+    addresses = {}
+    for r in pages.collect():
+        blocks = re.split(r"</?(?:h1|p)>", re.search(r"<article>(.*?)</article>", r.html, re.S)[1])
+        lines = [" ".join(html.unescape(re.sub("<[^>]*>", " " if "<br" in b else "", b)).split()) for b in blocks]
+        assert got[r.page_id].text == "\n\n".join(x for x in lines if x)
+        addresses.setdefault(r.url.split("/")[2].lower(), {}).setdefault(r.url.split("?")[0], []).append(got[r.page_id])
+    for found in addresses.values():
+        for r in (r for rows in found.values() for r in rows):
+            assert r.n_template + r.n_marked == 3
+            assert r.n_marked == 0 if len(found) > 4 else True
+    assert sum(r.n_template for r in got.values()) > 600
+
+
 def test_a_very_long_page_and_many_lines(spark):
     long = "".join(f"<p>line {i}</p>" for i in range(20_000))
     rows = [(1, "http://h/1", long), (2, "http://h/2", long + "<p>x</p>"), (3, "http://h/3", "<p>line 7</p><p>y</p>"), (4, "http://h/4", "<p>line 7</p>" + "z " * 100_000)]
