@@ -221,6 +221,13 @@ def test_wrappers_do_not_hide_the_article(spark, html, text):
     assert main_text.main_text(spark.createDataFrame([(1, "http://h/1", html)], "page_id bigint, url string, html string")).first().text == text
 
 
+def test_wrapped_pages_without_an_article_keep_their_text(spark):
+    page = "<body><div class='page with-sidebar'><nav>m {0}</nav><p>site</p><p>a <i>text</i> {0}</p><aside>s {0}</aside></div></body>".format
+    rows = [(k, f"http://h/{k}", page(k)) for k in range(4)] + [(9, "http://i/", "<div class='cookie-notice'>c</div><article></article>")]
+    got = {r.page_id: (r.text, r.n_template) for r in main_text.main_text(spark.createDataFrame(rows, "page_id bigint, url string, html string")).collect()}
+    assert got == {**{k: (f"a text {k}", 3) for k in range(4)}, 9: ("", 0)}
+
+
 def test_given_pages_lose_their_template_by_alignment(spark):
     import html
     import re
